@@ -1,0 +1 @@
+"""Random samples of join results without the join, as Spark DataFrames."""
