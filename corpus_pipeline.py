@@ -23,9 +23,9 @@ ORACLE_SQL = None
 def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the classifier rejects go."""
     model = fitted_toxicity(docs, table(spark, sf_dir, "labels"))
-    scored = model.score(docs, "text", docs.columns)
+    scored = model.score(docs, "text", docs.columns, "__toxicity")
     # every text comes back as a column that Python only passes through
-    return scored.where("toxicity_score < 0.5").select(*docs.columns)
+    return scored.where("__toxicity < 0.5").select(*docs.columns)
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -37,7 +37,7 @@ def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Texts with surrogates; n_chars follows the new text."""
-    out = Surrogates().apply(docs)
+    out = Surrogates().apply(docs, counts=False)
     return out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)).select(*docs.columns)
 
 

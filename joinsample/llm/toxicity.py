@@ -63,8 +63,8 @@ def subwords(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarr
 
 
 class SubwordSoftmax:
-    def __init__(self, dim: int = 2, epochs: int = 6, rate: float = 0.04, batch: int = 128, scale: float = 60.0, seed: int = 5):
-        self.dim, self.epochs, self.rate, self.batch, self.scale, self.seed = dim, epochs, rate, batch, scale, seed
+    def __init__(self, dim: int = 2, steps: int = 450, rate: float = 0.04, batch: int = 128, scale: float = 60.0, min_share: float = 0.004, seed: int = 5):
+        self.dim, self.steps, self.rate, self.batch, self.scale, self.min_share, self.seed = dim, steps, rate, batch, scale, min_share, seed
         self.weights, self.bias = np.zeros(1 << BUCKET_BITS, np.float32), -30.0
 
     def fit(self, rows: list[tuple[np.ndarray, np.ndarray, int]]) -> SubwordSoftmax:
@@ -78,32 +78,35 @@ class SubwordSoftmax:
         second = {k: np.zeros_like(v) for k, v in params.items()}
         labels = np.array([r[2] for r in rows])
         params["b"][1] = np.log((labels.sum() + 1) / (len(labels) - labels.sum() + 1))
-        step = 0
-        for epoch in range(self.epochs):
-            rate = self.rate * (1 - epoch / self.epochs)
-            order = rng.permutation(len(rows))
-            for at in range(0, len(order), self.batch):
-                part = [rows[i] for i in order[at : at + self.batch] if len(rows[i][0])]
-                if not part:
-                    continue
-                step += 1
-                index = np.concatenate([r[0] for r in part])
-                share = np.concatenate([r[1] for r in part]) * np.float32(self.scale)
-                start = np.r_[0, np.cumsum([len(r[0]) for r in part])[:-1]]
-                mean = np.add.reduceat(params["e"][index] * share[:, None], start)
-                logits = mean @ params["w"] + params["b"]
-                p = np.exp(logits - logits.max(1, keepdims=True))
-                p /= p.sum(1, keepdims=True)
-                p[np.arange(len(part)), [r[2] for r in part]] -= 1
-                p /= len(part)
-                back = np.repeat(p @ params["w"].T, np.diff(np.r_[start, len(index)]), axis=0) * share[:, None]
-                grad_e = np.column_stack([np.bincount(index, back[:, d], size) for d in range(self.dim)]).astype(np.float32)
-                grads = {"e": grad_e, "w": mean.T @ p + 1e-4 * params["w"], "b": p.sum(0)}
-                for k, g in grads.items():
-                    first[k] += 0.1 * (g - first[k])
-                    second[k] += 0.001 * (g * g - second[k])
-                    params[k] -= rate * (first[k] / (1 - 0.9**step)) / (np.sqrt(second[k] / (1 - 0.999**step)) + 1e-8)
-        self.weights = (params["e"] @ (params["w"][:, 1] - params["w"][:, 0]) * self.scale).astype(np.float32)
+        # subwords of very few texts could only be learnt by heart: they score nothing
+        seen = np.zeros(size, np.int64)
+        for bucket, *_ in rows:
+            seen[bucket] += 1
+        common = seen >= max(2, self.min_share * len(rows))
+        rows = [(bucket[common[bucket]], share[common[bucket]], label) for bucket, share, label in rows]
+        full, order = [r for r in rows if len(r[0])], np.zeros(0, np.int64)
+        for step in range(1, self.steps + 1 if full else 1):
+            if len(order) < self.batch:
+                order = np.r_[order, rng.permutation(len(full))]
+            part, order = [full[i] for i in order[: self.batch]], order[self.batch :]
+            rate = self.rate * (1 - (step - 1) / self.steps)
+            index = np.concatenate([r[0] for r in part])
+            share = np.concatenate([r[1] for r in part]) * np.float32(self.scale)
+            start = np.r_[0, np.cumsum([len(r[0]) for r in part])[:-1]]
+            mean = np.add.reduceat(params["e"][index] * share[:, None], start)
+            logits = mean @ params["w"] + params["b"]
+            p = np.exp(logits - logits.max(1, keepdims=True))
+            p /= p.sum(1, keepdims=True)
+            p[np.arange(len(part)), [r[2] for r in part]] -= 1
+            p /= len(part)
+            back = np.repeat(p @ params["w"].T, np.diff(np.r_[start, len(index)]), axis=0) * share[:, None]
+            grad_e = np.column_stack([np.bincount(index, back[:, d], size) for d in range(self.dim)]).astype(np.float32)
+            grads = {"e": grad_e, "w": mean.T @ p + 1e-4 * params["w"], "b": p.sum(0)}
+            for k, g in grads.items():
+                first[k] += 0.1 * (g - first[k])
+                second[k] += 0.001 * (g * g - second[k])
+                params[k] -= rate * (first[k] / (1 - 0.9**step)) / (np.sqrt(second[k] / (1 - 0.999**step)) + 1e-8)
+        self.weights = (params["e"] @ (params["w"][:, 1] - params["w"][:, 0]) * self.scale * common).astype(np.float32)
         self.bias = float(params["b"][1] - params["b"][0])
         return self
 
@@ -116,34 +119,38 @@ class SubwordSoftmax:
 
 
 class Toxicity:
-    def __init__(self, train_rows: int = 8000, salt: str = "", model: SubwordSoftmax | None = None):
-        self.train_rows, self.salt, self.model = train_rows, salt, model or SubwordSoftmax()
+    def __init__(self, train_rows: int = 8000, model: SubwordSoftmax | None = None):
+        self.train_rows, self.model = train_rows, model or SubwordSoftmax()
 
     def fit(self, labelled: DataFrame) -> Toxicity:
         """``labelled``: (id, text, label 0/1); at most ``train_rows`` of them are used."""
         chosen = labelled.where("label is not null").orderBy(F.xxhash64("id"), "id").limit(self.train_rows)
 
-        def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        model = self.model
+
+        def train(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            rows = []
             for batch in batches:
+                labels = batch.column(1).to_pylist()
                 for i, j, raw, offsets in chunks(batch.column(0)):
                     bucket, row = subwords(raw, offsets)
                     pair, times = np.unique(row << BUCKET_BITS | bucket, return_counts=True)
                     first = np.searchsorted(pair >> BUCKET_BITS, np.arange(j - i + 1))
-                    bucket = (pair & ((1 << BUCKET_BITS) - 1)).astype(np.uint32)
-                    blobs = [bucket[a:b].tobytes() + times[a:b].astype(np.uint32).tobytes() for a, b in zip(first[:-1], first[1:], strict=True)]
-                    yield pa.RecordBatch.from_arrays([pa.array(blobs, pa.binary()), batch.column(1).slice(i, j - i)], names=["blob", "label"])
-
-        rows = []
-        for blob, label in per_task(chosen.select("text", F.col("label").cast("int")), count, "blob binary, label int").collect():
-            both = np.frombuffer(blob, np.uint32)
-            bucket, times = both[: len(both) // 2], both[len(both) // 2 :].astype(np.float32)
-            rows.append((bucket.astype(np.int64), times / max(1.0, float(times.sum())), int(label)))
-        rows.sort(key=lambda r: (r[2], r[0].tobytes(), r[1].tobytes()))
-        self.model.fit(rows)
+                    bucket = (pair & ((1 << BUCKET_BITS) - 1)).astype(np.int32)
+                    for k, (a, b) in enumerate(zip(first[:-1], first[1:], strict=True)):
+                        rows.append((bucket[a:b], (times[a:b] / max(1, times[a:b].sum())).astype(np.float32), labels[i + k]))
+            rows.sort(key=lambda r: (r[2], r[0].tobytes(), r[1].tobytes()))
+            model.fit(rows)
+            yield pa.RecordBatch.from_arrays([pa.array([model.weights.tobytes()], pa.binary()), pa.array([model.bias])], names=["weights", "bias"])
+
+        # the sample is bounded, so one task holds it; the driver gets 2**BUCKET_BITS numbers
+        one = chosen.select("text", F.col("label").cast("int")).coalesce(1)
+        for weights, bias in per_task(one, train, "weights binary, bias double").collect():
+            model.weights, model.bias = np.frombuffer(weights, np.float32), bias
         return self
 
-    def score(self, docs: DataFrame, text_col: str, keep: list[str]) -> DataFrame:
-        """``keep`` columns and ``score`` for each row."""
+    def score(self, docs: DataFrame, text_col: str, keep: list[str], out: str = "toxicity_score") -> DataFrame:
+        """``keep`` columns and the score, as ``out``, for each row."""
         model = self.model
 
         def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -152,11 +159,11 @@ class Toxicity:
                 score = np.zeros(len(texts))
                 for i, j, raw, offsets in chunks(texts):
                     score[i:j] = model.scores(raw, offsets)
-                yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(score)], names=[*keep, "toxicity_score"])
+                yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(score)], names=[*keep, out])
 
         chosen = docs.select(F.col(text_col).cast("string").alias("__text"), *keep)
         schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in chosen.schema.fields[1:])
-        return per_task(chosen, work, f"{schema}, toxicity_score double")
+        return per_task(chosen, work, f"{schema}, `{out}` double")
 
 
 def held_out(id_col: str):
