@@ -77,6 +77,11 @@ def oversampling_fraction(f: float, n: int, delta: float = 1e-6) -> float:
     return high
 
 
+def constants(values: list, kind: str = "bigint") -> Column:
+    """An array constant, written as one string: the optimizer folds it once, where a literal per element would slow every rule."""
+    return F.split(F.lit(",".join(str(v) for v in values)), ",").cast(f"array<{kind}>")
+
+
 def sql_u01(tag: str, *cols: str, seed: int = SEED) -> str:
     """The same uniform in DuckDB."""
     return f"(('0x' || substr(md5(concat_ws('|', '{seed}', '{tag}', {', '.join(cols)})), 1, 13))::BIGINT::DOUBLE / {SCALE}::DOUBLE)"

@@ -43,14 +43,15 @@ def weigh(chain: list[Link]) -> list[DataFrame]:
     return out[::-1]
 
 
-def descend(drawn: DataFrame, rows: DataFrame, name: str) -> DataFrame:
+def descend(drawn: DataFrame, rows: DataFrame, name: str, cuts_from: DataFrame) -> DataFrame:
     """``drawn`` (draw_id, ahead, off, ...) with the row of the next table whose weight interval, within the key, holds off.
 
     Only keys that were drawn are numbered; a key's rows are cut in ranges of
-    rid, so a common key's running sums are taken by many tasks.
+    rid, so a common key's running sums are taken by many tasks; ``cuts_from``
+    is the plain table, for the quantiles.
     """
     asked = small(drawn.select(F.col("ahead").alias("back")).distinct())
-    own = rows.join(asked, "back", "left_semi").withColumn("part", range_of(rows, "rid", ranges_for(rows)))
+    own = rows.join(asked, "back", "left_semi").withColumn("part", range_of(cuts_from, "rid", ranges_for(rows)))
     sums = own.groupBy("back", "part").agg(F.sum("w").alias("s"))
     before = F.coalesce(F.sum("s").over(Window.partitionBy("back").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
     sums = sums.withColumn("base", before)
@@ -69,7 +70,7 @@ def sample_chain(chain: list[Link], r: int, seed: int = SEED, mode: str = "WR")
     if len(chain) < 2:
         raise ValueError("a chain has two tables or more")
     tables = weigh(chain)
-    prefix = prefix_sums(tables[0], ["rid"], F.col("w"))
+    prefix = prefix_sums(tables[0], ["rid"], F.col("w"), plain(chain[0]))
     names = [f"rid{i + 1}" for i in range(len(chain))]
     if not prefix.total or r <= 0:
         empty = chain[0].rows.limit(0)
@@ -84,23 +85,27 @@ def sample_chain(chain: list[Link], r: int, seed: int = SEED, mode: str = "WR")
             break
         more += r
     drawn = locate(prefix, asked, ["rid", "ahead"]).select("draw_id", F.col("rid").alias("rid1"), "ahead", "off")
-    for rows, name in zip(tables[1:], names[1:], strict=True):
-        drawn = descend(drawn, rows, name)
+    for rows, name, link in zip(tables[1:], names[1:], chain[1:], strict=True):
+        drawn = descend(drawn, rows, name, plain(link))
     return drawn.select("draw_id", *names)
 
 
 def sample_stepwise(chain: list[Link], r: int, seed: int = SEED) -> DataFrame:
     """The same law by repeated single-join sampling: every edge draws anew, with the composed statistics of what is left."""
     tables = weigh(chain)
-    prefix = prefix_sums(tables[0], ["rid"], F.col("w"))
+    prefix = prefix_sums(tables[0], ["rid"], F.col("w"), plain(chain[0]))
     asked = draws(chain[0].rows.sparkSession, r).withColumn("pos", uint_below(seed, "draw", prefix.total, "draw_id"))
     drawn = locate(prefix, asked, ["rid", "ahead", "w"]).select("draw_id", F.col("rid").alias("rid1"), "ahead", "w")
     for i, rows in enumerate(tables[1:], 2):
         drawn = drawn.withColumn("off", uint_below(seed, f"step{i}", F.col("w"), "draw_id")).drop("w")
-        drawn = descend(drawn, rows, f"rid{i}").drop("off").join(rows.select(F.col("rid").alias(f"rid{i}"), "w"), f"rid{i}")
+        drawn = descend(drawn, rows, f"rid{i}", plain(chain[i - 1])).drop("off").join(rows.select(F.col("rid").alias(f"rid{i}"), "w"), f"rid{i}")
     return drawn.select("draw_id", *[f"rid{i + 1}" for i in range(len(chain))])
 
 
+def plain(link: Link) -> DataFrame:
+    return link.rows.select(F.col(link.rid).alias("rid"))
+
+
 def chain_size(chain: list[Link]) -> int:
     return int(weigh(chain)[0].agg(F.coalesce(F.sum(F.col("w").cast("decimal(38,0)")), F.lit(0))).first()[0])
 

@@ -16,6 +16,8 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions.rng import constants
+
 #: Ranges at least; more with more input partitions, up to RANGES_MOST (the bound of the arrays sent to tasks).
 RANGES_LEAST, RANGES_MOST = 8, 4096
 
@@ -31,12 +33,12 @@ def range_of(df: DataFrame, column: str, parts: int) -> Column:
     cuts = sorted(set(cuts or []))
     if not cuts:
         return F.lit(0)
-    edges = F.array(*[F.lit(c) for c in cuts])
+    edges = constants(cuts, df.schema[column].dataType.simpleString())
     # bisection, so a lookup costs the logarithm of the number of ranges
     steps = [1 << i for i in reversed(range(len(cuts).bit_length()))]
     return F.coalesce(
         F.aggregate(
-            F.array(*[F.lit(s) for s in steps]), F.lit(0),
+            constants(steps, "int"), F.lit(0),
             lambda at, s: F.when((at + s <= len(cuts)) & (F.get(edges, F.least(at + s, F.lit(len(cuts))) - 1) <= F.col(column)), at + s).otherwise(at),
         ),
         F.lit(0),
@@ -68,7 +70,9 @@ def prefix_sums(df: DataFrame, rid: list[str], weight: Column | None = None, cut
         offsets.append((part, total))
         total += s
     inside = Window.partitionBy("range").orderBy(*rid).rowsBetween(Window.unboundedPreceding, -1)
-    before = F.element_at(F.create_map(*[F.lit(x) for o in offsets for x in o]), F.col("range")) if offsets else F.lit(0)
+    most = max((p for p, _ in offsets), default=0)
+    known = dict(offsets)
+    before = F.get(constants([known.get(p, 0) for p in range(most + 1)]), F.col("range"))
     return Prefix(rows.withColumn("lo", before.cast("long") + F.coalesce(F.sum("w").over(inside), F.lit(0))), offsets, total)
 
 
@@ -78,13 +82,13 @@ def locate(prefix: Prefix, positions: DataFrame, columns: list[str]) -> DataFram
         empty = prefix.rows.select(*[F.col(c) for c in columns])
         return positions.join(empty.limit(0), F.lit(True)).withColumn("off", F.lit(0).cast("long"))
     starts, parts = [o for _, o in prefix.offsets], [p for p, _ in prefix.offsets]
-    edges = F.array(*[F.lit(s) for s in starts])
+    edges = constants(starts)
     steps = [1 << i for i in reversed(range(len(starts).bit_length()))]
     at = F.aggregate(
-        F.array(*[F.lit(s) for s in steps]), F.lit(0),
+        constants(steps, "int"), F.lit(0),
         lambda a, s: F.when((a + s <= len(starts) - 1) & (F.get(edges, F.least(a + s, F.lit(len(starts) - 1))) <= F.col("pos")), a + s).otherwise(a),
     )
-    asked = positions.select(F.get(F.array(*[F.lit(p) for p in parts]), at).alias("range"), F.col("pos").alias("at"), F.lit(1).alias("ask"), "draw_id", F.lit(None).alias("row"))
+    asked = positions.select(F.get(constants(parts, "int"), at).alias("range"), F.col("pos").alias("at"), F.lit(1).alias("ask"), "draw_id", F.lit(None).alias("row"))
     row = F.struct(*columns, "lo")
     held = prefix.rows.select("range", F.col("lo").alias("at"), F.lit(0).alias("ask"), F.lit(None).cast("long").alias("draw_id"), row.alias("row"))
     order = Window.partitionBy("range").orderBy("at", "ask").rowsBetween(Window.unboundedPreceding, Window.currentRow)

@@ -9,12 +9,13 @@ from pyspark.sql import functions as F
 
 from .prefix import range_of, ranges_for
 
-#: Broadcast only what is counted to have at most this many (narrow) rows.
+#: Broadcast only what is known to have at most this many (narrow) rows.
 BROADCAST_ROWS = 1_000_000
 
 
 def small(df: DataFrame, rows: int | None = None) -> DataFrame:
-    return F.broadcast(df) if (df.count() if rows is None else rows) <= BROADCAST_ROWS else df
+    """``df`` to be broadcast if it is known to have few rows; else as it is, and AQE decides by its measured size."""
+    return F.broadcast(df) if rows is not None and rows <= BROADCAST_ROWS else df
 
 
 def full_frequencies(df: DataFrame, key: str = "a") -> DataFrame:

@@ -78,9 +78,9 @@ def weighted_stream(r1: DataFrame, r2: DataFrame, r: int, seed: int = SEED, stat
     return partners(drawn, r2, index)
 
 
-def expand(drawn: DataFrame, r2: DataFrame) -> DataFrame:
-    """Every partner of every draw: the intermediate rows of the grouped strategy."""
-    return small(drawn.select("draw_id", "a", "rid1")).join(right(r2), "a")
+def expand(drawn: DataFrame, r2: DataFrame, r: int | None = None) -> DataFrame:
+    """Every partner of every draw: the intermediate rows of the grouped strategy. The draws are broadcast if r is known to be small."""
+    return small(drawn.select("draw_id", "a", "rid1"), r).join(right(r2), "a")
 
 
 def pick_one(pairs: DataFrame, seed: int) -> DataFrame:
@@ -92,7 +92,7 @@ def pick_one(pairs: DataFrame, seed: int) -> DataFrame:
 def grouped(r1: DataFrame, r2: DataFrame, r: int, seed: int = SEED, stats: DataFrame | None = None, sampler: str = "known_total") -> DataFrame:
     """Weighted draws, joined with all their partners, one kept of each group: statistics but no index."""
     stats = full_frequencies(r2) if stats is None else stats
-    return pick_one(expand(weighted_draw(r1, stats, r, seed, sampler=sampler), r2), seed).select(*COLUMNS)
+    return pick_one(expand(weighted_draw(r1, stats, r, seed, sampler=sampler), r2, r), seed).select(*COLUMNS)
 
 
 def count_matched(r1: DataFrame, r2: DataFrame, r: int, seed: int = SEED, stats: DataFrame | None = None) -> DataFrame:
@@ -250,7 +250,7 @@ def null_safe(df: DataFrame, key: str = "a") -> DataFrame:
 def condition_join(r1: DataFrame, r2: DataFrame, condition: Column, r: int, seed: int = SEED) -> DataFrame:
     """Any join condition: only the full-join baseline applies. R2 is broadcast if it is counted to be small."""
     one, two = r1.select(F.col("rid").alias("rid1"), F.col("a").alias("a1")), r2.select(F.col("rid").alias("rid2"), F.col("a").alias("a2"))
-    return wr_known_size(one.join(small(two), condition), r, ["rid1", "rid2"], seed)
+    return wr_known_size(one.join(small(two, two.count()), condition), r, ["rid1", "rid2"], seed)
 
 
 STRATEGIES = {"full_join": full_join, "weighted_stream": weighted_stream, "grouped": grouped, "freq_partition": freq_partition, "indexed_hi": indexed_hi, "count_matched": count_matched, "hybrid_count": hybrid_count}

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions.rng import constants
+
 DOMAIN = 1000
 MASS = 10**12
 #: Row identities.
@@ -36,7 +38,7 @@ def cumulative(z: int, domain: int = DOMAIN) -> list[int]:
 def zipf_value(z: int, position: Column, domain: int = DOMAIN) -> Column:
     """The value whose interval holds ``position``: found by bisection over a literal array, in codegen."""
     edges = cumulative(z, domain)
-    ends = F.array(*[F.lit(e) for e in edges])
+    ends = constants(edges)
     step = 1 << (domain.bit_length() - 1)
     # one aggregate over the steps of the bisection, largest first
     steps = []
@@ -44,7 +46,7 @@ def zipf_value(z: int, position: Column, domain: int = DOMAIN) -> Column:
         steps.append(step)
         step >>= 1
     at = F.aggregate(
-        F.array(*[F.lit(s) for s in steps]), F.lit(0),
+        constants(steps, "int"), F.lit(0),
         lambda a, s: F.when((a + s <= domain - 1) & (F.get(ends, F.least(a + s, F.lit(domain))) <= position), a + s).otherwise(a),
     )
     return (at + 1).cast("long")
