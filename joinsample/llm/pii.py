@@ -48,7 +48,7 @@ PATTERNS = {
     "ip": r"(?<![0-9.])(?:(?:25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])\.){3}(?:25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])(?![0-9]|\.[0-9])",
     "number": r"(?<![0-9])[0-9](?:[ \-]?[0-9]){12,18}(?![0-9])",
     "secret": r"""(?<=["'])[0-9A-Fa-f]{24,128}(?=["'])""",
-    "name": rf"(?<![\p{{L}}])(?:{_GIVEN}) \p{{Lu}}[\p{{L}}'’\-]{{1,40}}",
+    "name": rf"(?<![\p{{L}}])(?=[A-ZА-Я]\p{{Ll}}{{1,20}} \p{{Lu}})(?:{_GIVEN}) \p{{Lu}}[\p{{L}}'’\-]{{1,40}}",
 }
 PATTERN = "|".join(PATTERNS.values())
 #: Types whose surrogates come from a permutation, so never collide.
@@ -169,7 +169,7 @@ class Surrogates:
     @staticmethod
     def found(text: Column) -> Column:
         none = F.array().cast("array<string>")
-        likely = text.rlike(r"[0-9@]") | text.rlike(_GIVEN) | text.rlike(r"""["'][A-Fa-f]{24}""")
+        likely = text.rlike(r"""[0-9@]|["'][A-Fa-f]{24}|(?<!\p{L})[A-ZА-Я]\p{Ll}{1,20} \p{Lu}""")
         return F.when(likely, F.regexp_extract_all(text, F.lit(PATTERN), F.lit(0))).otherwise(none)
 
     @staticmethod
@@ -193,8 +193,8 @@ class Surrogates:
             again = saved(again.join(small(names), "entity", "left_anti").unionByName(bad))
             pending = saved(hashed.join(small(again.select("entity")), "entity", "left_anti").unionByName(again))
 
-    def apply(self, docs: DataFrame, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
-        """``docs`` with surrogates in ``text_col``; adds ``pii_counts``, the mentions of each kind."""
+    def apply(self, docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", counts: bool = True) -> DataFrame:
+        """``docs`` with surrogates in ``text_col``; adds ``pii_counts``, the mentions of each kind, if asked."""
         text = F.col(text_col).cast("string")
         mentions = docs.select(F.explode(self.found(text)).alias("v"))
         mentions = mentions.groupBy("v").agg(F.lit(1).alias("one")).withColumn("kind", self.kind(F.col("v")))
@@ -217,4 +217,4 @@ class Surrogates:
         rows = rows.withColumn("__new", F.when(F.size("__found") > 0, whole).otherwise(text))
         count = lambda kind: F.size(F.filter("__kinds", lambda k: k == kind)).alias(f"n_{kind}")
         other = [c for c in docs.columns]
-        return rows.select(*[F.col("__new").alias(c) if c == text_col else F.col(c) for c in other], F.struct(*[count(k) for k in PATTERNS]).alias("pii_counts"))
+        return rows.select(*[F.col("__new").alias(c) if c == text_col else F.col(c) for c in other], *([F.struct(*[count(k) for k in PATTERNS]).alias("pii_counts")] if counts else []))
