@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import mixing
+from . import mixing, url_filter
 from .embedding_dedup import EmbeddingDedup
 from .mixing import Mixing
 from .ngram_join import NgramJoin
@@ -86,4 +86,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op6_mixing": mixing.oracle_sql()}
+    return {"op4_url_filter": url_filter.oracle_sql(), "op6_mixing": mixing.oracle_sql()}

@@ -90,3 +90,30 @@ class UrlFilter:
         said = F.when(F.col("purity") > self.reject, F.lit("block")).otherwise(F.lit("allow"))
         joined = judged.join(self.templates(judged), ["host", "skeleton"], "left")
         return joined.select(id_col, "host", "path", "rule", F.coalesce("says", said).alias("verdict"), "template", F.round("purity", 9).alias("purity"))
+
+
+def oracle_sql() -> str:
+    """The same rows in DuckDB."""
+    cases = " ".join(
+        f"WHEN (host = '{own}' OR ends_with(host, '.{own}')) AND starts_with(path, '/{rest}') THEN '{{}}'".format(text)
+        for text, own, rest in sorted(((r, *r.split("/", 1)) for r, _ in RULES), key=lambda r: (-len(r[0]), r[0]))
+    )
+    says = " ".join(f"WHEN '{r}' THEN '{v}'" for r, v in RULES)
+    return f"""
+WITH cut AS (SELECT page_id, CASE WHEN position('://' IN url) > 0 THEN substr(url, position('://' IN url) + 3) ELSE '' END AS rest FROM pages),
+named AS (SELECT page_id, translate(regexp_extract(rest, '^[^/?#]*'), '{UPPER}', '{LOWER}') AS host, regexp_extract(rest, '^[^/?#]*([^?#]*)', 1) AS path FROM cut),
+ruled AS (SELECT *, CASE {cases} END AS rule FROM named),
+judged AS (SELECT *, CASE rule {says} END AS says, regexp_replace(path, '[^/]*[0-9][^/]*', '*', 'g') AS skeleton FROM ruled),
+counts AS (SELECT host, skeleton, count(says) AS labels, coalesce(sum(CASE WHEN says = 'block' THEN 1 ELSE 0 END), 0) AS blocked FROM judged GROUP BY host, skeleton),
+seg AS (SELECT host, skeleton, unnest(string_split(skeleton, '/')) AS segment, unnest(range(len(string_split(skeleton, '/')))) AS depth FROM counts),
+freq AS (SELECT host, depth, segment, count(*) AS n, sum(count(*)) OVER (PARTITION BY host, depth) AS whole FROM seg GROUP BY host, depth, segment),
+tree AS (SELECT s.host, s.skeleton, string_agg(CASE WHEN n >= 0.01::DOUBLE * whole AND s.segment <> '*' THEN s.segment ELSE '*' END, '/' ORDER BY s.depth) AS template, count(*) AS depth
+  FROM seg s JOIN freq f ON s.host = f.host AND s.depth = f.depth AND s.segment = f.segment GROUP BY 1, 2),
+full_tree AS (SELECT t.*, labels, blocked FROM tree t JOIN counts USING (host, skeleton)),
+hosts AS (SELECT host, (sum(blocked) + 10.0::DOUBLE * 0.2::DOUBLE) / (sum(labels) + 10.0::DOUBLE) AS p1 FROM full_tree GROUP BY host),
+branch AS (SELECT host, template, depth, sum(labels) AS l2, sum(blocked) AS b2, any_value(p1) AS p1 FROM full_tree JOIN hosts USING (host) GROUP BY host, template, depth),
+banded AS (SELECT *, least(floor((b2 + 10.0::DOUBLE * p1) / (l2 + 10.0::DOUBLE) * 5), 4) AS band FROM branch),
+merged AS (SELECT host, depth, band, (sum(b2) + 10.0::DOUBLE * any_value(p1)) / (sum(l2) + 10.0::DOUBLE) AS purity FROM banded GROUP BY host, depth, band),
+told AS (SELECT host, skeleton, template, purity FROM full_tree JOIN banded USING (host, template, depth) JOIN merged USING (host, depth, band))
+SELECT page_id, host, path, rule, coalesce(says, CASE WHEN purity > 0.5 THEN 'block' ELSE 'allow' END) AS verdict, template, round(purity, 9) AS purity
+FROM judged LEFT JOIN told USING (host, skeleton)"""

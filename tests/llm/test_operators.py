@@ -1,0 +1,303 @@
+"""The training-data operators against brute force, and their edge cases."""
+
+from __future__ import annotations
+
+import hashlib
+import re
+import zlib
+from collections import Counter
+
+import numpy as np
+import pytest
+
+pytest.importorskip("joinsample.llm.queries")
+
+from pyspark.sql import functions as F  # noqa: E402
+
+from joinsample.llm.embedding_dedup import EmbeddingDedup  # noqa: E402
+from joinsample.llm.mixing import Mixing  # noqa: E402
+from joinsample.llm.ngram_join import NgramJoin  # noqa: E402
+from joinsample.llm.packing import Packing, distribute  # noqa: E402
+from joinsample.llm.phrase_automata import PhraseAutomata  # noqa: E402
+from joinsample.llm.pii import Surrogates  # noqa: E402
+from joinsample.llm.queries import fitted_toxicity, held_out, tokenizer_path  # noqa: E402
+from joinsample.llm.spotsigs import SpotSigs  # noqa: E402
+from joinsample.llm.suffix_dedup import SuffixDedup  # noqa: E402
+from joinsample.llm.toxicity import SubwordSoftmax, Toxicity  # noqa: E402
+from joinsample.llm.url_filter import UrlFilter  # noqa: E402
+
+SF001 = "/root/testdata/sf0.001"
+SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, id long, root string, size int"
+
+
+def documents(spark, texts):
+    """Rows of the documents' schema with further columns whose names operators use inside."""
+    return spark.createDataFrame([(i, t, "en", None if i % 5 == 0 else f"s{i % 3}", None if t is None else len(t), 7, "x", 1) for i, t in texts], SCHEMA)
+
+
+@pytest.fixture(scope="module")
+def corpus(spark):
+    rng = np.random.default_rng(3)
+    words = [f"w{i}" for i in range(400)]
+    make = lambda n: " ".join(rng.choice(words, n))
+    base, passage, line = [make(120) for _ in range(12)], make(60), "the same line again " * 12
+    texts = [*base, base[0], base[0], base[1] + " tail", passage + " " + make(40), make(30) + "  " + passage, line * 3, "", None, "one two", "one two", " \n ", "a" * 400, "a" * 130, "über\u00e9 \U0001f600 " * 40, make(20_000)]
+    near = base[2].split()
+    for k in range(25):
+        copy = list(near)
+        copy[k] = f"edit{k}"
+        texts.append(" ".join(copy))
+    return [(i, t) for i, t in enumerate(texts)]
+
+
+def components_of(n, links):
+    parent = list(range(n))
+
+    def root(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for a, b in links:
+        a, b = root(a), root(b)
+        parent[max(a, b)] = min(a, b)
+    return [root(i) for i in range(n)]
+
+
+@pytest.mark.parametrize(("k", "percent"), [(4, 85), (5, 80)])
+def test_ngram_join(spark, corpus, k, percent):
+    sets = []
+    for _, t in corpus:
+        w = (t or "").encode().lower().split()
+        sets.append({tuple(w[i : i + k]) for i in range(len(w) - k + 1)} if len(w) >= k else {tuple(w)} if w else set())
+    links = [(a, b) for a in range(len(sets)) for b in range(a) if sets[a] and sets[b] and 100 * len(sets[a] & sets[b]) >= percent * len(sets[a] | sets[b])]
+    want = [(i, len(s), c) for i, (s, c) in enumerate(zip(sets, components_of(len(sets), links), strict=True))]
+    got = NgramJoin(k, percent).join(documents(spark, corpus)).collect()
+    assert sorted(tuple(r) for r in got) == want
+
+
+def test_ngram_join_blocks(spark, corpus, monkeypatch):
+    """Groups cut in several blocks give the same components."""
+    import joinsample.llm.ngram_join as module
+
+    want = sorted(tuple(r) for r in NgramJoin(4, 85).join(documents(spark, corpus)).collect())
+    monkeypatch.setattr(module, "BLOCK_SETS", 5)
+    assert sorted(tuple(r) for r in NgramJoin(4, 85).join(documents(spark, corpus)).collect()) == want
+
+
+def test_suffix_dedup(spark, corpus):
+    seen, want = set(), []
+    for i, t in corpus:
+        b = (t or "").encode()
+        gone, own = bytearray(len(b)), set()
+        for s in range(len(b) - 49):
+            own.add(b[s : s + 50])
+            if b[s : s + 50] in seen:
+                gone[s : s + 50] = b"\1" * 50
+        seen |= own
+        kept = bytes(c for c, g in zip(b, gone, strict=True) if not g)
+        want.append((i, len(b), sum(gone), len(re.findall(b"\1+", bytes(gone))), hashlib.sha256(kept).hexdigest()))
+    got = SuffixDedup(50).apply(documents(spark, corpus)).collect()
+    assert sorted(tuple(r) for r in got) == want
+
+
+def test_phrase_automata(spark, corpus):
+    words = [(t or "").encode().split() for _, t in corpus]
+    count = Counter(tuple(w[s : s + 35]) for w in words for s in range(len(w) - 34))
+    want = []
+    for i, w in enumerate(words):
+        gone = [False] * len(w)
+        for s in range(len(w) - 34):
+            if count[tuple(w[s : s + 35])] > 1:
+                gone[s : s + 35] = [True] * 35
+        want.append((i, len(w), sum(gone), hashlib.sha256(b" ".join(x for x, g in zip(w, gone, strict=True) if not g)).hexdigest()))
+    got = PhraseAutomata(35).apply(documents(spark, corpus)).collect()
+    assert sorted(tuple(r) for r in got) == want
+
+
+def test_embedding_dedup(spark):
+    rng = np.random.default_rng(5)
+    centres = rng.standard_normal((60, 16))
+    rows = [c.tolist() for c in centres]
+    for c in centres[:20]:
+        for _ in range(10):
+            rows.append((c + rng.standard_normal(16) * np.linalg.norm(c) * 0.05).tolist())
+    rows += [rows[0], rows[0], None, [0.0] * 16, [float("nan")] * 16, [1.0, None] + [0.5] * 14, [], [3.0, 4.0], [6.0, 8.0], [1e300] * 16, [1e-300] * 16]
+    n = len(rows)
+    unit = {}
+    for i, r in enumerate(rows):
+        if r and all(x is not None and np.isfinite(x) for x in r) and any(r):
+            v = np.array(r) / np.max(np.abs(r))
+            unit[i] = v / np.linalg.norm(v)
+    links = [(a, b) for a in unit for b in unit if b < a and len(unit[a]) == len(unit[b]) and unit[a] @ unit[b] >= 0.95]
+    got = {r.vec_id: r for r in EmbeddingDedup(0.95).apply(spark.createDataFrame(list(enumerate(rows)), "vec_id long, embedding array<double>")).collect()}
+    count = Counter(x for p in links for x in p)
+    found = sum(r.n_links for r in got.values()) / 2
+    assert len(got) == n and len(links) > 500 and all(got[i].n_links <= count[i] for i in range(n)) and found >= 0.97 * len(links)
+    root = components_of(n, links)
+    assert [got[i].component_id for i in range(n)] == root and all(got[i].kept == (root[i] == i) for i in range(n))
+
+
+def test_packing(spark, corpus):
+    from tokenizers import Tokenizer
+
+    tokenizer = Tokenizer.from_file(tokenizer_path())
+    docs = [*corpus, (900, "don't we'll 'stuff ''s \n's  'x\t\tb  it's 7² 中文 a 'll I'LL he'lx  ")]
+    got = Packing(tokenizer_path()).pieces(documents(spark, docs)).collect()
+    by_doc, by_sequence = {}, {}
+    for r in got:
+        by_doc.setdefault(r.doc_id, []).append(r)
+        by_sequence.setdefault(r.sequence_id, []).append(r)
+    for i, t in docs:
+        ids = [*tokenizer.encode(t or "", add_special_tokens=False).ids, 1]
+        at = 0
+        for r in sorted(by_doc[i], key=lambda r: r.start):
+            assert r.start == at and r.doc_tokens == len(ids)
+            assert r.ids_crc32 == zlib.crc32(np.array(ids[at : at + r.length], "<u4").tobytes())
+            at += r.length
+        assert at == len(ids)
+    padding = 0
+    for rows in by_sequence.values():
+        at = 0
+        for r in sorted(rows, key=lambda r: r.offset):
+            assert r.offset == at
+            at += r.length
+        assert 0 < at <= 2048
+        padding += 0 if at & (at - 1) == 0 else 2048 - at
+    assert padding < 0.15 * 2048 * len(by_sequence)
+
+
+def test_differencing_raises_windows():
+    window, count = distribute(np.array([1500, 1500, 1500]), 2048)
+    assert count == 3 and sorted(window.tolist()) == [0, 1, 2]
+    sizes = np.random.default_rng(1).integers(1, 200, 400)
+    window, count = distribute(sizes, 2048)
+    sums = np.bincount(window, sizes)
+    assert sums.max() <= 2048 and sums.max() - sums.min() < 20 and count == len(sums)
+
+
+def test_mixing(spark, corpus):
+    out = Mixing().plan(documents(spark, corpus)).collect()
+    total = sum(len((t or "").encode().split()) for _, t in corpus)
+    assert len(out) == len(corpus) and sum(r.size for r in out) == total
+    targets = {r.source: (r.source_size, r.target) for r in out}
+    assert abs(sum(t for _, t in targets.values()) - total) < 1e-6
+    for source, (size, target) in targets.items():
+        rows = [r for r in out if r.source == source]
+        assert target <= 3 * size + 1e-6 and all(r.taken in (0, r.size, 2 * r.size, 3 * r.size) for r in rows)
+        assert abs(sum(r.taken for r in rows) - target) <= max(r.size for r in rows)
+    mixed = Mixing().apply(documents(spark, corpus))
+    assert mixed.columns == documents(spark, corpus).columns
+    assert mixed.count() == sum(r.times for r in out)
+
+
+def test_url_filter(spark):
+    from joinsample.llm.url_filter import RULES
+
+    urls = [None, "", "no scheme", "http://", "https://WWW.Example.com/en/1?x", "http://a.example.com/en/1", "http://x.com/", "http://x.com", "http://spam.net/es/a/1", "http://spam.net/fr/2", "http://spam.net/de/3", "http://clean.org/en/1#y", "x://y://z/", "http://com/?q"]
+    urls += [f"http://s.net/es/slug-word/{i}.html" for i in range(30)]
+    got = {r.page_id: r for r in UrlFilter().apply(spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")).collect()}
+    assert len(got) == len(urls)
+    for i, u in enumerate(urls):
+        host, path = "", ""
+        if u and "://" in u:
+            rest = u.split("://", 1)[1]
+            host = re.match(r"[^/?#]*", rest)[0]
+            path = re.match(r"[^?#]*", rest[len(host) :])[0]
+            host = host.lower()
+        rule = max((r for r, _ in RULES if (host == r.split("/")[0] or host.endswith("." + r.split("/")[0])) and path.startswith(r[r.index("/") :])), key=len, default=None)
+        assert (got[i].host, got[i].path, got[i].rule) == (host, path, rule)
+        assert got[i].verdict == (dict(RULES)[rule] if rule else got[i].verdict) and got[i].verdict in ("allow", "block")
+    assert got[10].verdict == "block" or got[10].purity <= 0.5
+    assert got[11].verdict == "allow"
+
+
+def test_spotsigs(spark, corpus):
+    texts = dict(corpus)
+    texts |= {500: "The cat sat on the mat and the dog lay by the door of the house", 501: "The cat sat on the mat and the dog lay by the door of the house", 502: "!!! ???"}
+    got = {r.doc_id: r for r in SpotSigs().compare(documents(spark, list(texts.items()))).collect()}
+    order = sorted(texts)
+    for n, i in enumerate(order):
+        t, following = texts[i] or "", texts[order[(n + 1) % len(order)]] or ""
+        k = len(t) // 4
+        edited = t[: len(t) - k] + following[:k]
+        assert got[i].n_chars == len(t) and got[i].edited_sha256 == hashlib.sha256(edited.encode()).hexdigest()
+        assert 0 <= got[i].near_edited <= 1 and 0 <= got[i].near_next <= 1
+    by_text = {}
+    for i, t in texts.items():
+        by_text.setdefault(t or "", set()).add(got[i].fingerprint)
+    assert all(len(v) == 1 for v in by_text.values())
+    assert got[500].near_next == 1 and got[0].near_edited > got[0].near_next
+
+
+def test_surrogates(spark):
+    texts = [
+        (1, "Mail ann.b@x.example.com or ANN.B@X.EXAMPLE.COM!! call +1 (377) 555-0271 from 10.20.30.40."),
+        (2, "again ann.b@x.example.com, card 4111 1111 1111 1111 and 4111111111111112; ssn 123-45-6789"),
+        (3, 'token = "b44e15e09fd311c3cf3163b66d5a9875b883d8ce" by Maria Keller and Иван Петров'),
+        (4, None), (5, ""), (6, "clean text, version 3.0 of 2024 and nothing else"), (7, "Maria Keller met Hans Keller"),
+    ]
+    docs = documents(spark, texts)
+    out = {r.doc_id: r.text for r in Surrogates().apply(docs).collect()}
+    assert out[4] is None and out[5] == "" and out[6] == texts[5][1]
+    for secret in ("ann.b@", "555-0271", "10.20.30.40", "4111", "123-45-6789", "b44e15e0", "Keller", "Петров"):
+        assert not any(secret.lower() in (t or "").lower() for t in out.values())
+    mail = re.search(r"Mail (\S+) or (\S+?)!!", out[1])
+    assert mail[1].upper() == mail[2] and mail[1] in out[2]
+    assert re.search(r"\+1 \(\d{3}\) \d{3}-\d{4} from (\d+\.){3}\d+\.$", out[1])
+    first, second = re.search(r"card (\d{4} \d{4} \d{4} \d{4}) and (\d{16});", out[2]).groups()
+    luhn = lambda d: sum(sum(divmod(int(c) * (1 + i % 2), 10)) for i, c in enumerate(reversed(d))) % 10 == 0
+    assert luhn(first.replace(" ", "")) and not luhn(second)
+    assert re.search(r'"[0-9a-f]{40}" by [A-Z][a-z]+ [A-Z][a-z]+ and [А-Я][а-я]+ [А-Я][а-я]+$', out[3])
+    assert re.search(r"by (\S+ \S+) and", out[3])[1] in out[7]
+    again = {r.doc_id: r.text for r in Surrogates().apply(docs).collect()}
+    assert again == out and {r.doc_id: r.text for r in Surrogates("other").apply(docs).collect()}[1] != out[1]
+
+
+def test_surrogate_permutations_and_collisions(spark):
+    s = Surrogates()
+    n = spark.range(10_000).select(F.lpad(F.col("id").cast("string"), 4, "0").alias("d"))
+    assert n.select(s.digits("t", F.col("d")).alias("x")).distinct().count() == 10_000
+    entities = spark.createDataFrame([(f"u{i}@x.example.com", "email") for i in range(50)], "entity string, kind string")
+    assert s.attempts(entities).count() == 0
+
+    class Weak(Surrogates):
+        """Few surrogates at the first attempt, so that collisions have to be drawn again."""
+
+        def _email(self, v, attempt):
+            return F.when(attempt == 0, F.concat(F.lit("same"), F.pmod(F.crc32(v), F.lit(5)).cast("string"))).otherwise(super()._email(v, attempt))
+
+    again = Weak().attempts(entities)
+    assert again.count() >= 45
+    docs = documents(spark, [(i, f"write to u{i}@x.example.com now") for i in range(50)])
+    assert Weak().apply(docs).select("text").distinct().count() == 50
+
+
+def test_toxicity(spark):
+    documents_, labels = spark.read.parquet(f"{SF001.replace('0.001', '0.1')}/documents.parquet"), spark.read.parquet(f"{SF001.replace('0.001', '0.1')}/labels.parquet")
+    model = fitted_toxicity(documents_, labels)
+    rows = model.score(documents_, "text", ["doc_id"]).join(labels, "doc_id").where(held_out("doc_id")).select("toxicity_score", "toxic").collect()
+    positive, negative = ([r[0] for r in rows if r[1] == y] for y in (1, 0))
+    assert np.mean([s >= 0.5 for s in positive]) > 0.5 and np.mean([s >= 0.5 for s in negative]) < 0.05
+    assert np.mean([p > n for p in positive for n in negative]) > 0.9
+    # a misspelling unseen in training keeps its score
+    text = " ".join(["plain words of the"] * 10)
+    said = documents(spark, [(1, text), (2, text + " idiot worthless moron"), (3, text + " idiott worthlesss moronn"), (4, None), (5, "")])
+    score = {r.doc_id: r.toxicity_score for r in model.score(said, "text", ["doc_id"]).collect()}
+    assert score[2] > score[1] and score[3] > score[1] and score[4] == score[5] and all(0 <= s <= 1 for s in score.values())
+    assert Toxicity(model=SubwordSoftmax()).fit(spark.createDataFrame([], "id long, text string, label int")).score(said, "text", ["doc_id"]).count() == 5
+
+
+def test_empty_tables(spark):
+    docs, vectors, pages = documents(spark, []), spark.createDataFrame([], "vec_id long, embedding array<float>"), spark.createDataFrame([], "page_id long, url string")
+    for out in (NgramJoin().join(docs), SuffixDedup().apply(docs), PhraseAutomata().apply(docs), EmbeddingDedup().apply(vectors), Packing(tokenizer_path()).pieces(docs), Mixing().plan(docs), UrlFilter().apply(pages), SpotSigs().compare(docs), Surrogates().apply(docs)):
+        assert out.count() == 0
+
+
+def test_rows_without_id_and_repeated_rows(spark, corpus):
+    text = corpus[0][1]
+    rows = [(1, text), (1, text), (None, text), (2, text), (None, None)]
+    docs = spark.createDataFrame([(i, t, "en", "s", None) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    for out in (NgramJoin().join(docs), SuffixDedup().apply(docs), PhraseAutomata().apply(docs), Packing(tokenizer_path()).pieces(docs), Mixing().plan(docs), SpotSigs().compare(docs), Surrogates().apply(docs)):
+        assert out.select("doc_id").distinct().count() == 3
+    assert NgramJoin().join(docs).where("doc_id = 2 and component_id = 1").count() == 1
