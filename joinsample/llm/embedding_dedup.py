@@ -13,8 +13,8 @@ shares, so links are counted in place and no list of pairs is emitted: each
 block pair returns counts per vector and a spanning forest.
 
 Null, zero, empty and non-finite vectors link with nothing; vectors of another
-dimension never meet. Ids are assumed distinct; an empty table gives an empty
-result; other columns are ignored.
+dimension never meet. Rows without an id link with nothing; ids are taken as
+distinct. An empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -77,7 +77,7 @@ class EmbeddingDedup:
                         keys[r] = k
                 yield pa.RecordBatch.from_arrays([ids, pa.array(digest, pa.binary()), pa.array(keys, pa.list_(pa.int64())), pa.array(blobs, pa.binary())], names=["id", "digest", "keys", "vec"])
 
-        chosen = vectors.select(F.col(id_col).cast("long").alias("id"), F.col(vec_col).cast("array<double>").alias("v"))
+        chosen = vectors.select(F.col(id_col).cast("long").alias("id"), F.when(F.col(id_col).isNotNull(), F.col(vec_col).cast("array<double>")).alias("v"))
         return per_task(chosen, work, "id long, digest binary, keys array<long>, vec binary")
 
     def apply(self, vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding") -> DataFrame:

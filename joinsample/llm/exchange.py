@@ -19,6 +19,7 @@ from pyspark.sql import functions as F
 
 #: Largest number of rows (of a few dozen bytes each) that is broadcast; above it Spark shuffles.
 BROADCAST_ROWS = 500_000
+BROADCAST_BYTES = 64_000_000
 
 
 def scratch_folder(spark: SparkSession) -> str:
@@ -36,8 +37,14 @@ def saved(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-def small(df: DataFrame, rows: int | None = None) -> DataFrame:
-    """``df`` with a broadcast hint if it is counted to be small enough; else as it is (a shuffle join)."""
+def small(df: DataFrame, rows: int | None = None, blob: str | None = None) -> DataFrame:
+    """``df`` with a broadcast hint if it is counted to be small enough; else as it is (a shuffle join).
+
+    ``blob``: a binary column whose bytes are counted too.
+    """
+    if blob is not None:
+        rows, size = df.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.length(blob)), F.lit(0))).first()
+        return F.broadcast(df) if rows <= BROADCAST_ROWS and size <= BROADCAST_BYTES else df
     return F.broadcast(df) if (df.count() if rows is None else rows) <= BROADCAST_ROWS else df
 
 
@@ -46,10 +53,6 @@ def input_partitions(df: DataFrame, least: int = 12) -> int:
     return max(least, 2 * df.rdd.getNumPartitions())
 
 
-def table(schema: pa.Schema, **columns) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(columns[f.name], type=f.type) for f in schema], schema=schema)
-
-
 def dealt(df: DataFrame, n: int, target: str) -> DataFrame:
     """Rows sent to the partition whose number ``target`` holds."""
     return df.repartitionById(n, F.col(target).cast("int"))

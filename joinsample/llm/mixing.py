@@ -86,7 +86,7 @@ class Mixing:
     def apply(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
         """The mixed corpus: rows of ``docs``, each as often as it is taken. Rows of one id count as one."""
         plan = self.plan(docs, id_col, text_col, source_col).where("times > 0").groupBy(F.col(id_col).alias("__id")).agg(F.max("times").alias("__times"))
-        mixed = docs.join(plan, docs[id_col] == F.col("__id"))
+        mixed = docs.join(plan, docs[id_col].eqNullSafe(F.col("__id")))
         return mixed.withColumn("__copy", F.explode(F.sequence(F.lit(1), "__times"))).select(*docs.columns)
 
 

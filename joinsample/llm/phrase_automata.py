@@ -13,8 +13,9 @@ sequences are compared by 64-bit hash, and those that occur twice are covered.
 Windows that already recur within one task are settled in that task, and one
 copy, marked as recurring, goes on to the shard.
 
-Rows with an equal id count as one document's occurrences; an empty table gives
-an empty result.
+Rows without an id keep every word and repeat nothing; rows with an equal id
+share what is covered. An empty table gives an empty result; other columns are
+ignored.
 """
 
 from __future__ import annotations
@@ -103,10 +104,10 @@ class PhraseAutomata:
         texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
         copies = exact_copies(texts)
         extra = copies.where("id <> rep").select("id").distinct()
-        lone = texts.where(F.octet_length("text") >= 2 * length - 1).join(small(extra), "id", "left_anti").select("id", "text")
+        lone = texts.where((F.octet_length("text") >= 2 * length - 1) & F.col("id").isNotNull()).join(small(extra), "id", "left_anti").select("id", "text")
         spans = Recurrence(word_units, settle_words(length, self.phrase), self.phrase, length, False, U64).covers(lone, input_partitions(texts))
         whole = small(copies.select("id", F.lit(True).alias("copy")).distinct())
-        marked = texts.join(whole, "id", "left").join(small(spans), "id", "left").select("id", "text", "copy", "blob")
+        marked = texts.join(whole, "id", "left").join(small(spans, blob="blob"), "id", "left").select("id", "text", "copy", "blob")
 
         def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
@@ -120,7 +121,7 @@ class PhraseAutomata:
                         if n >= length:
                             words, gone = [], n
                     elif blobs[row].is_valid:
-                        start, end = np.split(np.frombuffer(blobs[row].as_buffer(), np.int64), 2)
+                        start, end = np.minimum(np.split(np.frombuffer(blobs[row].as_buffer(), np.int64), 2), n)
                         gone = int((end - start).sum())
                         edge = np.r_[0, np.column_stack([start, end]).ravel(), n].tolist()
                         words = [w for a, b in zip(edge[::2], edge[1::2], strict=True) for w in words[a:b]]

@@ -18,8 +18,9 @@ sharded by anchor, are put in corpus order by prefix-free parsing:
   puts equal strings side by side, where their bytes are compared.
 
 Highly repetitive text has a small dictionary, which is sorted once however
-often its phrases recur. Null ids are not supported as matches' order; rows
-with an equal id count as one document. An empty table gives an empty result.
+often its phrases recur. Rows without an id keep every byte and
+take none from others; rows with an equal id count as one document. An empty
+table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -175,7 +176,7 @@ class SuffixDedup:
         """(id, blob) of removed byte stretches of the documents that are not copies of a smaller one."""
         length = self.length
         extra = copies.where("id <> rep").select("id").distinct()
-        lone = texts.where(F.octet_length("text") >= length).join(small(extra), "id", "left_anti").select("id", "text")
+        lone = texts.where((F.octet_length("text") >= length) & F.col("id").isNotNull()).join(small(extra), "id", "left_anti").select("id", "text")
         return Recurrence(byte_units, settle_bytes(length), self.gram, length, True, np.uint8).covers(lone, input_partitions(texts))
 
     def apply(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", with_text: bool = False) -> DataFrame:
@@ -185,7 +186,7 @@ class SuffixDedup:
         copies = exact_copies(texts)
         spans = self.spans(texts, copies)
         whole = small(copies.where("id <> rep").select("id", F.lit(True).alias("copy")).distinct())
-        marked = texts.join(whole, "id", "left").join(small(spans), "id", "left").select("id", "text", "copy", "blob")
+        marked = texts.join(whole, "id", "left").join(small(spans, blob="blob"), "id", "left").select("id", "text", "copy", "blob")
 
         def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
@@ -200,7 +201,7 @@ class SuffixDedup:
                             spans_ = int(gone > 0)
                             rest = b"" if gone else part.tobytes()
                         elif blob.is_valid:
-                            start, end = np.split(np.frombuffer(blob.as_buffer(), np.int64), 2)
+                            start, end = np.minimum(np.split(np.frombuffer(blob.as_buffer(), np.int64), 2), n)
                             gone, spans_ = int((end - start).sum()), len(start)
                             edge = np.r_[0, np.column_stack([start, end]).ravel(), n]
                             rest = b"".join(part[a:b].tobytes() for a, b in zip(edge[::2], edge[1::2], strict=True))
