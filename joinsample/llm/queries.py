@@ -35,7 +35,7 @@ def op1_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_spotsigs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return SpotSigs().compare(table(spark, sf_dir, "documents"))
+    return SpotSigs().apply(table(spark, sf_dir, "documents"))
 
 
 def op3_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:

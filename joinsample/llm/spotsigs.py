@@ -8,6 +8,17 @@ Jaccard coefficient of two fingerprints. A text without a signature gets one for
 each of its words; without words, one for the whole text; the empty text has the
 empty fingerprint, which is like itself only (1, else 0).
 
+Classes join all texts, wherever they stand, whose fingerprints are linked by
+``100 * |A & B| >= percent * |A | B|``, in integers. Equal fingerprints are
+collapsed. The others are searched in partitions of lengths: two linked sets of
+n signatures share one of their first ``n - ceil(t * n) + 1`` in any global
+order (rarest first, by a sketch of fixed size), and their lengths differ by the
+factor 1 / t at most, so a text meets its own partition and, only if its partners
+can be that short, the one below. Pairs are pruned by lengths and by what the
+shared places leave possible, and then counted exactly; pairs that earlier links
+already join are not looked at, as they change no class. A class is named by its
+smallest id; rows without an id link with nothing.
+
 Null texts count as empty. Rows with equal ids are neighbours in an order that
 the text decides. An empty table gives an empty result.
 """
@@ -17,7 +28,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .exchange import input_partitions, saved, small
+from .exchange import components, input_partitions, saved, small
 
 #: Common words that anchor signatures, by language.
 ANCHORS = tuple(
@@ -29,14 +40,19 @@ ANCHORS = tuple(
     ).split()
 )
 
+#: Counters of the signatures' sketch: its size does not depend on the corpus.
+SKETCH = 1 << 16
+
 
 def hashed(column: Column) -> Column:
     return F.xxhash64(column).bitwiseAND(F.lit(0xFFFFFFFF))
 
 
 class SpotSigs:
-    def __init__(self, chain: int = 2, reach: int = 8):
-        self.chain, self.reach = chain, reach
+    def __init__(self, chain: int = 2, reach: int = 8, percent: int = 80):
+        if not 1 <= percent <= 100:
+            raise ValueError("percent is from 1 to 100")
+        self.chain, self.reach, self.percent = chain, reach, percent
 
     def with_signatures(self, rows: DataFrame, text: str, out: str) -> DataFrame:
         """Adds ``out``: the sorted distinct hashes. Words are an own column first, so they are cut once."""
@@ -110,3 +126,108 @@ class SpotSigs:
             )
 
         return self.neighbours(docs, id_col, text_col, work)
+
+    # -- classes of near copies ------------------------------------------
+    def lengths(self, longest: int) -> list[int]:
+        """First lengths of the partitions; each spans more than the factor 1 / t, so partners lie in one or in neighbours."""
+        cuts = [1]
+        while cuts[-1] <= longest:
+            n = cuts[-1]
+            for _ in range(4):
+                n = n * 100 // self.percent + 1
+            cuts.append(n)
+        return cuts
+
+    def postings(self, sets: DataFrame) -> DataFrame:
+        """(key, s, at) of ``sets`` (s, sigs): a prefix signature in a partition of lengths, and length and place as one number.
+
+        ``sigs`` are distinct and not empty. Keys of one set only are left out.
+        """
+        t = self.percent
+        seen = sets.select(F.explode("sigs").alias("v")).groupBy(F.col("v").bitwiseAND(F.lit(SKETCH - 1)).alias("at")).count().collect()
+        counts = [0] * SKETCH
+        for r in seen:
+            counts[r["at"]] = r["count"]
+        longest = sets.agg(F.max(F.size("sigs"))).first()[0] or 0
+        # one constant, folded once
+        sketch = F.split(F.lit(",".join(map(str, counts))), ",").cast("array<bigint>")
+        cuts = F.split(F.lit(",".join(map(str, self.lengths(longest)))), ",").cast("array<bigint>")
+        n = F.size("sigs")
+        least = lambda size: F.floor((size * t + 99) / 100).cast("int")
+        ranked = F.array_sort(F.transform("sigs", lambda v: F.element_at(sketch, (v.bitwiseAND(F.lit(SKETCH - 1)) + 1).cast("int")) * F.lit(1 << 32) + v + F.lit(1 << 31)))
+        part = F.size(F.filter(cuts, lambda c: c <= n))
+        rows = sets.select("s", n.alias("n"), part.alias("part"), F.element_at(cuts, part).alias("low"), F.slice(ranked, F.lit(1), n - least(n) + 1).alias("prefix"))
+        # partners in the partition below are shorter than this one's first length
+        parts = F.when(least(F.col("n")) < F.col("low"), F.array(F.col("part"), F.col("part") - 1)).otherwise(F.array("part"))
+        rows = rows.select("s", "n", F.explode(parts).alias("part"), "prefix").select("s", "n", "part", F.posexplode("prefix").alias("pos", "v"))
+        rows = rows.select((F.col("v") % F.lit(1 << 32) * F.lit(1 << 16) + F.col("part")).alias("key"), "s", (F.col("n").cast("long") * F.lit(1 << 32) + F.col("pos")).alias("at"))
+        return rows.withColumn("m", F.count(F.lit(1)).over(Window.partitionBy("key"))).where("m > 1").drop("m")
+
+    def fits(self, a: str, b: str) -> Column:
+        """Whether the lengths of two places can belong to a link."""
+        x, y = (F.floor(F.col(c) / F.lit(1 << 32)) for c in (a, b))
+        return F.least(x, y) * 100 >= F.greatest(x, y) * self.percent
+
+    def verified(self, pairs: DataFrame, sets: DataFrame) -> DataFrame:
+        """(a, b, id_a, id_b) of the ``pairs`` (a, b) that are linked."""
+        pairs = saved(pairs)
+        one = sets.select(F.col("s").alias("a"), F.col("id").alias("id_a"), F.col("sigs").alias("sigs_a"))
+        other = sets.select(F.col("s").alias("b"), F.col("id").alias("id_b"), F.col("sigs").alias("sigs_b")).join(small(pairs.select("b").distinct()), "b", "left_semi")
+        both = one.join(small(pairs), "a").join(other, "b").withColumn("common", F.size(F.array_intersect("sigs_a", "sigs_b")))
+        return saved(both.where(F.col("common") * 100 >= (F.size("sigs_a") + F.size("sigs_b") - F.col("common")) * self.percent).select("a", "b", "id_a", "id_b"))
+
+    def linked(self, sets: DataFrame) -> DataFrame:
+        """Links (a, b, id_a, id_b) that join whatever all links of ``sets`` join.
+
+        Twice, a key's sets meet one of them; what that joins is one component.
+        Then every pair that shares a key and is not yet in one component is
+        looked at, so a large group of near copies costs as many pairs as it
+        has sets, and nothing is left out.
+        """
+        held, every = saved(self.postings(sets)), Window.partitionBy("key")
+        links = None
+        for turn in range(3):
+            if links is None:
+                rows = held.withColumn("c", F.col("s"))
+            else:
+                roots = components(links.select("a", "b")).select(F.col("id").alias("s"), "root")
+                rows = held.join(small(roots), "s", "left").select("key", "s", "at", F.coalesce("root", "s").alias("c"))
+            if turn < 2:
+                head = F.min(F.struct(F.xxhash64("s", F.lit(turn)), F.col("s"), F.col("at"), F.col("c"))).over(every)
+                rows = rows.withColumn("head", head).where("head.c <> c").withColumn("at_a", F.col("head.at"))
+                pairs = rows.where(self.fits("at_a", "at")).select(F.least("s", "head.s").alias("a"), F.greatest("s", "head.s").alias("b")).distinct()
+            else:
+                rows = saved(rows.withColumn("minor", F.col("c") != F.mode("c").over(every)))
+                # of two sets in different components, one is not in the key's commonest
+                x, y = (rows.select("key", *[F.col(c).alias(f"{c}_{k}") for c in ("s", "at", "c", "minor")]) for k in "ab")
+                met = x.where("minor_a").join(y, "key").where((F.col("c_a") != F.col("c_b")) & (~F.col("minor_b") | (F.col("s_a") < F.col("s_b"))) & self.fits("at_a", "at_b"))
+                low = F.col("s_a") < F.col("s_b")
+                met = met.select(F.least("s_a", "s_b").alias("a"), F.greatest("s_a", "s_b").alias("b"), F.when(low, F.col("at_a")).otherwise(F.col("at_b")).alias("at_a"), F.when(low, F.col("at_b")).otherwise(F.col("at_a")).alias("at_b"))
+                met = met.groupBy("a", "b").agg(F.count(F.lit(1)).alias("m"), F.max("at_a").alias("at_a"), F.max("at_b").alias("at_b"))
+                size, place = (lambda c: F.floor(F.col(c) / F.lit(1 << 32))), (lambda c: F.col(c) % F.lit(1 << 32))
+                # behind the last shared place no more can be shared than the shorter rest
+                most = F.col("m") + F.least(size("at_a") - place("at_a") - 1, size("at_b") - place("at_b") - 1)
+                pairs = met.where(most * (100 + self.percent) >= (size("at_a") + size("at_b")) * self.percent).select("a", "b")
+            found = self.verified(pairs, sets)
+            links = found if links is None else links.unionByName(found)
+        return links
+
+    def classes(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+        """(id, class_id) of the ids whose class has a smaller id than their own."""
+        rows = docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
+        rows = self.with_signatures(rows, "text", "__sigs")
+        sigs = F.transform("__sigs", lambda h: (h - F.lit(1 << 31)).cast("int"))
+        # numbered and written once: a row's number names its set
+        sets = saved(rows.select(F.monotonically_increasing_id().alias("s"), "id", sigs.alias("sigs")))
+        keyed = sets.select("s", "id", F.sha2(F.array_join("sigs", ","), 256).alias("key"))
+        firsts = keyed.groupBy("key").agg(F.min(F.struct("s", "id")).alias("f"), F.count(F.lit(1)).alias("m")).where("m > 1").select("key", "f")
+        copies = saved(keyed.join(small(firsts), "key").where("s <> f.s").select("s", "id", F.col("f.id").alias("other")))
+        distinct = sets.where(F.size("sigs") > 0).join(small(copies.select("s")), "s", "left_anti")
+        links = self.linked(distinct).select(F.col("id_a").alias("a"), F.col("id_b").alias("b"))
+        edges = links.unionByName(copies.select(F.col("id").alias("a"), F.col("other").alias("b")))
+        return components(edges).select(F.col("id").alias(id_col), F.col("root").alias("class_id"))
+
+    def apply(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+        """``compare`` and each row's class of near copies, searched over all fingerprints."""
+        moved = self.classes(docs, id_col, text_col)
+        return self.compare(docs, id_col, text_col).join(small(moved), id_col, "left").withColumn("class_id", F.coalesce("class_id", id_col))

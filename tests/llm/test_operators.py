@@ -230,6 +230,24 @@ def test_spotsigs(spark, corpus):
     assert got[500].near_next == 1 and got[0].near_edited > got[0].near_next
 
 
+@pytest.mark.parametrize("percent", [80, 55])
+def test_spotsigs_classes(spark, corpus, percent):
+    """Near copies anywhere in the table, against all pairs of fingerprints."""
+    texts = [*corpus, *((600 + 7 * i, r.text) for i, r in enumerate(spark.read.parquet(f"{SF001}/documents.parquet").select("text").limit(120).collect()))]
+    story = "the cat sat on the mat and a dog lay by the door of the house while it was a cold day for the men at the port".split()
+    for i in range(30):
+        texts.append((3 + 1000 * (i + 1), " ".join([*story[: 5 + i % 20], f"tail{i % 4}"])))
+    got = {r.doc_id: r for r in SpotSigs(percent=percent).apply(documents(spark, texts)).collect()}
+    ids = sorted(got)
+    sets = [{got[i].fingerprint[k : k + 8] for k in range(0, len(got[i].fingerprint), 8)} for i in ids]
+    links = [(a, b) for a in range(len(ids)) for b in range(a) if 100 * len(sets[a] & sets[b]) >= percent * len(sets[a] | sets[b])]
+    assert sum(ids[a] - ids[b] > 1 for a, b in links) > 100 and any(sets[a] != sets[b] for a, b in links)
+    assert [got[i].class_id for i in ids] == [ids[c] for c in components_of(len(ids), links)]
+    rows = spark.createDataFrame([(5, "one two"), (5, "three four"), (9, "three four"), (None, "one two"), (7, "one two")], "doc_id long, text string")
+    assert sorted((r.doc_id or -1, r.class_id) for r in SpotSigs().apply(rows).collect()) == [(-1, None), (5, 5), (5, 5), (7, 5), (9, 5)]
+    assert SpotSigs().apply(documents(spark, [])).count() == 0
+
+
 def test_surrogates(spark):
     texts = [
         (1, "Mail ann.b@x.example.com or ANN.B@X.EXAMPLE.COM!! call +1 (377) 555-0271 from 10.20.30.40."),
