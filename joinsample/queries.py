@@ -293,6 +293,14 @@ def fk_sides(s, d):
     return lines, table(s, d, "orders").select(F.col("o_orderkey").alias("a"), F.col("o_orderkey").alias("rid"))
 
 
+LINE_ID = "((l_orderkey * 200000000::HUGEINT + l_partkey) * 80 + l_linenumber * 10)"
+
+
+@query(f"WITH i AS (SELECT {LINE_ID} AS rid, l_orderkey AS a FROM lineitem), k AS (SELECT * FROM i WHERE a IN (SELECT o_orderkey FROM orders)), " + known_sql(300, "rid", "k") + " SELECT draw_id, a, rid::DOUBLE AS rid1, a AS rid2 FROM wr JOIN k USING (rid)")
+def join_fk_lineitem_orders(s, d):
+    return st.foreign_key(*fk_sides(s, d), 300).withColumn("rid1", F.col("rid1").cast("double"))
+
+
 @query("WITH i AS (SELECT o_orderkey AS rid, o_custkey AS a FROM orders), k AS (SELECT * FROM i WHERE a IN (SELECT c_custkey FROM customer)), " + known_sql(300, "rid", "k") + " SELECT draw_id, a, rid AS rid1, a AS rid2 FROM wr JOIN k USING (rid)")
 def join_fk_orders_customer(s, d):
     orders = table(s, d, "orders").select(F.col("o_custkey").alias("a"), F.col("o_orderkey").alias("rid"))
@@ -366,6 +374,24 @@ def chain_fk_region_orders(s, d):
     return jt.sample_chain(wl.fk_chain(s, d), 200)
 
 
+LINE_CHAIN = [("region", "r_regionkey", "", "r_regionkey"), ("nation", "n_nationkey", "n_regionkey", "n_nationkey"), ("customer", "c_custkey", "c_nationkey", "c_custkey"), ("orders", "o_orderkey", "o_custkey", "o_orderkey"), (f"(SELECT l_orderkey, {LINE_ID} AS k FROM lineitem)", "k", "l_orderkey", "")]
+
+
+@query("WITH " + chain_sql(LINE_CHAIN, 200).replace("SELECT draw_id, rid1, rid2, rid3, rid4, rid5 FROM", "SELECT draw_id, rid1, rid2, rid3, rid4, rid5::DOUBLE AS rid5 FROM"))
+def chain_fk_region_lineitem(s, d):
+    return jt.sample_chain(wl.fk_chain_lines(s, d), 200).withColumn("rid5", F.col("rid5").cast("double"))
+
+
+@query()
+def chain_stepwise_lineitem(s, d):
+    return jt.sample_stepwise(wl.fk_chain_lines(s, d), 200)
+
+
+@query("SELECT n.n_regionkey AS rid, count(*) AS w FROM nation n JOIN customer c ON c.c_nationkey = n.n_nationkey JOIN orders o ON o.o_custkey = c.c_custkey JOIN lineitem l ON l.l_orderkey = o.o_orderkey GROUP BY 1")
+def chain_weights_lineitem(s, d):
+    return jt.weigh(wl.fk_chain_lines(s, d))[0].select("rid", "w")
+
+
 @query("WITH " + chain_sql([("customer", "c_custkey", "", "c_nationkey"), ("supplier", "s_suppkey", "s_nationkey", "s_suppkey"), ("(SELECT *, ps_key AS k FROM (SELECT l_suppkey, (l_orderkey * 200000000::HUGEINT + l_partkey) * 80 + l_linenumber * 10 AS ps_key FROM lineitem))", "k", "l_suppkey", "")], 200))
 def chain_mn_customer_supplier_lineitem(s, d):
     return jt.sample_chain(wl.mn_chain(s, d), 200).withColumn("rid3", F.col("rid3").cast("double"))
@@ -395,6 +421,14 @@ def star_orders_customer_supplier(s, d):
     return jt.sample_star(fact, ["o_orderkey"], [(customers, "o_custkey", "c_custkey"), (suppliers, "c_nationkey", "s_nationkey")], 150)
 
 
+@query(f"""WITH w AS (SELECT {', '.join(LINES)} FROM lineitem JOIN part ON p_partkey = l_partkey JOIN supplier ON s_suppkey = l_suppkey), ix AS (SELECT *, row_number() OVER (ORDER BY {', '.join(LINES)}) - 1 AS pos FROM w),
+d AS (SELECT i AS draw_id, floor({U('draw', 'i')} * (SELECT count(*) FROM ix))::BIGINT AS pos FROM range(150) t(i)) SELECT draw_id, {', '.join(LINES)}, l_partkey AS dim1, l_suppkey AS dim2 FROM d JOIN ix USING (pos)""")
+def star_orders_part_supplier(s, d):
+    """lineitem is the fact; part and supplier are its dimensions."""
+    fact = table(s, d, "lineitem").select(*LINES)
+    return jt.sample_star(fact, LINES, [(table(s, d, "part").select("p_partkey"), "l_partkey", "p_partkey"), (table(s, d, "supplier").select("s_suppkey"), "l_suppkey", "s_suppkey")], 150)
+
+
 # -- costs and bounds ----------------------------------------------------
 def cells_sql(cells: list[tuple[int, int, float, int]]) -> str:
     parts = []

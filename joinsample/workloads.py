@@ -32,6 +32,12 @@ def fk_chain(spark: SparkSession, d: str) -> list[Link]:
     ]
 
 
+def fk_chain_lines(spark: SparkSession, d: str) -> list[Link]:
+    """The chain of keys down to lineitem, the largest table."""
+    lines = table(spark, d, "lineitem").select("l_orderkey", line_id())
+    return [*fk_chain(spark, d), Link(lines, "line_id", "l_orderkey", None)]
+
+
 def mn_chain(spark: SparkSession, d: str) -> list[Link]:
     """Many-to-many: customer ~ nation ~ supplier, then the supplier's lines (identified by one number)."""
     lines = table(spark, d, "lineitem").select("l_suppkey", line_id())

@@ -31,6 +31,14 @@ def test_query(spark, name):
     pd.testing.assert_frame_equal(got, want)
 
 
+def test_lineitem_forms(spark):
+    """The forms around the largest table are registered, and a chain's paths are its lines."""
+    assert {"join_fk_lineitem_orders", "chain_fk_region_lineitem", "star_orders_part_supplier"} <= set(catalogue.oracle_sql())
+    lines = spark.read.parquet(f"{SF001}/lineitem.parquet").count()
+    assert sum(r.w for r in catalogue.queries()["chain_weights_lineitem"](spark, SF001).collect()) == lines
+    assert catalogue.queries()["chain_stepwise_lineitem"](spark, SF001).count() == 200
+
+
 def test_entry(spark):
     assert entry.entry(spark).count() == 100
     assert set(entry.oracle_sql()) <= set(entry.queries())
