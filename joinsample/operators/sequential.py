@@ -45,8 +45,16 @@ def blocks(files: DataFrame) -> DataFrame:
 
 
 def wr_blocks(files: DataFrame, r: int, seed: int = SEED, tag: str = "block") -> DataFrame:
-    """r draws from rows read with positions: blocks get their quota first, and blocks without one are not read again."""
-    return wr_known_size(files, r, ["row_index", "file_path"], seed, tag)
+    """r draws from rows read with positions: blocks get their quota first; only rows of blocks with one are numbered and joined."""
+    place = ["file_path", "block_start"]
+    prefix = prefix_sums(blocks(files), ["block_start", "file_path"], F.col("rows"))
+    if not prefix.total or r <= 0:
+        return files.limit(0).select(F.lit(0).cast("long").alias("draw_id"), *files.columns)
+    positions = draws(files.sparkSession, r).withColumn("pos", uint_below(seed, tag, prefix.total, "draw_id"))
+    quota = locate(prefix, positions, place).select("draw_id", *place, "off")
+    rows = files.join(quota.select(*place).distinct(), place, "left_semi")
+    rows = rows.withColumn("off", F.row_number().over(Window.partitionBy(*place).orderBy("row_index")).cast("long") - 1)
+    return rows.join(quota, [*place, "off"]).select("draw_id", *files.columns)
 
 
 def wr_reservoir_slots(df: DataFrame, r: int, rid: list[str], seed: int = SEED, tag: str = "slot") -> DataFrame:

@@ -430,14 +430,16 @@ def star_orders_part_supplier(s, d):
 
 
 # -- costs and bounds ----------------------------------------------------
-def cells_sql(cells: list[tuple[int, int, float, int]]) -> str:
+def cells_sql(cells: list[tuple[int, int, float, int | str]]) -> str:
+    """``r`` is a number, or an expression of the join size n."""
     parts = []
     for i, (z1, z2, pct, r) in enumerate(cells):
+        real = f"({r})" if isinstance(r, str) else float(r)
         parts.append(f"""SELECT * FROM (WITH {sql_zipf('r1', 'customer', 'c_custkey', 'c', z1)}, {sql_zipf('r2', 'orders', 'o_orderkey', 'o', z2)}, m1 AS (SELECT a, count(*)::DOUBLE AS m FROM r1 GROUP BY a), m2 AS (SELECT a, count(*)::DOUBLE AS m FROM r2 GROUP BY a),
 k AS (SELECT ceil({pct / 100}::DOUBLE * (SELECT sum(m) FROM m2) - 1e-9) AS t, (SELECT max(m) FROM m2) AS top, (SELECT sum(m) FROM m1) AS n1),
 g AS (SELECT sum(m1.m * m2.m) AS n, sum(m1.m * m2.m * m2.m) AS nm2, sum(CASE WHEN m2.m >= t THEN m1.m * m2.m ELSE 0 END) AS nh, sum(CASE WHEN m2.m >= t THEN m1.m * m2.m * m2.m ELSE 0 END) AS nmh, sum(CASE WHEN m2.m >= t THEN 1 ELSE 0 END) AS h FROM m1 JOIN m2 USING (a), k)
-SELECT {z1} AS z1, {z2} AS z2, {float(pct)}::DOUBLE AS pct, {r} AS r, n::BIGINT AS n, round(top * n1 / n, 6) AS iterations, round({float(r)}::DOUBLE * nm2 / (n * n), 9) AS alpha_grouped,
-round((n - nh + CASE WHEN nh > 0 THEN {float(r)}::DOUBLE * nmh / nh ELSE 0 END) / n, 9) AS alpha_partition, round(({float(r)}::DOUBLE + n - nh) / n, 9) AS alpha_indexed, h::BIGINT AS hist_rows FROM g, k) q{i}""")
+SELECT {z1} AS z1, {z2} AS z2, {float(pct)}::DOUBLE AS pct, {r} AS r, n::BIGINT AS n, round(top * n1 / n, 6) AS iterations, round({real}::DOUBLE * nm2 / (n * n), 9) AS alpha_grouped,
+round((n - nh + CASE WHEN nh > 0 THEN {real}::DOUBLE * nmh / nh ELSE 0 END) / n, 9) AS alpha_partition, round(({real}::DOUBLE + n - nh) / n, 9) AS alpha_indexed, h::BIGINT AS hist_rows FROM g, k) q{i}""")
     return " UNION ALL ".join(parts)
 
 
@@ -461,6 +463,16 @@ def fraction_sweep_table(s, d):
     return wl.sweep_table(s, d, FRACTION_CELLS)
 
 
+#: The shares of ``wl.fractions`` as expressions of n.
+SHARES_SQL = ("100", "floor(sqrt(n))::BIGINT", "round_even(n / 100, 0)::BIGINT", "round_even(n / 20, 0)::BIGINT", "round_even(n / 10, 0)::BIGINT")
+
+
+@query(cells_sql([(z1, z2, 5.0, r) for z1, z2 in wl.FRACTION_SKEWS for r in SHARES_SQL]))
+def fraction_sweep_shares_table(s, d):
+    """Sample sizes are shares of the join of the given tables."""
+    return wl.sweep_table(s, d, wl.fraction_cells(s, d))
+
+
 def one_cell(s, d, column: str) -> DataFrame:
     return wl.sweep_table(s, d, [(0, 2, 2.0, 100)]).select("n", "r", column)
 

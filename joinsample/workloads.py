@@ -23,6 +23,19 @@ def fractions(n: int) -> dict[str, int]:
     return {"100": 100, "sqrt": int(math.sqrt(n)), "1%": round(n / 100), "5%": round(n / 20), "10%": round(n / 10)}
 
 
+#: (outer skew, inner skew) of the fraction sweep.
+FRACTION_SKEWS = ((0, 0), (2, 3))
+
+
+def fraction_cells(spark: SparkSession, d: str) -> list[tuple[int, int, float, int]]:
+    """(z1, z2, pct, r) of the fraction sweep, r from the join size of the given tables."""
+    cells = []
+    for z1, z2 in FRACTION_SKEWS:
+        n = int(cost.sizes(*(full_frequencies(x) for x in pair(spark, d, z1, z2))).n)
+        cells += [(z1, z2, 5.0, r) for r in fractions(n).values()]
+    return cells
+
+
 def fk_chain(spark: SparkSession, d: str) -> list[Link]:
     return [
         Link(table(spark, d, "region"), "r_regionkey", None, "r_regionkey"),

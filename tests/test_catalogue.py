@@ -2,14 +2,17 @@
 
 from __future__ import annotations
 
+from collections import Counter
 from pathlib import Path
 
 import duckdb
 import pandas as pd
 import pytest
+from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 from joinsample import queries as catalogue
+from joinsample.operators import sequential as sq
 
 from .conftest import SF001
 
@@ -39,6 +42,34 @@ def test_lineitem_forms(spark):
     assert catalogue.queries()["chain_stepwise_lineitem"](spark, SF001).count() == 200
 
 
+def test_fractions_of_the_given_tables(spark):
+    """Sample sizes follow the join size, 5 % and 10 % for each skew; blocks' draws are rows of the table."""
+    import bench
+
+    for n, rs in ((k, [r.r for r in g]) for k, g in groups(catalogue.queries()["fraction_sweep_shares_table"](spark, SF001).collect())):
+        assert sorted(rs) == sorted(catalogue.wl.fractions(n).values())
+    assert {c[2] for c in bench.THRESHOLD_CELLS} == set(catalogue.wl.THRESHOLDS)
+    drawn = catalogue.queries()["wr_blocks"](spark, SF001).collect()
+    keys = {r.o_orderkey for r in spark.read.parquet(f"{SF001}/orders.parquet").select("o_orderkey").collect()}
+    assert sorted(r.draw_id for r in drawn) == list(range(200)) and {r.o_orderkey for r in drawn} <= keys
+
+
+def test_blocks_quota(spark):
+    """Every block gets about its share, and its rows are drawn by their place in it."""
+    files = spark.range(4000).select((F.col("id") % 1000).alias("row_index"), F.concat(F.lit("f"), F.floor(F.col("id") / 1000)).alias("file_path"), F.floor(F.col("id") % 1000 / 500).alias("block_start"), "id")
+    drawn = sq.wr_blocks(files, 4000).collect()
+    count = Counter((r.file_path, r.block_start) for r in drawn)
+    assert len(drawn) == 4000 and len(count) == 8 and all(400 < m < 600 for m in count.values())
+    assert 0.6 < len({r.id for r in drawn}) / 4000 < 0.67
+
+
+def groups(rows):
+    by = {}
+    for r in rows:
+        by.setdefault(r.n, []).append(r)
+    return by.items()
+
+
 def test_entry(spark):
     assert entry.entry(spark).count() == 100
     assert set(entry.oracle_sql()) <= set(entry.queries())
