@@ -63,8 +63,8 @@ def subwords(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarr
 
 
 class SubwordSoftmax:
-    def __init__(self, dim: int = 2, steps: int = 450, rate: float = 0.04, batch: int = 128, scale: float = 60.0, min_share: float = 0.004, seed: int = 5):
-        self.dim, self.steps, self.rate, self.batch, self.scale, self.min_share, self.seed = dim, steps, rate, batch, scale, min_share, seed
+    def __init__(self, dim: int = 2, steps: int = 450, rate: float = 0.04, batch: int = 128, scale: float = 60.0, prior: float = 20.0, seed: int = 5):
+        self.dim, self.steps, self.rate, self.batch, self.scale, self.prior, self.seed = dim, steps, rate, batch, scale, prior, seed
         self.weights, self.bias = np.zeros(1 << BUCKET_BITS, np.float32), -30.0
 
     def fit(self, rows: list[tuple[np.ndarray, np.ndarray, int]]) -> SubwordSoftmax:
@@ -78,12 +78,12 @@ class SubwordSoftmax:
         second = {k: np.zeros_like(v) for k, v in params.items()}
         labels = np.array([r[2] for r in rows])
         params["b"][1] = np.log((labels.sum() + 1) / (len(labels) - labels.sum() + 1))
-        # subwords of very few texts could only be learnt by heart: they score nothing
+        # a subword of n texts counts as n / (n + prior): rare ones are shrunk, not dropped; unseen ones score nothing
         seen = np.zeros(size, np.int64)
         for bucket, *_ in rows:
             seen[bucket] += 1
-        common = seen >= max(2, self.min_share * len(rows))
-        rows = [(bucket[common[bucket]], share[common[bucket]], label) for bucket, share, label in rows]
+        trust = (seen / (seen + self.prior)).astype(np.float32) if self.prior else (seen > 0).astype(np.float32)
+        rows = [(bucket, share * trust[bucket], label) for bucket, share, label in rows]
         full, order = [r for r in rows if len(r[0])], np.zeros(0, np.int64)
         for step in range(1, self.steps + 1 if full else 1):
             if len(order) < self.batch:
@@ -106,7 +106,7 @@ class SubwordSoftmax:
                 first[k] += 0.1 * (g - first[k])
                 second[k] += 0.001 * (g * g - second[k])
                 params[k] -= rate * (first[k] / (1 - 0.9**step)) / (np.sqrt(second[k] / (1 - 0.999**step)) + 1e-8)
-        self.weights = (params["e"] @ (params["w"][:, 1] - params["w"][:, 0]) * self.scale * common).astype(np.float32)
+        self.weights = (params["e"] @ (params["w"][:, 1] - params["w"][:, 0]) * self.scale * trust).astype(np.float32)
         self.bias = float(params["b"][1] - params["b"][0])
         return self
 

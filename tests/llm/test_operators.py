@@ -306,6 +306,14 @@ def test_toxicity(spark):
     assert Toxicity(model=SubwordSoftmax()).fit(spark.createDataFrame([], "id long, text string, label int")).score(said, "text", ["doc_id"]).count() == 5
 
 
+def test_toxicity_of_rare_subwords():
+    """What only 6 of 2,000 labelled texts hold is learnt from them; what no text holds scores nothing."""
+    rng = np.random.default_rng(2)
+    rows = [(np.unique(rng.integers(0, 500, 30)).astype(np.int32), 0) for _ in range(1994)] + [(np.r_[np.unique(rng.integers(0, 500, 20)), 1000, 1001, 1002].astype(np.int32), 1) for _ in range(6)]
+    model = SubwordSoftmax().fit([(b, np.full(len(b), 1 / len(b), np.float32), y) for b, y in rows])
+    assert all(model.weights[b] > max(5, model.weights[:500].max()) for b in (1000, 1001, 1002)) and not model.weights[1003:].any()
+
+
 def test_empty_tables(spark):
     docs, vectors, pages = documents(spark, []), spark.createDataFrame([], "vec_id long, embedding array<float>"), spark.createDataFrame([], "page_id long, url string")
     for out in (NgramJoin().join(docs), SuffixDedup().apply(docs), PhraseAutomata().apply(docs), EmbeddingDedup().apply(vectors), Packing(tokenizer_path()).pieces(docs), Mixing().plan(docs), UrlFilter().apply(pages), SpotSigs().compare(docs), Surrogates().apply(docs)):
