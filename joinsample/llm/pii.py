@@ -1,8 +1,10 @@
 """Surrogates for personal data; DataFrame functions only.
 
 Detected: e-mail addresses, IPv4 addresses, phone numbers with ``+``, numbers of
-13 to 19 digits (cards, accounts), social security numbers, quoted hexadecimal
-secrets, and names (a known given name before a capitalised word). Each is
+13 to 19 digits (cards, accounts), social security numbers, phone numbers of ten
+digits without ``+``, IPv6 addresses, quoted hexadecimal secrets, keys with a
+known prefix and values with a digit after password, secret, token or key and a
+sign, and names (a known given name before a capitalised word). Each is
 replaced by a surrogate of its own type and format, drawn with a key:
 
 * digits (cards, phones after ``+`` and the first digit, security numbers) by a
@@ -10,6 +12,7 @@ replaced by a surrogate of its own type and format, drawn with a key:
   different; separators stay; a valid Luhn digit stays valid, an invalid one
   invalid;
 * IPv4 by a keyed permutation of all addresses;
+* IPv6 addresses and keys, sign by sign, by keyed hashes;
 * e-mail addresses, secrets and names by keyed hashes: letters for letters of
   the script, given names of the same gender and script, hexadecimal of the same
   length and case.
@@ -44,15 +47,20 @@ _GIVEN = "|".join(n for names in NAMES.values() for n in names)
 PATTERNS = {
     "email": r"(?<![A-Za-z0-9._%+\-])[A-Za-z0-9._%+\-]{1,64}+@[A-Za-z0-9\-]{1,63}(?:\.[A-Za-z0-9\-]{1,63})+",
     "phone": r"\+[0-9]{1,3}[ .\-]?(?:\([0-9]{1,4}\)|[0-9]{1,4})(?:[ .\-]?[0-9]{2,4}){2,4}(?![0-9])",
+    "national": r"(?<![0-9+(.\-])(?:\([2-9][0-9]{2}\) ?[0-9]{3}[ .\-][0-9]{4}|[2-9][0-9]{2}[.\-][0-9]{3}[.\-][0-9]{4})(?![0-9]|[.\-][0-9])",
     "ssn": r"(?<![0-9\-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9\-])",
     "ip": r"(?<![0-9.])(?:(?:25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])\.){3}(?:25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])(?![0-9]|\.[0-9])",
+    "ip6": r"(?<![0-9A-Za-z:.])(?:(?:[0-9A-Fa-f]{1,4}:){7}[0-9A-Fa-f]{1,4}|(?=[0-9A-Fa-f:]{0,40}[0-9])(?:[0-9A-Fa-f]{1,4}:){1,6}(?::[0-9A-Fa-f]{1,4}){1,6})(?![0-9A-Za-z:])",
     "number": r"(?<![0-9])[0-9](?:[ \-]?[0-9]){12,18}(?![0-9])",
     "secret": r"""(?<=["'])[0-9A-Fa-f]{24,128}(?=["'])""",
+    "key": r"(?<![A-Za-z0-9])(?:AKIA[0-9A-Z]{16}|gh[opsu]_[A-Za-z0-9]{36,196}|[rs]k_(?:live|test)_[A-Za-z0-9]{16,128}|sk-[A-Za-z0-9_\-]{20,200}|xox[abprs]-[A-Za-z0-9\-]{10,200})(?![A-Za-z0-9])|(?i:(?<=(?:password|passwd|secret|token|api_key|apikey|access_key)[\"']?[ ]{0,2}[:=][ ]{0,2}[\"']?))(?=[^\s\"'<>,;]{0,199}[0-9])[^\s\"'<>,;]{8,200}",
     "name": rf"(?<![\p{{L}}])(?=[A-ZА-Я]\p{{Ll}}{{1,20}} \p{{Lu}})(?:{_GIVEN}) \p{{Lu}}[\p{{L}}'’\-]{{1,40}}",
 }
+#: What of a key stays.
+PREFIX = r"^(?:AKIA|gh[opsu]_|[rs]k_(?:live|test)_|sk-|xox[abprs]-)"
 PATTERN = "|".join(PATTERNS.values())
 #: Types whose surrogates come from a permutation, so never collide.
-PERMUTED = ("phone", "ssn", "ip", "number")
+PERMUTED = ("phone", "national", "ssn", "ip", "number")
 
 
 def number_of(bits: int, *parts) -> Column:
@@ -139,6 +147,21 @@ class Surrogates:
         made = F.substring(F.concat(text("0"), text("1")), F.lit(1), F.length(v))
         return F.when(v.rlike("[A-F]") & ~v.rlike("[a-f]"), F.upper(made)).otherwise(made)
 
+    def _signs(self, v: Column, kind: str, attempt: Column) -> Column:
+        """Each digit, lower and upper letter by one of its sort (hexadecimal by hexadecimal in addresses); at most 200 signs; a known prefix stays."""
+        text = lambda i: F.sha2(F.concat_ws("|", F.lit(self.key), F.lit(kind), F.lit(i), attempt.cast("string"), v), 256)
+        # one element, so the hash is bound once
+        made = F.transform(F.array(F.concat(*[text(str(i)) for i in range(4)])), lambda h: F.array_join(F.transform(F.split(v, ""), lambda c, i: self._sign(c, F.substring(h, i + 1, F.lit(1)), kind, i, F.length(F.regexp_extract(v, PREFIX, 0)))), ""))
+        return F.element_at(made, 1)
+
+    @staticmethod
+    def _sign(c: Column, nibble: Column, kind: str, i: Column, kept: Column) -> Column:
+        if kind == "ip6":
+            return F.when(c == ":", c).when(c.rlike("[A-F]"), F.upper(nibble)).otherwise(nibble)
+        n = F.conv(nibble, 16, 10).cast("int")
+        letter = F.substring(F.lit("abcdefghijkmnprs"), n + 1, F.lit(1))
+        return F.when(i < kept, c).when(c.rlike("[0-9]"), (n % 10).cast("string")).when(c.rlike("[a-z]"), letter).when(c.rlike("[A-Z]"), F.upper(letter)).otherwise(c)
+
     def _name(self, v: Column, attempt: Column) -> Column:
         given = F.substring_index(v, " ", 1)
         n = lambda tag: number_of(40, self.key, "name", tag, attempt, v)
@@ -154,13 +177,13 @@ class Surrogates:
         out = F.lit("name")
         for name in reversed([k for k in PATTERNS if k != "name"]):
             # the lookarounds hold where the entity was found; here the entity stands alone
-            alone = {"secret": r"[0-9A-Fa-f]{24,128}"}.get(name, PATTERNS[name])
+            alone = {"secret": r"[0-9A-Fa-f]{24,128}", "key": r"[^\s]{8,200}"}.get(name, PATTERNS[name])
             out = F.when(v.rlike(f"^(?:{alone})$"), F.lit(name)).otherwise(out)
         return out
 
     def surrogate(self, v: Column, kind: Column, attempt: Column) -> Column:
         return (
-            F.when(kind == "email", self._email(v, attempt)).when(kind == "phone", self._phone(v)).when(kind == "ip", self._ip(v))
+            F.when(kind == "email", self._email(v, attempt)).when(kind.isin("phone", "national"), self._phone(v)).when(kind == "ip6", self._signs(v, "ip6", attempt)).when(kind == "key", self._signs(v, "key", attempt)).when(kind == "ip", self._ip(v))
             .when(kind == "number", self._number(v)).when(kind == "ssn", self.into(v, self.digits("ssn", F.regexp_replace(v, "[^0-9]", ""))))
             .when(kind == "secret", self._secret(v, attempt)).otherwise(self._name(v, attempt))
         )
@@ -169,7 +192,7 @@ class Surrogates:
     @staticmethod
     def found(text: Column) -> Column:
         none = F.array().cast("array<string>")
-        likely = text.rlike(r"""[0-9@]|["'][A-Fa-f]{24}|(?<!\p{L})[A-ZА-Я]\p{Ll}{1,20} \p{Lu}""")
+        likely = text.rlike(r"""[0-9@]|["'][A-Fa-f]{24}|AKIA|gh[opsu]_|[rs]k_|sk-|xox|(?<!\p{L})[A-ZА-Я]\p{Ll}{1,20} \p{Lu}""")
         return F.when(likely, F.regexp_extract_all(text, F.lit(PATTERN), F.lit(0))).otherwise(none)
 
     @staticmethod
