@@ -15,7 +15,7 @@ from .textcore import U64, mix, powers, string_buffers
 
 LETTER, DIGIT, SPACE_, OTHER = 1, 2, 3, 4
 #: Distinct words kept for the next chunk, at most.
-KEPT_WORDS = 1_000_000
+KEPT_WORDS = 200_000
 
 
 def byte_letters() -> list[str]:

@@ -8,6 +8,9 @@ all executors share; nothing is kept on one machine's disk.
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import gc
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -23,11 +26,22 @@ BROADCAST_BYTES = 64_000_000
 
 
 def scratch_folder(spark: SparkSession) -> str:
-    """A new folder under the session's checkpoint folder (a temporary one only where none is set)."""
+    """A new folder under the session's checkpoint folder; it goes when the driver's JVM ends.
+
+    Where none is set, a temporary folder serves, but only if the executors run on this machine.
+    """
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         root = f"file://{tempfile.gettempdir()}/joinsample-scratch"
-    return f"{root.rstrip('/')}/llm-{uuid.uuid4().hex}"
+    own = f"{root.rstrip('/')}/llm-{spark.sparkContext.applicationId}"
+    path = spark._jvm.org.apache.hadoop.fs.Path(own)
+    files = path.getFileSystem(spark._jsc.hadoopConfiguration())
+    if not files.exists(path):
+        files.mkdirs(path)
+        files.deleteOnExit(path)
+    return f"{own}/{uuid.uuid4().hex}"
 
 
 def saved(df: DataFrame) -> DataFrame:
@@ -37,6 +51,14 @@ def saved(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def forget(df: DataFrame) -> None:
+    """Deletes what `saved` wrote, once nothing reads it any more."""
+    spark = df.sparkSession
+    for folder in {f.rpartition("/")[0] for f in df.inputFiles()}:
+        path = spark._jvm.org.apache.hadoop.fs.Path(folder)
+        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def small(df: DataFrame, rows: int | None = None, blob: str | None = None) -> DataFrame:
     """``df`` with a broadcast hint if it is counted to be small enough; else as it is (a shuffle join).
 
@@ -59,7 +81,23 @@ def dealt(df: DataFrame, n: int, target: str) -> DataFrame:
 
 
 def per_task(df: DataFrame, work: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema: str) -> DataFrame:
-    return df.mapInArrow(work, schema)
+    """``work`` on the batches of each task; what it held goes back to the machine, as workers live on."""
+
+    def tidy(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from work(batches)
+        finally:
+            release()
+
+    return df.mapInArrow(tidy, schema)
+
+
+def release() -> None:
+    """Returns freed memory of Arrow and of the C library to the machine."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
 
 
 def split_by(values: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
@@ -96,8 +134,9 @@ def components(edges: DataFrame) -> DataFrame:
             .unionByName(near.select("a", F.col("m").alias("b")))
             .distinct()
         )
-        now = saved(step)
+        before, now = now, saved(step)
         new = _mark(now)
+        forget(before)
         if new == mark:
             break
         mark = new
