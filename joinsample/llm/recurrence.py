@@ -7,12 +7,16 @@ once. Every such string holds the smallest-hashed of its k-unit grams, its
 1. each task sends the hashes of its anchors (two per L - k + 2 units), packed,
    at most one per task and key once a key is known to recur inside the task;
 2. what recurs is answered to groups of documents, where the texts arrive too;
-3. only around recurring anchors are strings looked at. A string that recurs
-   inside the task is settled there; one copy goes on to the shard of its
-   anchor, with its context, where the operator's own method settles it;
+3. only around recurring anchors are strings looked at (an operator may find
+   these places by its own method, `finder`). A string that recurs inside the
+   task is settled there; one copy goes on to the shard of its anchor, with its
+   context, where the operator's own method settles it. The contexts of an
+   anchor with very many occurrences would not fit a shard: they go on string
+   by string, each to the shard of its own hash;
 4. covered stretches go back to the groups, one merged row per document.
 
-Every record is packed in binary rows; the number of targets grows with the
+Hashes only bring strings together: units are compared before two strings count
+as equal. Every record is packed in binary rows; the number of targets grows with the
 input, and no key, however common, sends more than one copy per task on.
 """
 
@@ -29,9 +33,11 @@ from .exchange import dealt, per_task, saved, split_by
 from .textcore import U64, chunks, grams, mix, runs
 
 #: Strings (of L units) around recurring anchors that a task settles together.
-FLUSH = 2_000_000
+FLUSH = 1_000_000
 #: Units of context that a shard settles together.
 SETTLE = 1_500_000
+#: Occurrences of an anchor from which its strings go to shards of their own (or 64 per target, if that is more).
+HOT = 10_000
 
 
 def anchors(values: np.ndarray, first: np.ndarray, k: int, length: int) -> tuple[np.ndarray, ...]:
@@ -82,6 +88,35 @@ def covered(doc: np.ndarray, start: np.ndarray, end: np.ndarray) -> tuple[np.nda
     return doc[at], start[at], top[np.r_[at[1:], len(doc)] - 1]
 
 
+def equal_runs(order: np.ndarray, whole: np.ndarray, unit: Callable[[np.ndarray, int], np.ndarray], shifts) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(order, start, end) of runs of equal strings: sorted by hash ``whole``, then told apart by their units.
+
+    ``unit(strings, shift)`` gives the units of strings at a place; shifts cover a string.
+    """
+    ordered = whole[order]
+    near = np.flatnonzero(ordered[1:] == ordered[:-1])
+    differs = np.zeros(len(near), bool)
+    one, other = order[near], order[near + 1]
+    for s in shifts:
+        differs |= unit(one, s) != unit(other, s)
+    if differs.any():
+        # strings of one hash that are not all equal: these few are put in the order of their units
+        a, b = runs(ordered)
+        mixed = np.zeros(len(a), bool)
+        mixed[np.searchsorted(a, near[differs], "right") - 1] = True
+        for x, y in zip(a[mixed], b[mixed], strict=True):
+            part = order[x:y]
+            order[x:y] = part[np.lexsort([unit(part, s) for s in reversed(list(shifts))])]
+        one, other = order[near], order[near + 1]
+        differs = np.zeros(len(near), bool)
+        for s in shifts:
+            differs |= unit(one, s) != unit(other, s)
+    new = np.ones(len(order), bool)
+    new[near[~differs] + 1] = False
+    start = np.flatnonzero(new)
+    return order, start, np.r_[start[1:], len(order)] if len(start) else start
+
+
 def short(key: np.ndarray) -> np.ndarray:
     """The 40 bits of a key that travel."""
     return key >> U64(24)
@@ -96,8 +131,8 @@ def _from_five(raw: np.ndarray) -> np.ndarray:
     return (np.frombuffer(raw[: 4 * n].tobytes(), np.uint32).astype(U64) << U64(8)) | raw[4 * n :].astype(U64)
 
 
-def _pack_entries(doc: np.ndarray, key: np.ndarray, again: np.ndarray) -> bytes:
-    """Keys that recur already (no documents), then documents with their keys."""
+def _pack_entries(doc: np.ndarray, key: np.ndarray, again: np.ndarray, times: np.ndarray) -> bytes:
+    """Keys that recur already (no documents, but how often), then documents with their keys."""
     order = np.argsort(doc, kind="stable")
     doc, key = doc[order], key[order]
     a, b = runs(doc)
@@ -106,21 +141,23 @@ def _pack_entries(doc: np.ndarray, key: np.ndarray, again: np.ndarray) -> bytes:
     narrow = not len(ids) or int(ids[-1]) - base < 1 << 32
     low = not len(ids) or int(counts.max()) < 1 << 16
     head = np.array([len(again), len(ids), len(key), narrow, low, base], np.int64).tobytes()
-    return head + _five(again) + ((ids - base).astype(np.uint32) if narrow else ids - base).tobytes() + counts.astype(np.uint16 if low else np.uint32).tobytes() + _five(key)
+    return head + _five(again) + times.astype(np.uint32).tobytes() + ((ids - base).astype(np.uint32) if narrow else ids - base).tobytes() + counts.astype(np.uint16 if low else np.uint32).tobytes() + _five(key)
 
 
-def _unpack_entries(raw: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def _unpack_entries(raw: np.ndarray) -> tuple[np.ndarray, ...]:
     n_again, n_ids, n, narrow, low, base = (int(x) for x in np.frombuffer(raw[:48].tobytes(), np.int64))
     at = 48
     again = _from_five(raw[at : at + 5 * n_again])
     at += 5 * n_again
+    times = np.frombuffer(raw[at : at + 4 * n_again].tobytes(), np.uint32)
+    at += 4 * n_again
     kind = np.dtype(np.uint32 if narrow else np.int64)
     ids = np.frombuffer(raw[at : at + kind.itemsize * n_ids].tobytes(), kind).astype(np.int64) + base
     at += kind.itemsize * n_ids
     kind = np.dtype(np.uint16 if low else np.uint32)
     counts = np.frombuffer(raw[at : at + kind.itemsize * n_ids].tobytes(), kind)
     at += kind.itemsize * n_ids
-    return again, np.repeat(ids, counts), _from_five(raw[at : at + 5 * n])
+    return again, times, np.repeat(ids, counts), _from_five(raw[at : at + 5 * n])
 
 
 def _pairs(doc: np.ndarray, key: np.ndarray) -> bytes:
@@ -154,12 +191,17 @@ def _rows(rows: list[tuple[int, int, bytes]]) -> pa.RecordBatch:
 class Recurrence:
     """``units(raw, offsets)`` gives (values, first) of a chunk; ``settle`` is the operator's shard method.
 
+    ``finder(held, phrases)``: for chunks (values, first) and distinct phrases (a
+    row of k units each), where in each chunk a phrase starts. Without one,
+    places are told by the anchors' hashes.
     ``by_document``: a string counts as recurring only across documents, and
     its occurrences in the smallest document stay; else any second occurrence
     counts, and all are covered.
     """
 
-    def __init__(self, units: Callable, settle: Callable, k: int, length: int, by_document: bool, content: np.dtype):
+    def __init__(self, units: Callable, settle: Callable, k: int, length: int, by_document: bool, content: np.dtype, shifts, unit: Callable, finder: Callable | None = None):
+        self.shifts, self.unit, self.finder = shifts, unit, finder
+        self.small = np.dtype(np.uint8 if length - k + 1 < 256 else np.uint32)
         self.units, self.settle, self.k, self.length = units, settle, k, length
         self.by_document, self.content = by_document, np.dtype(content)
 
@@ -191,25 +233,29 @@ class Recurrence:
                     out.append((group, 1, _pairs(doc[local][at], short(key[local][at]))))
                 again, alone = key[a][recurs], ~inside & new
                 bucket_again, bucket = (again % U64(n)).astype(np.int64), (key[alone] % U64(n)).astype(np.int64)
+                many = size[recurs]
                 known = dict(split_by(bucket_again))
                 doc, key = doc[alone], key[alone]
                 rest = dict(split_by(bucket))
                 none = np.zeros(0, np.int64)
                 for target in known.keys() | rest.keys():
                     at = rest.get(target, none)
-                    out.append((target, 0, _pack_entries(doc[at], short(key[at]), short(again[known.get(target, none)]))))
+                    out.append((target, 0, _pack_entries(doc[at], short(key[at]), short(again[known.get(target, none)]), many[known.get(target, none)])))
                 if out:
                     yield _rows(out)
 
+        hot_from = max(HOT, 64 * n)
+
         def confirm(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            docs, keys, seen, mine = [], [], [], []
+            docs, keys, seen, often, mine = [], [], [], [], []
             for batch in batches:
                 for target, kind, blob in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True):
                     if kind:
                         mine.append((target, 0, blob.as_py()))
                         continue
-                    again, doc, key = _unpack_entries(_bytes(blob))
+                    again, times, doc, key = _unpack_entries(_bytes(blob))
                     seen.append(again)
+                    often.append(times)
                     docs.append(doc)
                     keys.append(key)
             if keys:
@@ -217,11 +263,17 @@ class Recurrence:
                 order = np.argsort(key, kind="stable")
                 doc, key = doc[order], key[order]
                 a, b = runs(key)
-                again = np.unique(np.concatenate(seen))
+                again, back = np.unique(np.concatenate(seen), return_inverse=True)
+                times = np.bincount(back, np.concatenate(often), len(again)).astype(np.int64)
                 recurs = b - a > 1
                 if len(again) and len(a):
                     spot = np.minimum(np.searchsorted(again, key[a]), len(again) - 1)
-                    recurs |= again[spot] == key[a]
+                    met = again[spot] == key[a]
+                    recurs |= met
+                    times[spot[met]] += (b - a)[met]
+                hot = np.r_[again[times >= hot_from], key[a][b - a >= hot_from]]
+                if len(hot):
+                    mine += [(group, 2, _five(hot)) for group in range(n)]
                 keep = np.repeat(recurs, b - a)
                 doc, key = doc[keep], key[keep]
                 for group, at in split_by(group_of(doc, n)):
@@ -235,19 +287,46 @@ class Recurrence:
     def _contexts(self, texts: DataFrame, answers: DataFrame, n: int) -> DataFrame:
         """Strings around recurring anchors: settled in the task (kind 1: cover) or sent on (kind 0: contexts)."""
         units, k, length, by_document, content = self.units, self.k, self.length, self.by_document, self.content
+        shifts, unit, finder, small = self.shifts, self.unit, self.finder, self.small
 
         def token(doc: np.ndarray, key: np.ndarray) -> np.ndarray:
             return mix(doc.astype(U64) * U64(0x9E3779B97F4A7C15) ^ key)
 
         def look(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            asked, wanted = [], None
+            asked, wanted, hot = [], None, [np.zeros(0, U64)]
+            waiting: list[tuple] = []
             held: list[tuple] = []
             n_held = 0
+
+            def take(ids, values, first, row, at, key, low, high) -> None:
+                nonlocal n_held
+                size = high - low + 1
+                owner = np.repeat(np.arange(len(row)), size)
+                start = np.arange(int(size.sum())) - np.repeat(np.cumsum(size) - size, size) + low[owner]
+                whole = grams(values, length)[start]
+                stretch = high - low + length
+                spots = np.arange(int(stretch.sum())) - np.repeat(np.cumsum(stretch) - stretch, stretch) + np.repeat(low, stretch)
+                held.append((ids[row], low - first[row], size, key, whole, values[spots].astype(content)))
+                n_held += len(start)
+
+            def rest(least: int) -> Iterator[pa.RecordBatch]:
+                nonlocal n_held
+                if n_held > least:
+                    out = flush(held, np.unique(np.concatenate(hot)))
+                    held.clear()
+                    n_held = 0
+                    if out:
+                        yield _rows(out)
+
             for batch in batches:
                 ids = batch.column(0)
                 if ids.null_count:
-                    for blob in batch.column(2).filter(ids.is_null()):
-                        asked.append(token(*_from_pairs(_bytes(blob))))
+                    none = ids.is_null()
+                    for kind, blob in zip(batch.column(3).filter(none).to_pylist(), batch.column(2).filter(none), strict=True):
+                        if kind == 2:
+                            hot.append(_from_five(_bytes(blob)))
+                        else:
+                            asked.append(token(*_from_pairs(_bytes(blob))))
                     batch = batch.filter(ids.is_valid())
                     ids = batch.column(0)
                 if not len(ids) or not asked:
@@ -263,35 +342,38 @@ class Recurrence:
                     mark = token(ids[i:j][row], short(key))
                     spot = np.minimum(np.searchsorted(wanted, mark), len(wanted) - 1)
                     keep = wanted[spot] == mark
-                    if not keep.any():
-                        continue
-                    row, at, key, low, high = row[keep], at[keep], key[keep], low[keep], high[keep]
-                    size = high - low + 1
-                    owner = np.repeat(np.arange(len(row)), size)
-                    start = np.arange(int(size.sum())) - np.repeat(np.cumsum(size) - size, size) + low[owner]
-                    whole = grams(values, length)[start]
-                    stretch = high - low + length
-                    take = np.arange(int(stretch.sum())) - np.repeat(np.cumsum(stretch) - stretch, stretch) + np.repeat(low, stretch)
-                    held.append((ids[i:j][row], low - first[row], high - low + 1, at - low, key, whole, values[take].astype(content)))
-                    n_held += len(start)
-                if n_held >= FLUSH:
-                    if out := flush(held):
-                        yield _rows(out)
-                    held, n_held = [], 0
-            if held and (out := flush(held)):
-                yield _rows(out)
-
-        def flush(held: list[tuple]) -> list[tuple[int, int, bytes]]:
-            doc, low, size, at, key, whole, text = (np.concatenate(x) for x in zip(*held, strict=True))
+                    if finder is not None:
+                        waiting.append((ids[i:j], values, first, row, at, key, low, high, keep))
+                    elif keep.any():
+                        take(ids[i:j], values, first, *(x[keep] for x in (row, at, key, low, high)))
+                    yield from rest(FLUSH)
+            if waiting:
+                # the confirmed phrases of this group of documents, and all its documents looked through for them
+                keys, sample = np.unique(np.concatenate([w[5][w[8]] for w in waiting]), return_index=True)
+                phrases = np.concatenate([w[1][w[4][w[8]][:, None] + np.arange(k)] for w in waiting])[sample]
+                if len(keys):
+                    found = finder([w[1:3] for w in waiting], phrases)
+                    for (ids, values, first, row, at, key, low, high, _), hit in zip(waiting, found, strict=True):
+                        keep = hit[at]
+                        if keep.any():
+                            take(ids, values, first, *(x[keep] for x in (row, at, key, low, high)))
+                        yield from rest(FLUSH)
+            yield from rest(0)
+
+        def flush(held: list[tuple], hot: np.ndarray) -> list[tuple[int, int, bytes]]:
+            doc, low, size, key, whole, text = (np.concatenate(x) for x in zip(*held, strict=True))
             owner = np.repeat(np.arange(len(doc)), size)
             base = np.cumsum(size) - size
             step = np.arange(len(owner)) - base[owner]
+            stretch = size + length - 1
+            origin = np.cumsum(stretch) - stretch
+            place = origin[owner] + step
             window_doc = doc[owner]
-            order = np.lexsort((window_doc, whole))
-            a, b = runs(whole[order])
+            seen = unit(text)
+            order, a, b = equal_runs(np.lexsort((window_doc, whole)), whole, lambda w, s: seen[place[w] + s], shifts)
             on, settled, twice = np.zeros(len(owner), bool), np.zeros(len(owner), bool), np.zeros(len(owner), bool)
             if by_document:
-                smallest = np.repeat(window_doc[order][a], b - a)
+                smallest = np.repeat(np.minimum.reduceat(window_doc[order], a), b - a)
                 on[order] = window_doc[order] == smallest
                 settled = ~on
             else:
@@ -303,36 +385,42 @@ class Recurrence:
             cover = covered(window_doc[settled], x[settled], x[settled] + length)
             for group, part in split_by(group_of(cover[0], n)):
                 out.append((group, 1, pack_cover(*(c[part] for c in cover))))
-            # contexts of anchors with strings to send: from the first such string to the last
-            some = np.flatnonzero(np.bincount(owner[on], minlength=len(doc)))
-            if not len(some):
-                return out
+            # contexts of anchors with strings to send: from the first such string to the last; of hot ones, each string
             where = np.flatnonzero(on)
+            if len(hot):
+                spot = np.minimum(np.searchsorted(hot, short(key)), len(hot) - 1)
+                alone = (hot[spot] == short(key))[owner[where]]
+                apart, where = where[alone], where[~alone]
+            else:
+                apart = where[:0]
             left, right = np.full(len(doc), 1 << 30), np.full(len(doc), -1)
             np.minimum.at(left, owner[where], step[where])
             np.maximum.at(right, owner[where], step[where])
+            some = np.flatnonzero(right >= 0)
             flags = np.zeros(len(doc), np.uint64)
-            marked = np.flatnonzero(twice)
+            marked = where[twice[where]]
             np.bitwise_or.at(flags, owner[marked], U64(1) << (step[marked] - left[owner[marked]]).astype(U64))
-            stretch = size + length - 1
-            origin = np.cumsum(stretch) - stretch
-            for shard, part in split_by((key[some] % U64(n)).astype(np.int64)):
-                c = some[part]
-                width = right[c] - left[c] + length
-                take = np.arange(int(width.sum())) - np.repeat(np.cumsum(width) - width, width) + np.repeat(origin[c] + left[c], width)
+            contexts = [
+                np.r_[doc[some], window_doc[apart]], np.r_[key[some], whole[apart]], np.r_[flags[some], twice[apart].astype(np.uint64)],
+                np.r_[low[some] + left[some], x[apart]], np.r_[right[some] - left[some] + 1, np.ones(len(apart), np.int64)], np.r_[origin[some] + left[some], place[apart]],
+            ]
+            for shard, c in split_by((contexts[1] % U64(n)).astype(np.int64)):
+                doc_, key_, flags_, low_, size_, from_ = (v[c] for v in contexts)
+                width = size_ + length - 1
+                spots = np.arange(int(width.sum())) - np.repeat(np.cumsum(width) - width, width) + np.repeat(from_, width)
                 head = np.array([len(c)], np.int64).tobytes()
-                out.append((shard, 0, head + doc[c].astype(np.int64).tobytes() + key[c].tobytes() + flags[c].tobytes() + (low[c] + left[c]).astype(np.uint32).tobytes() + (right[c] - left[c] + 1).astype(np.uint8).tobytes() + (at[c] - left[c]).astype(np.int8).tobytes() + text[take].tobytes()))
+                out.append((shard, 0, head + doc_.astype(np.int64).tobytes() + key_.tobytes() + flags_.tobytes() + low_.astype(np.uint32).tobytes() + size_.astype(small).tobytes() + text[spots].tobytes()))
             return out
 
-        both = texts.select(group_column(n).alias("target"), "id", "text", F.lit(None).cast("binary").alias("blob")).unionByName(
-            answers.select("target", F.lit(None).cast("long").alias("id"), F.lit(None).cast("string").alias("text"), "blob")
+        both = texts.select(group_column(n).alias("target"), "id", "text", F.lit(None).cast("binary").alias("blob"), F.lit(0).alias("kind")).unionByName(
+            answers.select("target", F.lit(None).cast("long").alias("id"), F.lit(None).cast("string").alias("text"), "blob", "kind")
         )
-        both = dealt(both, n, "target").sortWithinPartitions(F.col("id").isNotNull()).select("id", "text", "blob")
+        both = dealt(both, n, "target").sortWithinPartitions(F.col("id").isNotNull()).select("id", "text", "blob", "kind")
         return per_task(both, look, "target int, kind int, blob binary")
 
     def covers(self, texts: DataFrame, n: int) -> DataFrame:
         """(id, blob of merged starts and ends) for each document of ``texts`` (id, text) with covered units; n: targets."""
-        settle, length, content = self.settle, self.length, self.content
+        settle, length, content, small = self.settle, self.length, self.content, self.small
         answers = self._confirm(texts, n)
 
         def shard(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -345,21 +433,21 @@ class Recurrence:
                     raw = _bytes(blob)
                     m = int(np.frombuffer(raw[:8].tobytes(), np.int64)[0])
                     fields, at = [], 8
-                    for kind_ in (np.int64, U64, U64, np.uint32, np.uint8, np.int8):
+                    for kind_ in (np.int64, U64, U64, np.uint32, small):
                         width = np.dtype(kind_).itemsize * m
                         fields.append(np.frombuffer(raw[at : at + width].tobytes(), kind_))
                         at += width
                     parts.append((*fields, np.frombuffer(raw[at:].tobytes(), content)))
             if parts:
-                doc, key, flags, low, size, at, text = (np.concatenate(x) for x in zip(*parts, strict=True))
-                low, size, at = low.astype(np.int64), size.astype(np.int64), at.astype(np.int64)
+                doc, key, flags, low, size, text = (np.concatenate(x) for x in zip(*parts, strict=True))
+                low, size = low.astype(np.int64), size.astype(np.int64)
                 stretch = size + length - 1
                 origin = np.cumsum(stretch) - stretch
                 found = []
-                # a key's contexts stay together; keys are taken in lots of about SETTLE units
+                # what shares a key stays together; keys are taken in lots of about SETTLE units
                 for _, c in split_by((mix(key) % U64(-(-len(text) // SETTLE))).astype(np.int64)):
                     take = np.arange(int(stretch[c].sum())) + np.repeat(origin[c] - (np.cumsum(stretch[c]) - stretch[c]), stretch[c])
-                    found.append(settle(doc[c], key[c], flags[c], low[c], size[c], at[c], text[take]))
+                    found.append(settle(doc[c], flags[c], low[c], size[c], text[take]))
                 cover = covered(*(np.concatenate(x) for x in zip(*found, strict=True)))
                 for group, part in split_by(group_of(cover[0], n)):
                     mine.append((group, 1, pack_cover(*(c[part] for c in cover))))

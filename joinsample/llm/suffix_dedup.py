@@ -4,10 +4,11 @@ A byte goes if it is covered by a string of ``length`` bytes that also starts
 in a document with a smaller id. Texts are UTF-8 bytes (null: empty), matches
 never cross documents, and strings are judged on the input.
 
-Equal texts are settled first: all but the smallest document of a class lose
-every byte when they have ``length`` or more. For the others, anchors
-(`recurrence`) find the places where strings can recur; the bytes around those,
-sharded by anchor, are put in corpus order by prefix-free parsing:
+Equal texts are collapsed first (by SHA-256): all but the smallest document of a
+class lose every byte when they have ``length`` or more. For the others, anchors
+(`recurrence`) find the places where strings can recur. Strings that recur
+inside a task are compared there, byte by byte, and one copy of each goes on;
+these, sharded by anchor, are put in corpus order by prefix-free parsing:
 
 * a rolling hash of a few bytes triggers phrase ends; phrases overlap by the
   trigger, so no proper phrase suffix is a prefix of another;
@@ -52,6 +53,11 @@ def eight_bytes(text: np.ndarray) -> np.ndarray:
     return np.lib.stride_tricks.sliding_window_view(padded, 8)[: len(text)].copy().view(">u8").reshape(-1).astype(U64)
 
 
+def eights(length: int) -> list[int]:
+    """Places whose 8 bytes cover a string."""
+    return [*range(0, length - 7, 8), length - 8]
+
+
 def ranked(*columns: np.ndarray) -> np.ndarray:
     """Dense ranks of rows in lexicographic order of the columns."""
     if not len(columns[0]):
@@ -140,7 +146,7 @@ def corpus_order(text: np.ndarray, bounds: np.ndarray, length: int) -> tuple[np.
 
 
 def settle_bytes(length: int):
-    def settle(doc, key, flags, low, size, at, text):
+    def settle(doc, flags, low, size, text):
         width = size + length - 1
         bounds = np.r_[0, np.cumsum(width)]
         first, second = corpus_order(text, bounds, length)
@@ -151,7 +157,7 @@ def settle_bytes(length: int):
         p = position[order]
         words = eight_bytes(text)
         differs = np.zeros(max(0, len(p) - 1), bool)
-        for shift in [*range(0, length - 7, 8), length - 8]:
+        for shift in eights(length):
             w = words[p + shift]
             differs |= w[1:] != w[:-1]
         if not len(p):
@@ -177,7 +183,7 @@ class SuffixDedup:
         length = self.length
         extra = copies.where("id <> rep").select("id").distinct()
         lone = texts.where((F.octet_length("text") >= length) & F.col("id").isNotNull()).join(small(extra), "id", "left_anti").select("id", "text")
-        return Recurrence(byte_units, settle_bytes(length), self.gram, length, True, np.uint8).covers(lone, input_partitions(texts))
+        return Recurrence(byte_units, settle_bytes(length), self.gram, length, True, np.uint8, eights(length), eight_bytes).covers(lone, input_partitions(texts))
 
     def apply(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", with_text: bool = False) -> DataFrame:
         """Per row: id, n_bytes, n_removed, n_spans, kept_sha256 and, if asked, the kept bytes as ``kept`` (binary)."""
