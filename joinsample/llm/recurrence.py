@@ -36,8 +36,11 @@ from .textcore import U64, chunks, grams, mix, runs
 FLUSH = 1_000_000
 #: Units of context that a shard settles together.
 SETTLE = 1_500_000
-#: Occurrences of an anchor from which its strings go to shards of their own (or 64 per target, if that is more).
-HOT = 10_000
+
+
+def hot_from(n: int) -> int:
+    """Occurrences of an anchor from which its strings go to shards of their own; so few anchors reach 64 per target that each may know them."""
+    return max(10_000, 64 * n)
 
 
 def anchors(values: np.ndarray, first: np.ndarray, k: int, length: int) -> tuple[np.ndarray, ...]:
@@ -244,7 +247,7 @@ class Recurrence:
                 if out:
                     yield _rows(out)
 
-        hot_from = max(HOT, 64 * n)
+        most = hot_from(n)
 
         def confirm(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             docs, keys, seen, often, mine = [], [], [], [], []
@@ -271,7 +274,7 @@ class Recurrence:
                     met = again[spot] == key[a]
                     recurs |= met
                     times[spot[met]] += (b - a)[met]
-                hot = np.r_[again[times >= hot_from], key[a][b - a >= hot_from]]
+                hot = np.r_[again[times >= most], key[a][b - a >= most]]
                 if len(hot):
                     mine += [(group, 2, _five(hot)) for group in range(n)]
                 keep = np.repeat(recurs, b - a)

@@ -336,3 +336,96 @@ def test_rows_without_id_and_repeated_rows(spark, corpus):
     for out in (NgramJoin().join(docs), SuffixDedup().apply(docs), PhraseAutomata().apply(docs), Packing(tokenizer_path()).pieces(docs), Mixing().plan(docs), SpotSigs().compare(docs), Surrogates().apply(docs)):
         assert out.select("doc_id").distinct().count() == 3
     assert NgramJoin().join(docs).where("doc_id = 2 and component_id = 1").count() == 1
+
+@pytest.mark.parametrize("length", [50, 150, 300, 500])
+def test_suffix_dedup_lengths(spark, length):
+    """Any length of string, against brute force."""
+    rng = np.random.default_rng(length)
+    make = lambda n: "".join(rng.choice(list("abcd "), n))
+    passages = [make(int(n)) for n in rng.integers(length - 20, 3 * length, 6)]
+    texts = [(i, make(int(rng.integers(0, 400))) + passages[rng.integers(6)] + make(int(rng.integers(0, 400))) + passages[rng.integers(6)]) for i in range(60)]
+    want, seen = [], set()
+    for i, t in texts:
+        b, own = t.encode(), set()
+        gone = bytearray(len(b))
+        for s in range(len(b) - length + 1):
+            own.add(b[s : s + length])
+            if b[s : s + length] in seen:
+                gone[s : s + length] = b"\1" * length
+        seen |= own
+        want.append((i, sum(gone), len(re.findall(b"\1+", bytes(gone)))))
+    got = SuffixDedup(length).apply(documents(spark, texts).repartition(5)).collect()
+    assert sorted((r.doc_id, r.n_removed, r.n_spans) for r in got) == want
+
+
+def test_hot_anchors(spark, corpus, monkeypatch):
+    """Anchors whose strings go to shards of their own give the same rows."""
+    import joinsample.llm.recurrence as module
+
+    docs = documents(spark, [*corpus, *((2000 + i, f"{i} " * (i % 9) + "one licence line that very many documents carry somewhere in them " * 3 + f"tail {i} ") for i in range(200))]).repartition(6)
+    want = [sorted(tuple(r) for r in x.apply(docs).collect()) for x in (SuffixDedup(50), PhraseAutomata(35))]
+    monkeypatch.setattr(module, "hot_from", lambda n: 2)
+    hot = [sorted(tuple(r) for r in x.apply(docs).collect()) for x in (SuffixDedup(50), PhraseAutomata(35))]
+    assert hot == want and sum(r[2] for r in want[1]) > 3000
+
+
+def test_equal_hashes_are_not_equal_strings():
+    from joinsample.llm.recurrence import equal_runs
+
+    text, place = np.array([1, 2, 3, 1, 2, 4, 1, 2, 3, 9, 9, 9]), np.array([0, 3, 6, 9])
+    order, a, b = equal_runs(np.arange(4), np.array([5, 5, 5, 7]), lambda w, s: text[place[w] + s], range(3))
+    assert sorted(sorted(order[x:y].tolist()) for x, y in zip(a, b, strict=True)) == [[0, 2], [1], [3]]
+
+
+def test_automata_decide(spark, corpus, monkeypatch):
+    """Every place that removes a word was reported by an automaton; an automaton without its phrases removes nothing."""
+    import joinsample.llm.phrase_automata as module
+
+    rng = np.random.default_rng(4)
+    words = rng.integers(1, 30, 5000).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+    first = np.array([0, 700, 700, 2000, 5000])
+    phrases = np.unique(np.array([words[s : s + 3] for s in rng.integers(0, 4990, 40)]), axis=0)
+    monkeypatch.setattr(module, "PHRASES", 7)
+    monkeypatch.setattr(module, "STREAM", 64)
+    (hit,) = module.find_phrases([(words, first)], phrases)
+    wanted = {p.tobytes() for p in phrases}
+    ends = np.repeat(first[1:], np.diff(first))
+    assert hit.tolist() == [s + 3 <= ends[s] and words[s : s + 3].tobytes() in wanted for s in range(5000)] and hit.sum() > 40
+    docs = documents(spark, corpus)
+    whole = {r.doc_id: r.n_removed for r in PhraseAutomata(35).apply(docs).collect()}
+    every = module.find_phrases
+    half = PhraseAutomata(35)
+    monkeypatch.setattr(module, "find_phrases", lambda held, phrases: every(held, phrases[: len(phrases) // 2]))
+    fewer = {r.doc_id: r.n_removed for r in half.apply(docs).collect()}
+    monkeypatch.setattr(module, "find_phrases", lambda held, phrases: [np.zeros(len(v), bool) for v, _ in held])
+    none = {r.doc_id: r.n_removed for r in PhraseAutomata(35).apply(docs).collect()}
+    assert sum(whole.values()) > sum(fewer.values()) > 0 == sum(none.values())
+
+
+def test_ngram_join_links(spark, corpus, monkeypatch):
+    """Numbers of links, with groups in one block and in many."""
+    import joinsample.llm.ngram_join as module
+
+    sets = [{tuple(w[i : i + 4]) for i in range(len(w) - 3)} if len(w) >= 4 else {tuple(w)} if w else set() for w in ((t or "").encode().lower().split() for _, t in corpus)]
+    linked = lambda a, b: bool(sets[a]) and 100 * len(sets[a] & sets[b]) >= 85 * len(sets[a] | sets[b])
+    want = [sum(linked(a, b) for b in range(len(sets)) if b != a) for a in range(len(sets))]
+    for most in (1024, 5):
+        monkeypatch.setattr(module, "BLOCK_SETS", most)
+        got = NgramJoin(4, 85).join(documents(spark, corpus), links=True).collect()
+        assert [r.n_links for r in sorted(got, key=lambda r: r.doc_id)] == want
+
+
+def test_ngram_filters_are_intersected():
+    """A pair that misses a shared prefix under any order is not verified; true links always pass."""
+    import joinsample.llm.ngram_join as module
+
+    rng = np.random.default_rng(8)
+    base = np.unique(rng.integers(0, 1 << 60, 60).astype(np.uint64))
+    sets = [np.unique(np.r_[base[rng.random(len(base)) < 0.97], rng.integers(0, 1 << 60, 3).astype(np.uint64)]) for _ in range(40)] + [np.unique(rng.integers(0, 1 << 60, 50).astype(np.uint64)) for _ in range(20)]
+    rank = lambda s: s[np.argsort((s * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(40), kind="stable")]
+    heads = [np.sort(rank(s)[: int(module.prefix_length(np.array([len(s)]), 80)[0])]) for s in sets]
+    x, y = module.linked_pairs(sets, heads, 0, False, 80)
+    want = {(a, b) for a in range(60) for b in range(a) if 100 * len(np.intersect1d(sets[a], sets[b])) >= 80 * len(np.union1d(sets[a], sets[b]))}
+    assert set(zip(x.tolist(), y.tolist(), strict=True)) == want and len(want) > 100
+    none = [np.array([k], np.uint64) for k in range(60)]
+    assert not len(module.linked_pairs(sets, none, 0, False, 80)[0])
