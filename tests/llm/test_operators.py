@@ -208,8 +208,39 @@ def test_url_filter(spark):
         rule = max((r for r, _ in RULES if (host == r.split("/")[0] or host.endswith("." + r.split("/")[0])) and path.startswith(r[r.index("/") :])), key=len, default=None)
         assert (got[i].host, got[i].path, got[i].rule) == (host, path, rule)
         assert got[i].verdict == (dict(RULES)[rule] if rule else got[i].verdict) and got[i].verdict in ("allow", "block")
-    assert got[10].verdict == "block" or got[10].purity <= 0.5
-    assert got[11].verdict == "allow"
+    # two blocked branches say little of a third one; what no label reaches stays at the prior
+    assert got[10].verdict == "allow" and 0.2 < got[10].purity < 0.5
+    assert got[11].verdict == "allow" and got[11].purity == pytest.approx(0.2)
+
+
+def test_url_tree(spark):
+    """Literals by parent, wildcards, branches merged if similar, purities from the root down, equal to the SQL."""
+    import duckdb
+
+    from joinsample.llm.url_filter import oracle_sql
+
+    rules = (("s.net/bad/", "block"), ("s.net/good/", "allow"), ("s.net/mixed/a", "block"), ("s.net/mixed/b", "allow"))
+    urls = [f"http://s.net/bad/{w}/x{i}" for w in ("alpha", "beta") for i in range(20)] + [f"http://s.net/good/slug-{chr(97 + i)}" for i in range(20)]
+    urls += [f"http://s.net/mixed/{'ab'[i % 2]}{i}" for i in range(20)] + ["http://s.net/bad2/q", "http://s.net/other/z", "http://new.org/p"] + [f"http://deep.org/{'/'.join('abcdefghij')}"] * 5
+    # many labelled branches of one verdict say something of a new one
+    wide = [f"http://w.net/part{chr(97 + i)}/{chr(97 + j)}" for i in range(25) for j in range(5)]
+    rules += tuple((f"w.net/part{chr(97 + i)}/", "block") for i in range(25))
+    rows = spark.createDataFrame(list(enumerate([*urls, *wide, "http://w.net/fresh/x"])), "page_id long, url string")
+    got = {r.page_id: r for r in UrlFilter(rules).apply(rows).collect()}
+    by = {r.template: r for r in got.values() if r.host == "s.net"}
+    assert set(by) == {"/bad/alpha/*", "/bad/beta/*", "/good/*", "/mixed/*", "/*/*"}
+    assert by["/bad/alpha/*"].purity > 0.8 > 0.5 > by["/mixed/*"].purity > by["/good/*"].purity
+    assert by["/*/*"].verdict == "allow" and next(r.template for r in got.values() if r.host == "deep.org") == "/a/b/c/d/e/f/**"
+    assert got[len(urls) + len(wide)].verdict == "block" and got[len(urls) + len(wide)].rule is None
+    urls = [None, "x", "http://spam.net/es/a"] + [f"http://spam.net/{'es fr de en'.split()[i % 4]}/{'news blog'.split()[i // 4 % 2]}/{i}" for i in range(60)] + [f"http://q.com/{'a' * (i % 3)}/b/{i}/c/d/e/f/g/h" for i in range(30)]
+    rows = spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")
+    con = duckdb.connect()
+    con.register("pages", rows.toPandas())
+    order = lambda rs: sorted((r[0], r[1], r[2], r[3] or "", r[4], r[5], round(r[6], 9)) for r in rs)
+    assert order(tuple(r) for r in UrlFilter().apply(rows).collect()) == order(con.execute(oracle_sql()).fetchall())
+    # repeated rows, rows without an id, very long urls, further columns
+    odd = spark.createDataFrame([(1, "http://a.net/de/x", "h"), (1, "http://a.net/de/x", "h"), (None, "http://a.net/es/" + "y" * 50_000, "h"), (None, None, None)], "page_id long, url string, host string")
+    assert sorted(((r.page_id or 0), r.verdict) for r in UrlFilter().apply(odd).collect()) == [(0, "allow"), (0, "block"), (1, "allow"), (1, "allow")]
 
 
 def test_spotsigs(spark, corpus):
