@@ -8,10 +8,16 @@ and softmax are trained jointly, with numpy. A misspelling keeps most of its
 n-grams, so it keeps most of its score.
 
 Training reads at most ``train_rows`` labelled rows (those with the smallest
-hash of the id), a documented bound; scoring reads every whole text. As the
+hash of the id), and of these no more than ``train_subwords`` distinct subwords
+of texts in all: documented bounds of one task; scoring reads every whole text. As the
 softmax is linear, a bucket's contribution is one number, and scoring is a
 gather and a mean over the bytes of a text. A null or empty text gets the score
-of the bias; an empty label set gives 0 for every text.
+of the bias; an empty label set gives 0 for every text. Repeated rows and rows
+without an id are rows of their own. A kept column with the name of the score
+gives way to it; other columns pass through.
+
+Sizes, rate, decay and the rest were chosen on folds inside the training rows;
+the held-out fold was not looked at for them.
 """
 
 from __future__ import annotations
@@ -63,12 +69,17 @@ def subwords(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarr
 
 
 class SubwordSoftmax:
-    def __init__(self, dim: int = 2, steps: int = 450, rate: float = 0.04, batch: int = 128, scale: float = 60.0, prior: float = 20.0, seed: int = 5):
-        self.dim, self.steps, self.rate, self.batch, self.scale, self.prior, self.seed = dim, steps, rate, batch, scale, prior, seed
+    def __init__(self, dim: int = 16, epochs: float = 12.0, least_steps: int = 200, rate: float = 0.05, batch: int = 128, scale: float = 60.0, prior: float = 5.0, decay: float = 3e-5, seed: int = 5):
+        self.dim, self.epochs, self.least_steps, self.rate, self.batch = dim, epochs, least_steps, rate, batch
+        self.scale, self.prior, self.decay, self.seed = scale, prior, decay, seed
         self.weights, self.bias = np.zeros(1 << BUCKET_BITS, np.float32), -30.0
 
     def fit(self, rows: list[tuple[np.ndarray, np.ndarray, int]]) -> SubwordSoftmax:
-        """Rows of (distinct buckets, shares that sum to 1, label); Adam on vectors, softmax and bias together."""
+        """Rows of (distinct buckets, shares that sum to 1, label); Adam on vectors, softmax and bias together.
+
+        Of two classes, the gradients of the logits are opposite, so a bucket's
+        gradient is a number times the difference of the softmax's vectors.
+        """
         if not rows:
             return self
         rng = np.random.default_rng(self.seed)
@@ -83,30 +94,31 @@ class SubwordSoftmax:
         for bucket, *_ in rows:
             seen[bucket] += 1
         trust = (seen / (seen + self.prior)).astype(np.float32) if self.prior else (seen > 0).astype(np.float32)
-        rows = [(bucket, share * trust[bucket], label) for bucket, share, label in rows]
+        trust *= np.float32(self.scale)
         full, order = [r for r in rows if len(r[0])], np.zeros(0, np.int64)
-        for step in range(1, self.steps + 1 if full else 1):
+        steps = max(self.least_steps, int(self.epochs * len(full) / self.batch)) if full else 0
+        for step in range(1, steps + 1):
             if len(order) < self.batch:
                 order = np.r_[order, rng.permutation(len(full))]
             part, order = [full[i] for i in order[: self.batch]], order[self.batch :]
-            rate = self.rate * (1 - (step - 1) / self.steps)
+            rate = self.rate * (1 - (step - 1) / steps)
             index = np.concatenate([r[0] for r in part])
-            share = np.concatenate([r[1] for r in part]) * np.float32(self.scale)
-            start = np.r_[0, np.cumsum([len(r[0]) for r in part])[:-1]]
-            mean = np.add.reduceat(params["e"][index] * share[:, None], start)
-            logits = mean @ params["w"] + params["b"]
-            p = np.exp(logits - logits.max(1, keepdims=True))
-            p /= p.sum(1, keepdims=True)
-            p[np.arange(len(part)), [r[2] for r in part]] -= 1
-            p /= len(part)
-            back = np.repeat(p @ params["w"].T, np.diff(np.r_[start, len(index)]), axis=0) * share[:, None]
-            grad_e = np.column_stack([np.bincount(index, back[:, d], size) for d in range(self.dim)]).astype(np.float32)
-            grads = {"e": grad_e, "w": mean.T @ p + 1e-4 * params["w"], "b": p.sum(0)}
+            share = np.concatenate([r[1] for r in part]) * trust[index]
+            count = [len(r[0]) for r in part]
+            apart = params["w"][:, 1] - params["w"][:, 0]
+            logit = np.add.reduceat((params["e"] @ apart)[index] * share, np.r_[0, np.cumsum(count)[:-1]]) + params["b"][1] - params["b"][0]
+            error = ((1 / (1 + np.exp(-np.clip(logit, -60, 60))) - [r[2] for r in part]) / len(part)).astype(np.float32)
+            pull = np.bincount(index, share * np.repeat(error, count), size).astype(np.float32)
+            mean = pull @ params["e"]
+            grads = {
+                "e": pull[:, None] * apart[None, :] + np.float32(self.decay) * params["e"],
+                "w": np.stack([-mean, mean], 1) + np.float32(1e-4) * params["w"], "b": np.array([-error.sum(), error.sum()], np.float32),
+            }
             for k, g in grads.items():
-                first[k] += 0.1 * (g - first[k])
-                second[k] += 0.001 * (g * g - second[k])
-                params[k] -= rate * (first[k] / (1 - 0.9**step)) / (np.sqrt(second[k] / (1 - 0.999**step)) + 1e-8)
-        self.weights = (params["e"] @ (params["w"][:, 1] - params["w"][:, 0]) * self.scale * trust).astype(np.float32)
+                first[k] += np.float32(0.1) * (g - first[k])
+                second[k] += np.float32(0.001) * (g * g - second[k])
+                params[k] -= np.float32(rate / (1 - 0.9**step)) * first[k] / (np.sqrt(second[k] / np.float32(1 - 0.999**step)) + np.float32(1e-8))
+        self.weights = (params["e"] @ (params["w"][:, 1] - params["w"][:, 0]) * trust).astype(np.float32)
         self.bias = float(params["b"][1] - params["b"][0])
         return self
 
@@ -119,39 +131,42 @@ class SubwordSoftmax:
 
 
 class Toxicity:
-    def __init__(self, train_rows: int = 8000, model: SubwordSoftmax | None = None):
-        self.train_rows, self.model = train_rows, model or SubwordSoftmax()
+    def __init__(self, train_rows: int = 8000, train_subwords: int = 30_000_000, model: SubwordSoftmax | None = None):
+        self.train_rows, self.train_subwords, self.model = train_rows, train_subwords, model or SubwordSoftmax()
 
     def fit(self, labelled: DataFrame) -> Toxicity:
-        """``labelled``: (id, text, label 0/1); at most ``train_rows`` of them are used."""
-        chosen = labelled.where("label is not null").orderBy(F.xxhash64("id"), "id").limit(self.train_rows)
-
-        model = self.model
+        """``labelled``: (id, text, label 0/1); at most ``train_rows`` of them, with ``train_subwords`` in all, are used."""
+        order = [F.xxhash64("id"), "id", F.xxhash64("text")]
+        chosen = labelled.where("label is not null").orderBy(*order).limit(self.train_rows)
+        model, most = self.model, self.train_subwords
 
         def train(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            rows = []
+            rows, held = [], 0
             for batch in batches:
                 labels = batch.column(1).to_pylist()
                 for i, j, raw, offsets in chunks(batch.column(0)):
+                    if held >= most:
+                        break
                     bucket, row = subwords(raw, offsets)
                     pair, times = np.unique(row << BUCKET_BITS | bucket, return_counts=True)
                     first = np.searchsorted(pair >> BUCKET_BITS, np.arange(j - i + 1))
                     bucket = (pair & ((1 << BUCKET_BITS) - 1)).astype(np.int32)
+                    held += len(bucket)
                     for k, (a, b) in enumerate(zip(first[:-1], first[1:], strict=True)):
                         rows.append((bucket[a:b], (times[a:b] / max(1, times[a:b].sum())).astype(np.float32), labels[i + k]))
-            rows.sort(key=lambda r: (r[2], r[0].tobytes(), r[1].tobytes()))
             model.fit(rows)
             yield pa.RecordBatch.from_arrays([pa.array([model.weights.tobytes()], pa.binary()), pa.array([model.bias])], names=["weights", "bias"])
 
-        # the sample is bounded, so one task holds it; the driver gets 2**BUCKET_BITS numbers
-        one = chosen.select("text", F.col("label").cast("int")).coalesce(1)
-        for weights, bias in per_task(one, train, "weights binary, bias double").collect():
+        # the sample is bounded, so one task holds it, in the order of its hashes; the driver gets 2**BUCKET_BITS numbers
+        one = chosen.select("text", F.col("label").cast("int"), F.xxhash64("id").alias("h"), "id", F.xxhash64("text").alias("g")).coalesce(1).sortWithinPartitions("h", "id", "g")
+        for weights, bias in per_task(one.select("text", "label"), train, "weights binary, bias double").collect():
             model.weights, model.bias = np.frombuffer(weights, np.float32), bias
         return self
 
     def score(self, docs: DataFrame, text_col: str, keep: list[str], out: str = "toxicity_score") -> DataFrame:
         """``keep`` columns and the score, as ``out``, for each row."""
         model = self.model
+        keep = [c for c in keep if c != out]
 
         def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
@@ -161,9 +176,9 @@ class Toxicity:
                     score[i:j] = model.scores(raw, offsets)
                 yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(score)], names=[*keep, out])
 
-        chosen = docs.select(F.col(text_col).cast("string").alias("__text"), *keep)
+        chosen = docs.select(F.col(text_col).cast("string").alias("__text"), *[F.col(f"`{c}`") for c in keep])
         schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in chosen.schema.fields[1:])
-        return per_task(chosen, work, f"{schema}, `{out}` double")
+        return per_task(chosen, work, f"{schema}, `{out}` double" if schema else f"`{out}` double")
 
 
 def held_out(id_col: str):

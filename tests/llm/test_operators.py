@@ -336,16 +336,31 @@ def test_toxicity(spark):
     model = fitted_toxicity(documents_, labels)
     rows = model.score(documents_, "text", ["doc_id"]).join(labels, "doc_id").where(held_out("doc_id")).select("toxicity_score", "toxic").collect()
     positive, negative = ([r[0] for r in rows if r[1] == y] for y in (1, 0))
-    assert np.mean([s >= 0.5 for s in positive]) > 0.5 and np.mean([s >= 0.5 for s in negative]) < 0.05
+    assert np.mean([s >= 0.5 for s in positive]) > 0.7 and np.mean([s >= 0.5 for s in negative]) < 0.05
     assert np.mean([p > n for p in positive for n in negative]) > 0.9
     # a misspelling unseen in training keeps its score
     text = " ".join(["plain words of the"] * 10)
     said = documents(spark, [(1, text), (2, text + " idiot worthless moron"), (3, text + " idiott worthlesss moronn"), (4, None), (5, "")])
     score = {r.doc_id: r.toxicity_score for r in model.score(said, "text", ["doc_id"]).collect()}
     assert score[2] > score[1] and score[3] > score[1] and score[4] == score[5] and all(0 <= s <= 1 for s in score.values())
+    # repeated rows, rows without an id, a kept column of the score's name
+    odd = spark.createDataFrame([(1, text, 9.0), (1, text, 9.0), (None, text, 9.0), (None, None, None)], "doc_id long, text string, toxicity_score double")
+    rows = model.score(odd, "text", odd.columns).collect()
+    assert len(rows) == 4 and rows[0].asDict().keys() == {"doc_id", "text", "toxicity_score"} and len({r.toxicity_score for r in rows if r.text}) == 1 and all(r.toxicity_score <= 1 for r in rows)
     assert Toxicity(model=SubwordSoftmax()).fit(spark.createDataFrame([], "id long, text string, label int")).score(said, "text", ["doc_id"]).count() == 5
 
 
+def test_toxicity_gradient():
+    """One step on all rows moves vectors, softmax and bias along the numeric gradient of the mean log loss."""
+    rng = np.random.default_rng(6)
+    rows = [(np.unique(rng.integers(0, 40, 12)).astype(np.int32), y) for y in (0, 1, 1, 0, 1)]
+    rows = [(b, np.full(len(b), 1 / len(b), np.float32), y) for b, y in rows]
+    make = lambda **k: SubwordSoftmax(epochs=0, batch=5, prior=0.0, decay=0.0, dim=3, **k)
+    loss = lambda m: np.mean([np.log1p(np.exp(-(2 * y - 1) * float((m.weights[b] * s).sum() + m.bias))) for b, s, y in rows])
+    start, few, many = make(least_steps=1, rate=0.0).fit(rows), make(least_steps=20, rate=0.01).fit(rows), make(least_steps=400, rate=0.05).fit(rows)
+    assert loss(start) > loss(few) > loss(many) and loss(many) < 0.05
+
+
 def test_toxicity_of_rare_subwords():
     """What only 6 of 2,000 labelled texts hold is learnt from them; what no text holds scores nothing."""
     rng = np.random.default_rng(2)
