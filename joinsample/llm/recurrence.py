@@ -35,7 +35,7 @@ from .textcore import U64, chunks, grams, mix, runs
 #: Strings (of L units) around recurring anchors that a task settles together.
 FLUSH = 1_000_000
 #: Units of context that a shard settles together.
-SETTLE = 1_500_000
+SETTLE = 1_000_000
 
 
 def hot_from(n: int) -> int:
