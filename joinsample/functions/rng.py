@@ -2,7 +2,8 @@
 
 Values never depend on partition numbers or row order, so retries, AQE and
 speculation reproduce a sample. The default is 52 bits of MD5 over text, which
-any SQL engine reproduces bit for bit; ``fast=True`` is xxhash64 for production.
+any SQL engine reproduces bit for bit; ``fast=True`` is xxhash64, for callers that
+make one choice per intermediate row (`strategies.grouped`, coins).
 """
 
 from __future__ import annotations
@@ -53,6 +54,18 @@ def draws(spark: SparkSession, r: int) -> DataFrame:
     return spark.range(r).select(F.col("id").alias("draw_id"))
 
 
+#: Draws whose positions the driver works out too, to tell which ranges they fall in.
+DRIVER_DRAWS = 4096
+
+
+def uints(seed: int, tag: str, n: int, r: int) -> list[int]:
+    """The values of ``uint_below(seed, tag, n, draw_id)`` for draws 0 to r - 1, on the driver."""
+    bits = lambda t, i: int(hashlib.md5(f"{seed}|{t}|{i}".encode()).hexdigest()[:13], 16)
+    if n > 1 << 32:
+        return [((bits(tag, i) << 30) + (bits(tag + "'", i) >> 22)) * n >> 82 for i in range(r)]
+    return [math.floor(bits(tag, i) / SCALE * n) for i in range(r)]
+
+
 def generator(seed: int, *parts) -> np.random.Generator:
     """A numpy generator keyed like the columns."""
     text = "|".join(str(p) for p in (seed, *parts))
@@ -77,6 +90,21 @@ def oversampling_fraction(f: float, n: int, delta: float = 1e-6) -> float:
     return high
 
 
+def bisected(df: DataFrame, out: str, edges: list, value: str, kind: str = "bigint") -> DataFrame:
+    """Adds ``out``: how many of the sorted ``edges`` are at or below the column ``value`` (null: none).
+
+    A projection per step of a bisection, each reading the one before as a column, so all of it is generated
+    code. ``out`` is never null, so no null check is pushed through the steps; do not filter on it, as that would be.
+    """
+    n, at = len(edges), F.col(out)
+    df = df.withColumn(out, F.lit(0))
+    # beyond the end lie nulls, which nothing reaches
+    ends = constants(edges, kind) if n else None
+    for step in (1 << i for i in reversed(range(n.bit_length()))):
+        df = df.withColumn(out, at + F.when(F.coalesce(F.get(ends, at + (step - 1)) <= F.col(value), F.lit(False)), F.lit(step)).otherwise(F.lit(0)))
+    return df
+
+
 def constants(values: list, kind: str = "bigint") -> Column:
     """An array constant, written as one string: the optimizer folds it once, where a literal per element would slow every rule."""
     return F.split(F.lit(",".join(str(v) for v in values)), ",").cast(f"array<{kind}>")

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.rng import SEED, draws, uint_below
-from .prefix import locate, prefix_sums, range_of, ranges_for
+from .prefix import locate, prefix_sums, with_range
 from .semantics import wr_to_wor
 from .sequential import wr_known_size
 from .stats import full_frequencies, small
@@ -51,7 +51,7 @@ def descend(drawn: DataFrame, rows: DataFrame, name: str, cuts_from: DataFrame)
     is the plain table, for the quantiles.
     """
     asked = small(drawn.select(F.col("ahead").alias("back")).distinct())
-    own = rows.join(asked, "back", "left_semi").withColumn("part", range_of(cuts_from, "rid", ranges_for(rows)))
+    own = with_range(rows.join(asked, "back", "left_semi"), "part", "rid", cuts_from)
     sums = own.groupBy("back", "part").agg(F.sum("w").alias("s"))
     before = F.coalesce(F.sum("s").over(Window.partitionBy("back").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
     sums = sums.withColumn("base", before)

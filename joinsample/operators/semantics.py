@@ -7,7 +7,8 @@ from pyspark.sql import functions as F
 
 from ..functions.rng import SEED, binomial, draws, oversampling_fraction, u01, uint_below
 from ..plans.spec import SampleSpec
-from .sequential import cf_scan, wor_reservoir, wr_known_size
+from .prefix import first_rows
+from .sequential import cf_scan, draws_for, wor_reservoir, wr_known_size
 
 
 class ImpossibleConversion(ValueError):
@@ -25,18 +26,16 @@ def sample(df: DataFrame, spec: SampleSpec, rid: list[str], n: int | None = None
 def wr_to_wor(drawn: DataFrame, rid: list[str], r: int) -> DataFrame:
     """Repeats of a row drawn before go; the first r that stay are the sample (fewer if the draws ran short)."""
     first = drawn.withColumn("__n", F.row_number().over(Window.partitionBy(*rid).orderBy("draw_id"))).where("__n = 1").drop("__n")
-    top = first.orderBy("draw_id").limit(max(0, r))
-    return top.withColumn("draw_id", F.row_number().over(Window.orderBy("draw_id")).cast("long") - 1)
+    return first_rows(first, ["draw_id"], r)
 
 
 def wor_by_draws(df: DataFrame, r: int, rid: list[str], n: int, seed: int = SEED) -> DataFrame:
-    """Without replacement from draws with replacement, topped up until r are distinct; more than half is drawn as the rows left out."""
+    """Without replacement from draws with replacement, as many at once as r distinct ones are expected to take; more than half is drawn as the rows left out."""
     r = min(r, n)
     if 2 * r > n:
         gone = wor_by_draws(df.select(*rid), n - r, rid, n, seed).select(*rid)
-        kept = df.join(gone, rid, "left_anti")
-        return kept.withColumn("draw_id", F.row_number().over(Window.orderBy(*rid)).cast("long") - 1).select("draw_id", *df.columns)
-    more = r
+        return first_rows(df.join(gone, rid, "left_anti"), rid, r).select("draw_id", *df.columns)
+    more = draws_for(n, r)
     while True:
         out = wr_to_wor(wr_known_size(df, more, rid, seed), rid, r)
         if out.count() >= r:
@@ -62,7 +61,7 @@ def wor_to_wr(distinct: DataFrame, n: int, r: int, seed: int = SEED, tag: str =
     """
     labels = draws(distinct.sparkSession, r).withColumn("label", uint_below(seed, tag, n, "draw_id"))
     first = labels.groupBy("label").agg(F.min("draw_id").alias("at"))
-    ranked = first.withColumn("rank", F.row_number().over(Window.orderBy("at")).cast("long") - 1)
+    ranked = first_rows(first, ["at"], r).withColumnRenamed("draw_id", "rank")
     columns = [c for c in distinct.columns if c != "draw_id"]
     named = distinct.select(F.col("draw_id").alias("rank"), *columns)
     return labels.join(ranked.select("label", "rank"), "label").join(named, "rank").select("draw_id", *columns)

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -9,19 +10,77 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.rng import SEED, draws, generator, u01, uint_below
-from .prefix import locate, prefix_sums
+from ..functions.rng import DRIVER_DRAWS, SEED, draws, generator, u01, uint_below
+from .prefix import draw, first_rows, locate, prefix_sums
 
 
-def cf_scan(df: DataFrame, f: float, rid: list[str], seed: int = SEED, tag: str = "cf") -> DataFrame:
+def cf_scan(df: DataFrame, f: float, rid: list[str], seed: int = SEED, tag: str = "cf", fast: bool = False) -> DataFrame:
     """Independent coins: a filter in the scan, no shuffle, order kept."""
-    return df.where(u01(seed, tag, *rid) < f)
+    return df.where(u01(seed, tag, *rid, fast=fast) < f)
+
+
+def coins_with_skips(rows: DataFrame, weight: str, f: float, rid: list[str], seed: int = SEED, tag: str = "cfo") -> DataFrame:
+    """Coins on each row's ``weight`` copies: (rows, ord) of those kept, without a coin per copy.
+
+    Copies stand in stretches of about 1 / f. One uniform per stretch says whether
+    it holds a hit and, as a skip, where the first is; only the copies behind it
+    toss their own coins. A row's copies are listed block by block, never at once.
+    """
+    if f <= 0:
+        return rows.limit(0).withColumn("ord", F.lit(0).cast("long"))
+    stretch = skip_stretch(f)
+    block = stretch * (65536 // stretch)
+    own = rows.where(F.col(weight) > 0).withColumn("__block", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col(weight) - 1) / block))))
+    here = F.least(F.lit(block).cast("long"), F.col(weight) - F.col("__block") * block)
+    own = own.withColumn("__s", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((here - 1) / stretch)))).withColumn("__s", F.col("__block") * (block // stretch) + F.col("__s"))
+    u = u01(seed, tag, *rid, "__s")
+    skip = F.lit(0).cast("long") if f >= 1 else F.floor(F.log(1 - u) / F.lit(math.log1p(-f))).cast("long")
+    own = own.withColumn("__skip", skip).where((F.col("__skip") < stretch) & (F.col("__s") * stretch + F.col("__skip") < F.col(weight)))
+    first = F.col("__s") * stretch + F.col("__skip")
+    last = F.least((F.col("__s") + 1) * stretch, F.col(weight)) - 1
+    behind = F.when(first < last, F.filter(F.sequence(first + 1, last), lambda i: u01(seed, tag + "-copy", *rid, i) < f)).otherwise(F.array().cast("array<bigint>"))
+    return own.withColumn("ord", F.explode(F.concat(F.array(first), behind))).drop("__block", "__s", "__skip")
+
+
+def skip_stretch(f: float) -> int:
+    """Copies that share the uniform of a skip."""
+    return max(1, min(1024, round(1 / f)))
 
 
 def wor_reservoir(df: DataFrame, r: int, rid: list[str], seed: int = SEED, tag: str = "wor") -> DataFrame:
-    """r distinct rows: the smallest keyed uniforms, as a mergeable top-r."""
-    top = df.withColumn("__u", u01(seed, tag, *rid)).orderBy("__u", *rid).limit(max(0, r))
-    return top.withColumn("draw_id", F.row_number().over(Window.orderBy("__u", *rid)).cast("long") - 1).drop("__u")
+    """r distinct rows: the smallest keyed uniforms, as a mergeable top-r; a large r is numbered by ranges."""
+    return first_rows(df.withColumn("__u", u01(seed, tag, *rid)), ["__u", *rid], r).drop("__u")
+
+
+def wor_with_skips(df: DataFrame, r: int, rid: list[str], n: int, seed: int = SEED, tag: str = "skip") -> DataFrame:
+    """r distinct rows of n by skips: sorted distinct positions are drawn first, and only ranges that hold one are read again."""
+    prefix = prefix_sums(df.select(*rid), rid)
+    asked = distinct_positions(df.sparkSession, min(n, prefix.total), r, seed, tag)
+    return locate(prefix, asked, rid).select("draw_id", *rid).join(df, rid).select("draw_id", *df.columns)
+
+
+def distinct_positions(spark, n: int, r: int, seed: int = SEED, tag: str = "draw") -> DataFrame:
+    """(draw_id, pos): r distinct positions below n. More than half are drawn as those left out; else as many draws at once as r distinct ones are expected to take."""
+    r = max(0, min(r, n))
+    if 2 * r > n:
+        gone = distinct_positions(spark, n, n - r, seed, tag + "-out")
+        kept = spark.range(n).select(F.col("id").alias("pos")).join(gone.select("pos"), "pos", "left_anti")
+        return first_rows(kept, ["pos"], r).select("draw_id", "pos")
+    more = draws_for(n, r)
+    while True:
+        asked = draws(spark, more).withColumn("pos", uint_below(seed, tag, max(1, n), "draw_id"))
+        first = asked.groupBy("pos").agg(F.min("draw_id").alias("draw_id"))
+        if first.count() >= r:
+            return first_rows(first, ["draw_id"], r).select("draw_id", "pos")
+        more += r
+
+
+def draws_for(n: int, r: int) -> int:
+    """Draws with replacement from n that hold r distinct ones, but for about four deviations."""
+    if not r:
+        return 0
+    expected = -n * math.log1p(-r / n) if r < n else n * (math.log(max(n, 2)) + 1)
+    return math.ceil(max(r, expected) + 4 * math.sqrt(max(0.0, expected - r)) + 4)
 
 
 def wr_known_size(df: DataFrame, r: int, rid: list[str], seed: int = SEED, tag: str = "draw", cuts_from: DataFrame | None = None) -> DataFrame:
@@ -29,8 +88,7 @@ def wr_known_size(df: DataFrame, r: int, rid: list[str], seed: int = SEED, tag:
     prefix = prefix_sums(df, rid, cuts_from=cuts_from)
     if not prefix.total or r <= 0:
         return df.limit(0).select(F.lit(0).cast("long").alias("draw_id"), *df.columns)
-    positions = draws(df.sparkSession, r).withColumn("pos", uint_below(seed, tag, prefix.total, "draw_id"))
-    return locate(prefix, positions, df.columns).select("draw_id", *df.columns)
+    return draw(prefix, r, df.columns, seed, tag).select("draw_id", *df.columns)
 
 
 def wr_skip(df: DataFrame, r: int, rid: list[str], seed: int = SEED, tag: str = "draw") -> DataFrame:
@@ -52,6 +110,11 @@ def wr_blocks(files: DataFrame, r: int, seed: int = SEED, tag: str = "block") ->
         return files.limit(0).select(F.lit(0).cast("long").alias("draw_id"), *files.columns)
     positions = draws(files.sparkSession, r).withColumn("pos", uint_below(seed, tag, prefix.total, "draw_id"))
     quota = locate(prefix, positions, place).select("draw_id", *place, "off")
+    if r <= DRIVER_DRAWS:
+        # the quotas are at most r rows: files without one are not opened, other blocks' rows go in the scan
+        told = quota.collect()
+        quota = files.sparkSession.createDataFrame(told, quota.schema)
+        files = files.where(F.col("file_path").isin(sorted({q["file_path"] for q in told})))
     rows = files.join(quota.select(*place).distinct(), place, "left_semi")
     rows = rows.withColumn("off", F.row_number().over(Window.partitionBy(*place).orderBy("row_index")).cast("long") - 1)
     return rows.join(quota, [*place, "off"]).select("draw_id", *files.columns)
@@ -63,7 +126,9 @@ def wr_reservoir_slots(df: DataFrame, r: int, rid: list[str], seed: int = SEED,
 
 
 def slots(df: DataFrame, r: int, rid: list[str], key, seed: int, tag: str) -> DataFrame:
-    wide = df.withColumn("draw_id", F.explode(F.sequence(F.lit(0), F.lit(max(0, r - 1))).cast("array<bigint>"))) if r > 0 else df.limit(0).withColumn("draw_id", F.lit(0).cast("long"))
+    """Each slot's smallest key. r hashes a row, aggregated before they are shuffled: for small r; `reservoirs` has one pass whatever r is."""
+    numbers = F.sequence(F.lit(0), F.lit(max(0, r - 1))).cast("array<bigint>")
+    wide = df.withColumn("draw_id", F.explode(numbers)) if r > 0 else df.limit(0).withColumn("draw_id", F.lit(0).cast("long"))
     best = wide.groupBy("draw_id").agg(F.min_by(F.struct(*df.columns), F.struct(key(u01(seed, tag, "draw_id", *rid)), *rid)).alias("row"))
     return best.select("draw_id", "row.*")
 
@@ -164,10 +229,13 @@ def wr_per_group(numbered: DataFrame, demand: DataFrame, group: str, seed: int =
     return asked.join(numbered, [group, "ord"])
 
 
-def wor_per_group(df: DataFrame, group: str, k: Column | int, rid: list[str], seed: int = SEED, tag: str = "worg") -> DataFrame:
-    """At most k distinct rows of each group."""
-    order = Window.partitionBy(group).orderBy(u01(seed, tag, group, *rid), *rid)
-    return df.withColumn("__n", F.row_number().over(order)).where(F.col("__n") <= k).drop("__n")
+def wor_per_group(df: DataFrame, group: str, k: Column | int, rid: list[str], seed: int = SEED, tag: str = "worg", salts: int = 64) -> DataFrame:
+    """At most k distinct rows of each group: the smallest uniforms of each salted part, then those of the group, so a hot group is sorted in parts."""
+    u, salt = u01(seed, tag, group, *rid), F.pmod(F.xxhash64(*rid), F.lit(salts))
+    rows = df.withColumn("__u", u).withColumn("__salt", salt)
+    for keys in ([group, "__salt"], [group]):
+        rows = rows.withColumn("__n", F.row_number().over(Window.partitionBy(*keys).orderBy("__u", *rid))).where(F.col("__n") <= k)
+    return rows.drop("__n", "__u", "__salt")
 
 
 def keep_order(sample: DataFrame, rid: list[str]) -> DataFrame:

@@ -7,7 +7,7 @@ import math
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .prefix import range_of, ranges_for
+from .prefix import with_range
 
 #: Broadcast only what is known to have at most this many (narrow) rows.
 BROADCAST_ROWS = 1_000_000
@@ -49,16 +49,20 @@ def max_frequency(stats: DataFrame, threshold: int = 0) -> int:
 
 
 def moments(f1: DataFrame, f2: DataFrame):
-    """(sum m1 m2, sum m1 m2^2) as exact decimals in one row."""
+    """(sum m1 m2, sum m1 m2^2, values) in one row: the first an exact decimal, the second a double, exact as long as m1 m2 < 10^28 and m2 < 10^10."""
     both = f1.select("key", F.col("m").cast("decimal(19,0)").alias("m1")).join(f2.select("key", F.col("m").cast("decimal(19,0)").alias("m2")), "key")
-    total = lambda c: F.coalesce(F.sum(c.cast("decimal(38,0)")), F.lit(0).cast("decimal(38,0)"))
-    m1, m2 = F.col("m1"), F.col("m2")
-    return both.agg(total(m1 * m2).alias("n"), total(m1.cast("decimal(9,0)") * m2.cast("decimal(14,0)") * m2.cast("decimal(14,0)")).alias("nm2"), F.count(F.lit(1)).alias("d"))
+    both = both.withColumn("x", (F.col("m1") * F.col("m2")).cast("decimal(38,0)"))
+    narrow = F.col("x").try_cast("decimal(28,0)") * F.col("m2").try_cast("decimal(10,0)")
+    fits = F.count(narrow) == F.count(F.lit(1))
+    total = lambda c, none: F.coalesce(F.sum(c), none)
+    nm2 = F.when(fits, total(narrow.cast("decimal(38,0)"), F.lit(0).cast("decimal(38,0)")).cast("double")).otherwise(total(F.col("x").cast("double") * F.col("m2").cast("double"), F.lit(0.0)))
+    return both.agg(total(F.col("x"), F.lit(0).cast("decimal(38,0)")).alias("n"), nm2.alias("nm2"), F.count(F.lit(1)).alias("d"))
 
 
 def join_size(f1: DataFrame, f2: DataFrame) -> int:
-    """n without the join."""
-    return int(moments(f1, f2).first()["n"])
+    """n without the join, exactly, for any frequencies."""
+    both = f1.select("key", F.col("m").cast("decimal(19,0)").alias("m1")).join(f2.select("key", F.col("m").cast("decimal(19,0)").alias("m2")), "key")
+    return int(both.agg(F.coalesce(F.sum((F.col("m1") * F.col("m2")).cast("decimal(38,0)")), F.lit(0).cast("decimal(38,0)"))).first()[0])
 
 
 def split(df: DataFrame, hist: DataFrame, key: str = "a") -> DataFrame:
@@ -77,7 +81,7 @@ def ordinals(df: DataFrame, key: str, rid: list[str]) -> DataFrame:
     A key's rows are cut in ranges of rid, counted, and numbered per range, so a
     very common key is numbered by many tasks.
     """
-    rows = df.where(F.col(key).isNotNull()).withColumn("__range", range_of(df, rid[0], ranges_for(df)))
+    rows = with_range(df.where(F.col(key).isNotNull()), "__range", rid[0])
     sizes = rows.groupBy(key, "__range").agg(F.count(F.lit(1)).alias("__n"))
     before = F.sum("__n").over(Window.partitionBy(key).orderBy("__range").rowsBetween(Window.unboundedPreceding, -1))
     sizes = sizes.select(F.col(key).alias("__k"), F.col("__range").alias("__r"), F.coalesce(before, F.lit(0)).alias("__before"))

@@ -2,11 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.rng import SEED, draws, race, u01, uint_below
-from .prefix import locate, prefix_sums
+from ..functions.rng import SEED, race, u01
+from .prefix import draw, first_rows, prefix_sums
 from .sequential import slots
 
 
@@ -15,8 +15,13 @@ def wr_weighted(df: DataFrame, weight: Column, r: int, rid: list[str], seed: int
     prefix = prefix_sums(df, rid, weight)
     if not prefix.total or r <= 0:
         return df.limit(0).select(F.lit(0).cast("long").alias("draw_id"), *df.columns, F.lit(0).cast("long").alias("off"))
-    positions = draws(df.sparkSession, r).withColumn("pos", uint_below(seed, tag, prefix.total, "draw_id"))
-    return locate(prefix, positions, df.columns).select("draw_id", *df.columns, "off")
+    return draw(prefix, r, df.columns, seed, tag).select("draw_id", *df.columns, "off")
+
+
+def wr_weighted_skip(df: DataFrame, weight: Column, r: int, rid: list[str], seed: int = SEED, tag: str = "draw") -> DataFrame:
+    """The skip form: positions are drawn in the prefix sums of a narrow table (rid, w); only rows that get a copy are fetched."""
+    narrow = wr_weighted(df.select(*rid, weight.cast("long").alias("__w")), F.col("__w"), r, rid, seed, tag)
+    return narrow.drop("__w", "off").join(df, rid).select("draw_id", *df.columns)
 
 
 def wr_weighted_reservoir(df: DataFrame, weight: str, r: int, rid: list[str], seed: int = SEED, tag: str = "wslot") -> DataFrame:
@@ -28,8 +33,7 @@ def wr_weighted_reservoir(df: DataFrame, weight: str, r: int, rid: list[str], se
 def wor_weighted(df: DataFrame, weight: str, r: int, rid: list[str], seed: int = SEED, tag: str = "race") -> DataFrame:
     """Successive weighted draws without repetition: the r smallest exponential keys."""
     alive = df.where(F.col(weight) > 0).withColumn("__e", race(seed, tag, F.col(weight), *rid))
-    top = alive.orderBy("__e", *rid).limit(max(0, r))
-    return top.withColumn("draw_id", F.row_number().over(Window.orderBy("__e", *rid)).cast("long") - 1).drop("__e")
+    return first_rows(alive, ["__e", *rid], r).drop("__e")
 
 
 def cf_weighted(df: DataFrame, weight: str, f: float, rid: list[str], seed: int = SEED, tag: str = "cfw") -> DataFrame:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -253,7 +254,13 @@ def join_weighted_stream_wor(s, d):
     return sem.wr_to_wor(st.weighted_stream(*wl.pair(s, d, 0, 2), 400), ["rid1", "rid2"], 200).select(*st.COLUMNS)
 
 
-@query(two(0, 2) + ords_sql() + f" SELECT r1.a, r1.rid AS rid1, rid2 FROM r1 JOIN o2 ON r1.a = o2.a WHERE {U('cfo', 'r1.rid', 'ord')} < 0.02::DOUBLE")
+LN = f"{math.log1p(-0.02)!r}::DOUBLE"
+
+
+@query(two(0, 2) + M2 + f""", {ords_sql()}, g AS (SELECT r1.rid, r1.a, m, s, {U('cfo', 'r1.rid', 's')} AS u FROM r1 JOIN m2 USING (a), range(0, 100000) t(s) WHERE s * {sq.skip_stretch(0.02)} < m),
+h AS (SELECT *, s * {sq.skip_stretch(0.02)} + floor(ln(1 - u) / {LN})::BIGINT AS first, least((s + 1) * {sq.skip_stretch(0.02)}, m) AS stop FROM g WHERE floor(ln(1 - u) / {LN}) < {sq.skip_stretch(0.02)}),
+k AS (SELECT rid, a, first AS ord FROM h WHERE first < stop UNION ALL SELECT rid, h.a, ord FROM h JOIN o2 ON h.a = o2.a WHERE ord > first AND ord < stop AND {U('cfo-copy', 'rid', 'ord')} < 0.02::DOUBLE)
+SELECT k.a, k.rid AS rid1, rid2 FROM k JOIN o2 ON k.a = o2.a AND k.ord = o2.ord""")
 def join_weighted_stream_cf(s, d):
     return st.weighted_stream_cf(*wl.pair(s, d, 0, 2), 0.02)
 
@@ -293,12 +300,12 @@ def fk_sides(s, d):
     return lines, table(s, d, "orders").select(F.col("o_orderkey").alias("a"), F.col("o_orderkey").alias("rid"))
 
 
-LINE_ID = "((l_orderkey * 200000000::HUGEINT + l_partkey) * 80 + l_linenumber * 10)"
+LINE_ID = "(((l_orderkey * 200000000::HUGEINT + l_partkey) * 10000000 + l_suppkey) * 10 + l_linenumber)"
 
 
-@query(f"WITH i AS (SELECT {LINE_ID} AS rid, l_orderkey AS a FROM lineitem), k AS (SELECT * FROM i WHERE a IN (SELECT o_orderkey FROM orders)), " + known_sql(300, "rid", "k") + " SELECT draw_id, a, rid::DOUBLE AS rid1, a AS rid2 FROM wr JOIN k USING (rid)")
+@query(f"WITH i AS (SELECT {LINE_ID} AS rid, l_orderkey AS a FROM lineitem), k AS (SELECT * FROM i WHERE a IN (SELECT o_orderkey FROM orders)), " + known_sql(300, "rid", "k") + " SELECT draw_id, a, rid::VARCHAR AS rid1, a AS rid2 FROM wr JOIN k USING (rid)")
 def join_fk_lineitem_orders(s, d):
-    return st.foreign_key(*fk_sides(s, d), 300).withColumn("rid1", F.col("rid1").cast("double"))
+    return st.foreign_key(*fk_sides(s, d), 300).withColumn("rid1", F.col("rid1").cast("string"))
 
 
 @query("WITH i AS (SELECT o_orderkey AS rid, o_custkey AS a FROM orders), k AS (SELECT * FROM i WHERE a IN (SELECT c_custkey FROM customer)), " + known_sql(300, "rid", "k") + " SELECT draw_id, a, rid AS rid1, a AS rid2 FROM wr JOIN k USING (rid)")
@@ -359,6 +366,78 @@ def embeddings_label_all_hi(s, d):
     return st.freq_partition(e, e, 100, 2.0)
 
 
+PART = f"WITH r1 AS (SELECT p_partkey AS rid, p_partkey AS a FROM part), r2 AS (SELECT {LINE_ID} AS rid, l_partkey AS a FROM lineitem), "
+
+
+def part_sides(s, d):
+    lines = table(s, d, "lineitem").select(wl.line_id().alias("rid"), F.col("l_partkey").alias("a"))
+    return table(s, d, "part").select(F.col("p_partkey").alias("rid"), F.col("p_partkey").alias("a")), lines
+
+
+@query(PART + M2 + ", " + draw_sql(200) + ", " + ords_sql() + ", x AS (" + STREAM + ") SELECT draw_id, a, rid1, rid2::VARCHAR AS rid2 FROM x")
+def join_part_lineitem_wr(s, d):
+    return st.weighted_stream(*part_sides(s, d), 200).withColumn("rid2", F.col("rid2").cast("string"))
+
+
+@query(PART + M2 + ", " + draw_sql(100) + ", x AS (" + PICK.format(s="s1", r="r2") + ") SELECT draw_id, a, rid1, rid2::VARCHAR AS rid2 FROM x")
+def join_part_lineitem_grouped(s, d):
+    return st.grouped(*part_sides(s, d), 100).withColumn("rid2", F.col("rid2").cast("string"))
+
+
+NATION = "WITH r1 AS (SELECT c_custkey AS rid, c_nationkey AS a FROM customer), r2 AS (SELECT s_suppkey AS rid, s_nationkey AS a FROM supplier), "
+
+
+def nation_sides(s, d):
+    return table(s, d, "customer").select(F.col("c_custkey").alias("rid"), F.col("c_nationkey").alias("a")), table(s, d, "supplier").select(F.col("s_suppkey").alias("rid"), F.col("s_nationkey").alias("a"))
+
+
+@query(NATION + full_sql(200) + " SELECT * FROM fj")
+def join_customer_supplier_full(s, d):
+    return st.full_join(*nation_sides(s, d), 200)
+
+
+@query(NATION + part_sql(200, 5.0, "hs AS (" + PICK.format(s="s1", r="h2") + ")"))
+def join_customer_supplier_partition(s, d):
+    return st.freq_partition(*nation_sides(s, d), 200, 5.0)
+
+
+@query(NATION + M2 + ", " + draw_sql(200) + ", " + count_sql("s1", "r2", "cm") + " SELECT * FROM cm")
+def join_customer_supplier_counted(s, d):
+    return st.count_matched(*nation_sides(s, d), 200)
+
+
+TOKENS = """WITH b AS (SELECT item_id, string_split(lower(text), ' ') AS w FROM benchmark), c AS (SELECT doc_id, string_split(lower(text), ' ') AS w FROM documents),
+r1 AS (SELECT * FROM (SELECT item_id * 1000000 + unnest(range(len(w))) AS rid, unnest(w) AS a FROM b) WHERE a <> ''), r2 AS (SELECT * FROM (SELECT doc_id * 1000000 + unnest(range(len(w))) AS rid, unnest(w) AS a FROM c) WHERE a <> ''), """
+
+
+@query(TOKENS + part_sql(100, 2.0, "hs AS (" + PICK.format(s="s1", r="h2") + ")"))
+def tokens_freq_partition(s, d):
+    return st.freq_partition(*wl.token_pair(s, d), 100, 2.0)
+
+
+@query(TOKENS + M2 + ", " + draw_sql(100) + ", " + count_sql("s1", "r2", "cm") + " SELECT * FROM cm")
+def tokens_count_matched(s, d):
+    return st.count_matched(*wl.token_pair(s, d), 100)
+
+
+COPIES = "WITH r1 AS (SELECT doc_id AS rid, text AS a FROM documents), r2 AS (SELECT * FROM r1), "
+
+
+def text_sides(s, d):
+    docs = table(s, d, "documents").select(F.col("doc_id").alias("rid"), F.col("text").alias("a"))
+    return docs, docs
+
+
+@query(COPIES + M2 + ", " + draw_sql(100) + ", x AS (" + PICK.format(s="s1", r="r2") + ") SELECT draw_id, md5(a) AS a, rid1, rid2 FROM x")
+def documents_dup_text_grouped(s, d):
+    return st.grouped(*text_sides(s, d), 100).withColumn("a", F.md5("a"))
+
+
+@query(COPIES + part_sql(100, 0.2, "hs AS (" + PICK.format(s="s1", r="h2") + ")").replace("SELECT hs.* FROM hs", "SELECT draw_id, md5(a) AS a, rid1, rid2 FROM hs").replace("SELECT ls.* FROM ls", "SELECT draw_id, md5(a) AS a, rid1, rid2 FROM ls"))
+def documents_dup_text_partition(s, d):
+    return st.freq_partition(*text_sides(s, d), 100, 0.2).withColumn("a", F.md5("a"))
+
+
 # -- join trees ----------------------------------------------------------
 def chain_sql(tables: list[tuple[str, str, str, str]], r: int) -> str:
     """(relation, rid, back, ahead) each: all paths in mixed-radix order are the join in lexicographic order of identities."""
@@ -377,9 +456,9 @@ def chain_fk_region_orders(s, d):
 LINE_CHAIN = [("region", "r_regionkey", "", "r_regionkey"), ("nation", "n_nationkey", "n_regionkey", "n_nationkey"), ("customer", "c_custkey", "c_nationkey", "c_custkey"), ("orders", "o_orderkey", "o_custkey", "o_orderkey"), (f"(SELECT l_orderkey, {LINE_ID} AS k FROM lineitem)", "k", "l_orderkey", "")]
 
 
-@query("WITH " + chain_sql(LINE_CHAIN, 200).replace("SELECT draw_id, rid1, rid2, rid3, rid4, rid5 FROM", "SELECT draw_id, rid1, rid2, rid3, rid4, rid5::DOUBLE AS rid5 FROM"))
+@query("WITH " + chain_sql(LINE_CHAIN, 200).replace("SELECT draw_id, rid1, rid2, rid3, rid4, rid5 FROM", "SELECT draw_id, rid1, rid2, rid3, rid4, rid5::VARCHAR AS rid5 FROM"))
 def chain_fk_region_lineitem(s, d):
-    return jt.sample_chain(wl.fk_chain_lines(s, d), 200).withColumn("rid5", F.col("rid5").cast("double"))
+    return jt.sample_chain(wl.fk_chain_lines(s, d), 200).withColumn("rid5", F.col("rid5").cast("string"))
 
 
 @query()
@@ -392,12 +471,12 @@ def chain_weights_lineitem(s, d):
     return jt.weigh(wl.fk_chain_lines(s, d))[0].select("rid", "w")
 
 
-@query("WITH " + chain_sql([("customer", "c_custkey", "", "c_nationkey"), ("supplier", "s_suppkey", "s_nationkey", "s_suppkey"), ("(SELECT *, ps_key AS k FROM (SELECT l_suppkey, (l_orderkey * 200000000::HUGEINT + l_partkey) * 80 + l_linenumber * 10 AS ps_key FROM lineitem))", "k", "l_suppkey", "")], 200))
+@query("WITH " + chain_sql([("customer", "c_custkey", "", "c_nationkey"), ("supplier", "s_suppkey", "s_nationkey", "s_suppkey"), (f"(SELECT l_suppkey, {LINE_ID} AS k FROM lineitem)", "k", "l_suppkey", "")], 200))
 def chain_mn_customer_supplier_lineitem(s, d):
-    return jt.sample_chain(wl.mn_chain(s, d), 200).withColumn("rid3", F.col("rid3").cast("double"))
+    return jt.sample_chain(wl.mn_chain(s, d), 200).withColumn("rid3", F.col("rid3").cast("string"))
 
 
-SQL["chain_mn_customer_supplier_lineitem"] = SQL["chain_mn_customer_supplier_lineitem"].replace("SELECT draw_id, rid1, rid2, rid3 FROM", "SELECT draw_id, rid1, rid2, rid3::DOUBLE AS rid3 FROM")
+SQL["chain_mn_customer_supplier_lineitem"] = SQL["chain_mn_customer_supplier_lineitem"].replace("SELECT draw_id, rid1, rid2, rid3 FROM", "SELECT draw_id, rid1, rid2, rid3::VARCHAR AS rid3 FROM")
 
 
 @query()
@@ -501,11 +580,25 @@ def bounds_table(s, d):
 EXAMPLE = "WITH r1 AS (SELECT o_orderkey AS rid, CASE WHEN o_orderkey = 0 THEN 'a1' ELSE 'a2' END AS a FROM orders WHERE o_orderkey <= 100), r2 AS (SELECT c_custkey AS rid, CASE WHEN c_custkey = 0 THEN 'a2' ELSE 'a1' END AS a FROM customer WHERE c_custkey <= 100), "
 
 
-@query(EXAMPLE + M2 + ", " + draw_sql(400) + ", " + ords_sql() + ", x AS (" + STREAM + ") SELECT a, count(*) AS draws FROM x GROUP BY a")
+def example_sql(k: int) -> str:
+    return EXAMPLE.replace("<= 100", f"<= {k}") + M2 + ", " + draw_sql(400) + ", " + ords_sql() + ", x AS (" + STREAM + ") SELECT a, count(*) AS draws FROM x GROUP BY a"
+
+
+@query(example_sql(10))
+def worked_example_k10(s, d):
+    return st.weighted_stream(*worked_example(s, d, 10), 400).groupBy("a").agg(F.count(F.lit(1)).alias("draws"))
+
+
+@query(example_sql(100))
 def worked_example_k100(s, d):
     return st.weighted_stream(*worked_example(s, d, 100), 400).groupBy("a").agg(F.count(F.lit(1)).alias("draws"))
 
 
+@query(example_sql(1000))
+def worked_example_k1000(s, d):
+    return st.weighted_stream(*worked_example(s, d, 1000), 400).groupBy("a").agg(F.count(F.lit(1)).alias("draws"))
+
+
 # -- estimates -----------------------------------------------------------
 OLAP = "olap AS (SELECT r_name, l_extendedprice * (1 - l_discount) AS x, {ids} FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey WHERE o_orderdate >= TIMESTAMP '1998-01-01' AND o_orderdate < TIMESTAMP '1998-01-15')".format(ids=", ".join(LINES))
 
@@ -545,6 +638,39 @@ def total_estimate_interval(s, d):
     return out.select("r", F.round("est_sum", 3).alias("est_sum"), F.round("lo", 3).alias("lo"), F.round("hi", 3).alias("hi"))
 
 
+PERIOD = "o_orderdate >= TIMESTAMP '1998-01-01' AND o_orderdate < TIMESTAMP '1998-01-15'"
+OLAP_CHAIN = [("region", "r_regionkey", "", "r_regionkey"), ("nation", "n_nationkey", "n_regionkey", "n_nationkey"), ("customer", "c_custkey", "c_nationkey", "c_custkey"), (f"(SELECT * FROM orders WHERE {PERIOD})", "o_orderkey", "o_custkey", "o_orderkey"), (f"(SELECT l_orderkey, {LINE_ID} AS k FROM lineitem)", "k", "l_orderkey", "")]
+
+
+def olap_chain_sql(r: int) -> str:
+    return f"""WITH {chain_sql(OLAP_CHAIN, r).replace("SELECT draw_id, rid1", "SELECT draw_id, (SELECT count(*) FROM j) AS n, rid1")}"""
+
+
+def olap_chain(s, d, r: int):
+    """The estimate without the join: r paths of the chain, the selection pushed into orders, payload of r lines only."""
+    chain = wl.fk_chain_lines(s, d)
+    orders = table(s, d, "orders").where("o_orderdate >= timestamp_ntz'1998-01-01' AND o_orderdate < timestamp_ntz'1998-01-15'")
+    chain[3] = jt.Link(orders, "o_orderkey", "o_custkey", "o_orderkey")
+    drawn = jt.sample_chain(chain, r).select("draw_id", F.col("rid1").alias("r_regionkey"), F.col("rid5").alias("line_id"))
+    lines = table(s, d, "lineitem").select(wl.line_id(), (F.col("l_extendedprice") * (1 - F.col("l_discount"))).alias("x"))
+    rows = lines.join(F.broadcast(drawn), "line_id").join(table(s, d, "region"), "r_regionkey")
+    return es.estimate_by(rows, ["r_name"], F.col("x"), jt.chain_size(chain)).select("r_name", "seen", F.round("est_sum", 3).alias("est_sum"))
+
+
+def olap_estimate_sql(r: int) -> str:
+    return f"SELECT r_name, count(*) AS seen, round(sum(l_extendedprice * (1 - l_discount)) * (any_value(n) / {float(r)}::DOUBLE), 3) AS est_sum FROM ({olap_chain_sql(r)}) q JOIN (SELECT *, {LINE_ID} AS k FROM lineitem) l ON l.k = q.rid5 JOIN region ON r_regionkey = q.rid1 GROUP BY r_name"
+
+
+@query(olap_estimate_sql(100))
+def olap_chain_estimate_r100(s, d):
+    return olap_chain(s, d, 100)
+
+
+@query(olap_estimate_sql(1000))
+def olap_chain_estimate_r1000(s, d):
+    return olap_chain(s, d, 1000)
+
+
 # -- streams, as their batch twins ---------------------------------------
 @query(f"WITH x AS (SELECT event_id, user_id, date_trunc('day', ts) AS window_start, i AS draw_id FROM events, range(5) t(i)) SELECT window_start, draw_id, arg_min(event_id, {U('slot', 'draw_id', 'event_id')}) AS event_id FROM x GROUP BY window_start, draw_id")
 def stream_window_reservoir(s, d):

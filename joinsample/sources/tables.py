@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.rng import constants
+from ..functions.rng import bisected
 
 DOMAIN = 1000
 MASS = 10**12
@@ -35,29 +35,14 @@ def cumulative(z: int, domain: int = DOMAIN) -> list[int]:
     return out
 
 
-def zipf_value(z: int, position: Column, domain: int = DOMAIN) -> Column:
-    """The value whose interval holds ``position``: found by bisection over a literal array, in codegen."""
-    edges = cumulative(z, domain)
-    ends = constants(edges)
-    step = 1 << (domain.bit_length() - 1)
-    # one aggregate over the steps of the bisection, largest first
-    steps = []
-    while step:
-        steps.append(step)
-        step >>= 1
-    at = F.aggregate(
-        constants(steps, "int"), F.lit(0),
-        lambda a, s: F.when((a + s <= domain - 1) & (F.get(ends, F.least(a + s, F.lit(domain))) <= position), a + s).otherwise(a),
-    )
-    return (at + 1).cast("long")
-
-
 def zipf_view(df: DataFrame, key: str, tag: str, z: int, domain: int = DOMAIN) -> DataFrame:
     """``df`` with rid and the skewed column a; value 1 is the most frequent for any z above 0."""
-    total = cumulative(z, domain)[-1]
+    edges = cumulative(z, domain)
     h = F.conv(F.substring(F.md5(F.concat_ws("|", F.lit(f"{tag}{z}"), F.col(key).cast("string"))), 1, 13), 16, 10).cast("long")
-    position = F.floor(h.cast("double") / F.lit(float(1 << 52)) * F.lit(float(total))).cast("long")
-    return df.select(F.col(key).alias("rid"), zipf_value(z, position, domain).alias("a"), "*")
+    position = F.floor(h.cast("double") / F.lit(float(1 << 52)) * F.lit(float(edges[-1]))).cast("long")
+    # the value whose interval holds the position
+    rows = bisected(df.withColumn("__pos", position), "__at", edges[1:-1], "__pos")
+    return rows.select(F.col(key).alias("rid"), (F.col("__at") + 1).cast("long").alias("a"), *df.columns)
 
 
 def customer_z(spark: SparkSession, sf_dir: str, z: int) -> DataFrame:

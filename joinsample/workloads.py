@@ -63,7 +63,8 @@ def mn_chain(spark: SparkSession, d: str) -> list[Link]:
 
 def line_id():
     """One number for the identity of a lineitem row: its four parts, in bases that hold them at scale factor 1000 and below."""
-    return ((F.col("l_orderkey").cast("decimal(20,0)") * 200_000_000 + F.col("l_partkey")) * 80 + F.col("l_linenumber") * 10 + 0).cast("decimal(38,0)").alias("line_id")
+    parts = F.col("l_orderkey").cast("decimal(20,0)") * 200_000_000 + F.col("l_partkey")
+    return ((parts.cast("decimal(28,0)") * 10_000_000 + F.col("l_suppkey")).cast("decimal(36,0)") * 10 + F.col("l_linenumber")).cast("decimal(38,0)").alias("line_id")
 
 
 def pair(spark: SparkSession, d: str, z1: int, z2: int) -> tuple[DataFrame, DataFrame]:
@@ -90,26 +91,34 @@ def prepared(r1: DataFrame, r2: DataFrame, pct: float = 5.0) -> dict:
     return {"stats": stats, "index": index, "hist": hist}
 
 
-def compare(spark: SparkSession, d: str, z1: int, z2: int, r: int, pct: float = 5.0, names=("full_join", "rejection", "weighted_stream", "freq_partition"), full_limit: int = 50_000_000) -> dict[str, float]:
-    """Seconds per strategy on one cell of a sweep; the full join is left out (None) above ``full_limit`` rows."""
+#: The strategies of the figures; the others are timed where a cell asks for them.
+FIGURE = ("full_join", "rejection", "weighted_stream", "freq_partition")
+
+
+def compare(spark: SparkSession, d: str, z1: int, z2: int, r: int, pct: float = 5.0, names=FIGURE, index: bool = True, repeat: int = 1) -> dict[str, float]:
+    """Seconds per strategy on one cell of a sweep, and times relative to the full join (``rel``).
+
+    Without ``index`` and statistics, whoever needs them builds them inside the timing; a histogram is always there.
+    """
     r1, r2 = (x.select("rid", "a").persist() for x in pair(spark, d, z1, z2))
     n1 = r1.count()
     ready = prepared(r1, r2, pct)
     s = cost.sizes(full_frequencies(r1), ready["stats"])
+    known = {k: ready[k] for k in ("stats", "index")} if index else {}
+    stats = {k: v for k, v in known.items() if k == "stats"}
     runs = {
         "full_join": lambda: st.full_join(r1, r2, r),
-        "rejection": lambda: st.rejection(r1, r2, r)[0],
-        "weighted_stream": lambda: st.weighted_stream(r1, r2, r, stats=ready["stats"], index=ready["index"]),
-        "grouped": lambda: st.grouped(r1, r2, r, stats=ready["stats"]),
-        "freq_partition": lambda: st.freq_partition(r1, r2, r, pct, hist=ready["hist"]),
-        "indexed_hi": lambda: st.indexed_hi(r1, r2, r, pct, hist=ready["hist"]),
-        "count_matched": lambda: st.count_matched(r1, r2, r, stats=ready["stats"]),
+        "rejection": lambda: st.rejection(r1, r2, r, max_iterations=10**12, **known)[0],
+        "weighted_stream": lambda: st.weighted_stream(r1, r2, r, **known),
+        "grouped": lambda: st.grouped(r1, r2, r, fast=True, **stats),
+        "freq_partition": lambda: st.freq_partition(r1, r2, r, pct, hist=ready["hist"], fast=True),
+        "indexed_hi": lambda: st.indexed_hi(r1, r2, r, pct, hist=ready["hist"], index=known.get("index")),
+        "count_matched": lambda: st.count_matched(r1, r2, r, **stats),
         "hybrid_count": lambda: st.hybrid_count(r1, r2, r, pct, hist=ready["hist"]),
     }
-    out = {"n": s.n, "n1": n1}
-    for name in names:
-        too_much = name == "full_join" and s.n > full_limit or name == "rejection" and r * cost.rejection_iterations(s) > 5_000_000
-        out[name] = None if too_much else round(timed(runs[name]), 3)
+    out = {"n": s.n, "n1": n1} | {name: round(timed(runs[name], repeat), 3) for name in names}
+    if out.get("full_join"):
+        out["rel"] = {name: round(out[name] / out["full_join"], 3) for name in names if name != "full_join"}
     for x in (r1, r2, *ready.values()):
         x.unpersist()
     return out

@@ -16,7 +16,7 @@ from joinsample.operators import sequential as sq
 
 from .conftest import SF001
 
-SLOW = {"threshold_sweep_table", "skew_sweep_table", "fraction_sweep_table", "join_hybrid_count_wr", "join_indexed_hi_wr", "chain_fk_region_orders"}
+SLOW = {"threshold_sweep_table", "skew_sweep_table", "fraction_sweep_table"}
 
 
 def canonical(df: pd.DataFrame) -> pd.DataFrame:
