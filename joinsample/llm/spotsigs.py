@@ -20,7 +20,7 @@ already join are not looked at, as they change no class. A class is named by its
 smallest id; rows without an id link with nothing.
 
 Null texts count as empty. Rows with equal ids are neighbours in an order that
-the text decides. An empty table gives an empty result.
+the text decides. A row without an id is its own next document, and no other's. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -28,6 +28,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions.rng import bisected
 from .exchange import components, input_partitions, saved, small
 
 #: Common words that anchor signatures, by language.
@@ -88,21 +89,18 @@ class SpotSigs:
     def neighbours(self, docs: DataFrame, id_col: str, text_col: str, work) -> DataFrame:
         """``work(rows, window)`` on rows (id, text, ghost) cut in ranges of ids; each range ends with a copy of the next one's first row."""
         base = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
-        parts = 4 * input_partitions(docs)
-        cuts = base.agg(F.percentile_approx("id", F.array(*[F.lit(i / 32) for i in range(33)]), F.lit(10_000)).alias("q")).first()["q"] or [0]
-        inner = sorted(set(cuts[1:-1]))
-        low, high = [cuts[0], *inner], [*inner, cuts[-1] + 1]
-        step = F.size(F.filter(F.array(*[F.lit(c).cast("long") for c in inner]), lambda c: c <= F.col("id"))) if inner else F.lit(0)
-        place = (step + 1).cast("int")
-        lo, hi = (F.element_at(F.array(*[F.lit(v).cast("long") for v in values]), place).cast("double") for values in (low, high))
-        fine = max(1, parts // len(low))
-        sub = F.greatest(F.lit(0), F.least(F.lit(fine - 1), F.floor((F.col("id") - lo) / F.greatest(hi - lo, F.lit(1.0)) * fine)))
-        base = base.withColumn("part", F.when(F.col("id").isNull(), F.lit(-1)).otherwise(step * fine + sub).cast("long"))
-        firsts = base.groupBy("part").agg(F.min("id").alias("first"))
+        parts = min(4096, 4 * input_partitions(docs))
+        shares = F.array(*[F.lit(i / parts) for i in range(1, parts)])
+        cuts = sorted(set(base.agg(F.percentile_approx("id", shares, F.lit(max(10_000, 20 * parts))).alias("q")).first()["q"] or []))
+        # rows without an id have no place in the ring: they are dealt by their texts
+        apart = -1 - F.pmod(F.xxhash64("text"), F.lit(parts))
+        base = bisected(base, "__at", cuts, "id").withColumn("part", F.when(F.col("id").isNull(), apart).otherwise(F.col("__at")).cast("long")).drop("__at")
+        firsts = base.where("id is not null").groupBy("part").agg(F.min("id").alias("first"))
+        # at most 4096 rows
         order = Window.orderBy("part")
         last = F.max("part").over(Window.partitionBy())
         firsts = saved(firsts.select(F.col("first").alias("id"), F.col("part").alias("own"), F.coalesce(F.lag("part").over(order), last).alias("into"), F.lag("part").over(order).isNull().alias("wraps")))
-        ghosts = base.join(small(firsts.where("id is not null")), "id", "left_semi").join(small(firsts), "id")
+        ghosts = base.join(F.broadcast(firsts), "id")
         # of equal ids, the first in the order of rows is the neighbour
         ghosts = ghosts.groupBy("id", "into", "wraps").agg(F.min_by("text", F.sha2("text", 256)).alias("text"))
         rows = base.select("part", "id", "text", F.lit(0).alias("ghost")).unionByName(ghosts.select(F.col("into").alias("part"), "id", "text", F.when(F.col("wraps"), 2).otherwise(1).alias("ghost")))
@@ -115,7 +113,8 @@ class SpotSigs:
             rows = self.with_signatures(rows, "text", "sigs")
             n = F.length("text")
             swap = F.floor(n / 4).cast("int")
-            rows = rows.withColumn("next_text", F.coalesce(F.lead("text").over(order), F.col("text"))).withColumn("next_sigs", F.coalesce(F.lead("sigs").over(order), F.col("sigs")))
+            after = lambda c: F.when(F.col("id").isNull(), F.col(c)).otherwise(F.coalesce(F.lead(c).over(order), F.col(c)))
+            rows = rows.withColumn("next_text", after("text")).withColumn("next_sigs", after("sigs"))
             rows = rows.where("ghost = 0").withColumn("edited", F.concat(F.substring("text", F.lit(1), n - swap), F.substring("next_text", F.lit(1), swap)))
             rows = rows.withColumn("n_chars", n.cast("long")).drop("text", "next_text")
             rows = self.with_signatures(rows, "edited", "edited_sigs")
