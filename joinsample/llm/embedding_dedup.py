@@ -12,9 +12,10 @@ matrices in separate tasks. A pair counts only in the first table that it
 shares, so links are counted in place and no list of pairs is emitted: each
 block pair returns counts per vector and a spanning forest.
 
-Null, zero, empty and non-finite vectors link with nothing; vectors of another
-dimension never meet. Rows without an id link with nothing; ids are taken as
-distinct. An empty table gives an empty result; other columns are ignored.
+A vector travels once per bucket and block, in the precision of its table, with 4
+bytes per table. Null, zero, empty and non-finite vectors link with nothing; vectors of another
+dimension never meet. Rows without an id link with nothing; repeated rows of one
+id are copies of each other. An empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -37,8 +38,8 @@ class EmbeddingDedup:
     def __init__(self, cosine: float = 0.95, tables: int = 24, bits: int = 12, width: float = 2.0, seed: int = 11):
         self.cosine, self.tables, self.bits, self.width, self.seed = cosine, tables, bits, width, seed
 
-    def hashed(self, vectors: DataFrame, id_col: str, vec_col: str) -> DataFrame:
-        """(id, digest, keys, vec): digest and keys null for vectors that link with nothing."""
+    def hashed(self, vectors: DataFrame, id_col: str, vec_col: str, kind: np.dtype) -> DataFrame:
+        """(id, digest, keys, vec): digest and keys null for vectors that link with nothing; ``vec`` in the table's own precision ``kind``."""
         tables, bits, width, seed = self.tables, self.bits, self.width, self.seed
 
         def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -54,13 +55,14 @@ class EmbeddingDedup:
                 for dim in np.unique(size[size > 0]).tolist():
                     rows = np.flatnonzero(size == dim)
                     x = flat[offsets[rows][:, None] + np.arange(dim)]
-                    # any finite vector has a usable direction once it is scaled by its largest component
+                    # any finite vector has a usable direction once it is scaled by its largest component; single precision needs no scale
                     good = np.isfinite(x).all(1) & (x != 0).any(1)
                     rows, x = rows[good], x[good]
                     if not len(rows):
                         continue
                     x = x + 0.0
-                    x /= np.abs(x).max(1, keepdims=True)
+                    if kind == np.float64:
+                        x /= np.abs(x).max(1, keepdims=True)
                     if dim not in planes:
                         rng = np.random.default_rng([seed, dim])
                         planes[dim] = rng.standard_normal((dim, tables * bits)), rng.uniform(0, width, tables * bits)
@@ -70,20 +72,22 @@ class EmbeddingDedup:
                     key = np.full((len(x), tables), dim, U64)
                     for i in range(bits):
                         key = mix(key * U64(0x9E3779B97F4A7C15) + slots[:, :, i].astype(U64))
-                    key = key.view(np.int64)
-                    for r, v, k in zip(rows.tolist(), x, key.tolist(), strict=True):
+                    # buckets are told by 32 bits: two that meet are one bucket
+                    key = (key >> U64(32)).astype(np.uint32).view(np.int32)
+                    for r, v, k in zip(rows.tolist(), x.astype(kind), key.tolist(), strict=True):
                         blobs[r] = v.tobytes()
                         digest[r] = hashlib.blake2b(blobs[r], digest_size=16).digest()
                         keys[r] = k
-                yield pa.RecordBatch.from_arrays([ids, pa.array(digest, pa.binary()), pa.array(keys, pa.list_(pa.int64())), pa.array(blobs, pa.binary())], names=["id", "digest", "keys", "vec"])
+                yield pa.RecordBatch.from_arrays([ids, pa.array(digest, pa.binary()), pa.array(keys, pa.list_(pa.int32())), pa.array(blobs, pa.binary())], names=["id", "digest", "keys", "vec"])
 
         chosen = vectors.select(F.col(id_col).cast("long").alias("id"), F.when(F.col(id_col).isNotNull(), F.col(vec_col).cast("array<double>")).alias("v"))
-        return per_task(chosen, work, "id long, digest binary, keys array<long>, vec binary")
+        return per_task(chosen, work, "id long, digest binary, keys array<int>, vec binary")
 
     def apply(self, vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding") -> DataFrame:
         """(id, n_links, component_id, kept) for each row of ``vectors``."""
         n = input_partitions(vectors)
-        rows = saved(self.hashed(vectors, id_col, vec_col))
+        kind = np.dtype(np.float32 if vectors.schema[vec_col].dataType.simpleString() == "array<float>" else np.float64)
+        rows = saved(self.hashed(vectors, id_col, vec_col, kind))
         same = rows.where("digest is not null").groupBy("digest").agg(F.min("id").alias("rep"), F.count(F.lit(1)).alias("copies")).where("copies > 1")
         copies = saved(rows.select("id", "digest").join(same, "digest").select("id", "rep", "copies"))
         extra = copies.where("id <> rep").select("id").distinct()
@@ -97,7 +101,7 @@ class EmbeddingDedup:
         weight = reps.join(small(copies.where("id = rep").select("id", "copies").distinct()), "id", "left").withColumn("copies", F.coalesce("copies", F.lit(1).cast("long")))
         units = met.join(weight, "id").select("t", "key", F.col("u.i").alias("i"), F.col("u.j").alias("j"), "block", "id", "copies", "keys", "vec")
         units = units.repartition(n, "t", "key", "i", "j").sortWithinPartitions("t", "key", "i", "j", "block", "id")
-        found = saved(per_task(units, self._verify(), "a long, b long, n long"))
+        found = saved(per_task(units, self._verify(kind), "a long, b long, n long"))
         counts = found.where("n is not null").groupBy("a").agg(F.sum("n").alias("n")).withColumnRenamed("a", "rep")
         roots = components(found.where("b is not null").select("a", "b")).withColumnRenamed("id", "rep")
         out = rows.select("id").join(small(copies.dropDuplicates(["id"])), "id", "left").withColumn("rep", F.coalesce("rep", "id"))
@@ -110,7 +114,7 @@ class EmbeddingDedup:
             (F.col("id") == component).alias("kept"),
         )
 
-    def _verify(self):
+    def _verify(self, kind: np.dtype):
         cosine = self.cosine
 
         def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -141,7 +145,7 @@ class EmbeddingDedup:
             keys = whole["keys"].combine_chunks().flatten().to_numpy().reshape(len(ids), -1)
             out_id, out_n, ea, eb = [], [], [], []
             for a, b in zip(start, np.r_[start[1:], len(ids)], strict=True):
-                x = np.array([np.frombuffer(vecs[r].as_buffer(), np.float64) for r in range(a, b)])
+                x = np.array([np.frombuffer(vecs[r].as_buffer(), kind) for r in range(a, b)]).astype(np.float64)
                 norm = np.sqrt((x * x).sum(1))
                 if i[a] == j[a]:
                     left = right = np.arange(b - a)
