@@ -26,6 +26,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions.rng import bisected, constants
 from .exchange import saved
 
 WORD = r"[^\x20\x09-\x0D]+"
@@ -67,8 +68,15 @@ class Mixing:
         rows = docs.select(F.col(id_col).alias("id"), F.col(source_col).cast("string").alias("source"), size.alias("size"), signs.alias("signs"))
         quality = F.lit(0.1) + F.lit(0.9) * F.col("size") / F.greatest(F.col("size") + F.col("signs"), F.lit(1))
         rows = saved(rows.select("id", "source", "size", (-F.log(unit(self.seed, F.col("id"))) / quality).alias("key")))
-        ranges = max(16, -(-rows.count() // self.rows_per_range))
-        rows = rows.withColumn("range", F.least(F.floor((1 - F.exp(-F.col("key"))) * ranges), F.lit(ranges - 1)).cast("int"))
+        # quantiles of the keys, each cut evenly, so ranges hold about as many rows whatever the qualities
+        count, cuts = rows.agg(F.count(F.lit(1)), F.percentile_approx("key", F.array(*[F.lit(i / 64) for i in range(65)]), F.lit(10_000))).first()
+        cuts = sorted(set(cuts or [0.0]))
+        fine = max(1, -(-count // (64 * self.rows_per_range)))
+        rows = bisected(rows, "cell", cuts[1:-1], "key", "double")
+        edge = lambda at: F.get(constants([repr(c) for c in cuts], "double"), at)
+        low, high = edge(F.col("cell")), F.coalesce(edge(F.col("cell") + 1), F.lit(cuts[-1]))
+        part = F.floor((F.col("key") - low) / F.greatest(high - low, F.lit(1e-300)) * fine)
+        rows = rows.withColumn("range", (F.col("cell") * fine + F.greatest(F.lit(0), F.least(F.lit(fine - 1), part))).cast("long")).drop("cell")
         sums = rows.groupBy("source", "range").agg(F.sum("size").alias("range_size"))
         before = F.sum("range_size").over(Window.partitionBy("source").orderBy("range").rowsBetween(Window.unboundedPreceding, -1))
         sums = sums.select("source", "range", F.coalesce(before, F.lit(0)).alias("before"))
