@@ -230,7 +230,7 @@ class Surrogates:
             wanted = docs.select(F.col(id_col).alias("__id"), F.explode(self.found(text)).alias("v")).withColumn("entity", self.same(F.col("v"), self.kind(F.col("v"))))
             maps = wanted.join(small(again, n_again), "entity").select("__id", "entity", "attempt").distinct()
             maps = maps.groupBy("__id").agg(F.map_from_entries(F.collect_list(F.struct("entity", "attempt"))).alias("__again"))
-            rows = rows.join(maps, F.col(id_col) == F.col("__id"), "left").drop("__id")
+            rows = rows.join(small(saved(maps)), F.col(id_col).eqNullSafe(F.col("__id")), "left").drop("__id")
         kinds = F.transform("__found", self.kind)
         rows = rows.withColumn("__kinds", kinds)
         attempt = (lambda v, k: F.coalesce(F.element_at("__again", self.same(v, k)), F.lit(0))) if n_again else (lambda v, k: F.lit(0))
