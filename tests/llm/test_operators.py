@@ -32,7 +32,7 @@ SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, id
 
 def documents(spark, texts):
     """Rows of the documents' schema with further columns whose names operators use inside."""
-    return spark.createDataFrame([(i, t, "en", None if i % 5 == 0 else f"s{i % 3}", None if t is None else len(t), 7, "x", 1) for i, t in texts], SCHEMA)
+    return spark.createDataFrame([(i, t, "en", None if (i or 0) % 5 == 0 else f"s{(i or 0) % 3}", None if t is None else len(t), 7, "x", 1) for i, t in texts], SCHEMA)
 
 
 @pytest.fixture(scope="module")
@@ -138,6 +138,23 @@ def test_embedding_dedup(spark):
     assert [got[i].component_id for i in range(n)] == root and all(got[i].kept == (root[i] == i) for i in range(n))
 
 
+def test_embedding_recall(spark):
+    """Production parameters on single-precision vectors of 64 numbers, pairs just above the threshold."""
+    rng = np.random.default_rng(12)
+    a = rng.standard_normal((400, 64))
+    a /= np.linalg.norm(a, axis=1, keepdims=True)
+    b = rng.standard_normal((400, 64))
+    b -= (a * b).sum(1, keepdims=True) * a
+    b /= np.linalg.norm(b, axis=1, keepdims=True)
+    cosine = rng.uniform(0.9505, 0.97, (400, 1))
+    rows = np.concatenate([a, cosine * a + np.sqrt(1 - cosine**2) * b]).astype(np.float32)
+    vectors = spark.createDataFrame([(i, v.tolist(), "x") for i, v in enumerate(rows)] + [(None, rows[0].tolist(), "x"), (0, rows[0].tolist(), "x")], "vec_id long, embedding array<float>, keys string")
+    got = EmbeddingDedup(0.95).apply(vectors).collect()
+    assert len(got) == 802 and [(r.n_links, r.component_id) for r in got if r.vec_id is None] == [(0, None)]
+    found = sum(r.component_id == i - 400 for r in got if (i := r.vec_id) is not None and i >= 400)
+    assert found >= 0.97 * 400 and all(r.kept == (r.vec_id == r.component_id) for r in got if r.vec_id is not None)
+
+
 def test_packing(spark, corpus):
     from tokenizers import Tokenizer
 
@@ -261,6 +278,42 @@ def test_spotsigs(spark, corpus):
     assert got[500].near_next == 1 and got[0].near_edited > got[0].near_next
 
 
+def test_spotsigs_against_brute_force(spark, corpus):
+    """Signatures, fingerprints and likenesses, worked out word by word; rows without an id stand outside the ring."""
+    import xxhash
+
+    from joinsample.llm.spotsigs import ANCHORS
+
+    texts = [(10, "The cat sat on the mat and the dog lay by the door"), (30, "A dog, a man: the Cat sat on the mat!"), (20, "... ,,"), (40, ""), (50, None), (60, "the of and"), (None, "the cat sat on a mat"), (None, "und das Haus ist alt")]
+    texts += [(100 + i, t) for i, t in corpus[:14]]
+
+    def signatures(text):
+        words = [w for w in re.split(r"[\W_]+", text.lower()) if w]
+        spots = []
+        for i, w in enumerate(words):
+            if w in ANCHORS:
+                chain = [x for x in words[i + 1 : i + 9] if x not in ANCHORS][:2]
+                spots += [" ".join([w, *chain])] if chain else []
+        found = spots or words or ([text] if text else [])
+        return sorted({xxhash.xxh64_intdigest(s.encode(), 42) & 0xFFFFFFFF for s in found})
+
+    near = lambda a, b: 1.0 if not a | b else len(a & b) / len(a | b)
+    got = SpotSigs().compare(documents(spark, texts).repartition(3)).collect()
+    ring = sorted((i, t or "") for i, t in texts if i is not None)
+    want = []
+    for k, (i, t) in enumerate(ring):
+        n = len(t) // 4
+        want.append((i, t, ring[(k + 1) % len(ring)][1], n))
+    want += [(None, t, t, len(t) // 4) for i, t in texts if i is None]
+    rows = []
+    for i, t, after, n in want:
+        edited = t[: len(t) - n] + after[:n]
+        own, other, nxt = (signatures(x) for x in (t, edited, after))
+        written = lambda s: "".join(f"{h:08x}" for h in s)
+        rows.append((i or -1, len(t), hashlib.sha256(edited.encode()).hexdigest(), written(own), written(other), round(near(set(own), set(other)), 12), round(near(set(own), set(nxt)), 12)))
+    assert sorted((r.doc_id or -1, r.n_chars, r.edited_sha256, r.fingerprint, r.edited_fingerprint, round(r.near_edited, 12), round(r.near_next, 12)) for r in got) == sorted(rows)
+
+
 @pytest.mark.parametrize("percent", [80, 55])
 def test_spotsigs_classes(spark, corpus, percent):
     """Near copies anywhere in the table, against all pairs of fingerprints."""
