@@ -89,7 +89,7 @@ class EmbeddingDedup:
         kind = np.dtype(np.float32 if vectors.schema[vec_col].dataType.simpleString() == "array<float>" else np.float64)
         rows = saved(self.hashed(vectors, id_col, vec_col, kind))
         same = rows.where("digest is not null").groupBy("digest").agg(F.min("id").alias("rep"), F.count(F.lit(1)).alias("copies")).where("copies > 1")
-        copies = saved(rows.select("id", "digest").join(same, "digest").select("id", "rep", "copies"))
+        copies = saved(rows.select("id", "digest").join(same, "digest").select("id", "rep", "copies"), shuffled=True)
         extra = copies.where("id <> rep").select("id").distinct()
         reps = rows.where("digest is not null").join(small(extra), "id", "left_anti").select("id", "keys", "vec")
         posts = reps.select("id", F.posexplode("keys").alias("t", "key"))

@@ -44,11 +44,18 @@ def scratch_folder(spark: SparkSession) -> str:
     return f"{own}/{uuid.uuid4().hex}"
 
 
-def saved(df: DataFrame) -> DataFrame:
-    """Written to the shared folder and read back: cuts lineage, survives lost executors, has known size."""
-    path = scratch_folder(df.sparkSession)
+def saved(df: DataFrame, rows: int | None = None, shuffled: bool = False) -> DataFrame:
+    """Written to the shared folder and read back: cuts lineage, survives lost executors, has known size.
+
+    ``rows``: about how many there are, if that is known; ``shuffled``: narrow rows that come from a shuffle. Then no
+    more files are written than rows or cores ask for.
+    """
+    spark = df.sparkSession
+    path = scratch_folder(spark)
+    if rows is not None or shuffled:
+        df = df.coalesce(max(1, spark.sparkContext.defaultParallelism if rows is None else min(-(-rows // 50_000), 4096)))
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
 
 
 def forget(df: DataFrame) -> None:
@@ -120,7 +127,7 @@ def components(edges: DataFrame) -> DataFrame:
     task. Self-loops and nulls are ignored; an empty table gives an empty one.
     """
     now = saved(
-        edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
+        edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), shuffled=True
     )
     mark = _mark(now)
     while mark[0]:
@@ -134,7 +141,7 @@ def components(edges: DataFrame) -> DataFrame:
             .unionByName(near.select("a", F.col("m").alias("b")))
             .distinct()
         )
-        before, now = now, saved(step)
+        before, now = now, saved(step, 2 * mark[0])
         new = _mark(now)
         forget(before)
         if new == mark:

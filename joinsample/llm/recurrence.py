@@ -474,4 +474,4 @@ def exact_copies(texts: DataFrame) -> DataFrame:
     """(id, rep) of rows whose text another row has too; rep is the smallest id. Saved; equal texts are told by SHA-256."""
     named = texts.where("id is not null").select("id", F.sha2(F.coalesce("text", F.lit("")), 256).alias("sha"))
     same = named.groupBy("sha").agg(F.min("id").alias("rep"), F.count(F.lit(1)).alias("copies")).where("copies > 1").drop("copies")
-    return saved(named.join(same, "sha").select("id", "rep"))
+    return saved(named.join(same, "sha").select("id", "rep"), shuffled=True)

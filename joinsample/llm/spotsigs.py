@@ -99,7 +99,7 @@ class SpotSigs:
         # at most 4096 rows
         order = Window.orderBy("part")
         last = F.max("part").over(Window.partitionBy())
-        firsts = saved(firsts.select(F.col("first").alias("id"), F.col("part").alias("own"), F.coalesce(F.lag("part").over(order), last).alias("into"), F.lag("part").over(order).isNull().alias("wraps")))
+        firsts = saved(firsts.select(F.col("first").alias("id"), F.col("part").alias("own"), F.coalesce(F.lag("part").over(order), last).alias("into"), F.lag("part").over(order).isNull().alias("wraps")), 1)
         ghosts = base.join(F.broadcast(firsts), "id")
         # of equal ids, the first in the order of rows is the neighbour
         ghosts = ghosts.groupBy("id", "into", "wraps").agg(F.min_by("text", F.sha2("text", 256)).alias("text"))
