@@ -461,9 +461,25 @@ def chain_fk_region_lineitem(s, d):
     return jt.sample_chain(wl.fk_chain_lines(s, d), 200).withColumn("rid5", F.col("rid5").cast("string"))
 
 
-@query()
+def stepwise_sql(tables: list[tuple[str, str, str, str]], r: int) -> str:
+    """Each edge draws anew among the partners, whose weights count the paths behind them."""
+    k = len(tables)
+    out = [f"v{k} AS (SELECT {tables[-1][1]} AS rid, {tables[-1][2]} AS back, NULL AS ahead, 1::BIGINT AS w FROM {tables[-1][0]} x)"]
+    for i in range(k - 1, 0, -1):
+        source, rid, back, ahead = tables[i - 1]
+        out.append(f"v{i} AS (SELECT {rid} AS rid, {back or 'NULL'} AS back, {ahead} AS ahead, s.w FROM {source} x JOIN (SELECT back AS k, sum(w)::BIGINT AS w FROM v{i + 1} GROUP BY 1) s ON s.k = {ahead})")
+    out.append("p1 AS (SELECT *, (sum(w) OVER (ORDER BY rid))::BIGINT AS hi FROM v1)")
+    out.append(f"d1 AS (SELECT draw_id, rid AS rid1, ahead, w FROM (SELECT i AS draw_id, floor({U('draw', 'i')} * (SELECT sum(w) FROM v1))::BIGINT AS pos FROM range({r}) t(i)) JOIN p1 ON pos >= hi - w AND pos < hi)")
+    for i in range(2, k + 1):
+        held = ", ".join(f"rid{j}" for j in range(1, i))
+        out.append(f"p{i} AS (SELECT *, (sum(w) OVER (PARTITION BY back ORDER BY rid))::BIGINT AS hi FROM v{i})")
+        out.append(f"d{i} AS (SELECT draw_id, {held}, rid AS rid{i}, p.ahead, p.w FROM (SELECT *, floor({U(f'step{i}', 'draw_id')} * w)::BIGINT AS off FROM d{i - 1}) d JOIN p{i} p ON p.back = d.ahead AND off >= hi - p.w AND off < hi)")
+    return "WITH " + ", ".join(out) + f" SELECT draw_id, {', '.join(f'rid{j}' for j in range(1, k + 1))} FROM d{k}"
+
+
+@query(stepwise_sql(LINE_CHAIN, 200).replace("rid4, rid5 FROM d5", "rid4, rid5::VARCHAR AS rid5 FROM d5"))
 def chain_stepwise_lineitem(s, d):
-    return jt.sample_stepwise(wl.fk_chain_lines(s, d), 200)
+    return jt.sample_stepwise(wl.fk_chain_lines(s, d), 200).withColumn("rid5", F.col("rid5").cast("string"))
 
 
 @query("SELECT n.n_regionkey AS rid, count(*) AS w FROM nation n JOIN customer c ON c.c_nationkey = n.n_nationkey JOIN orders o ON o.o_custkey = c.c_custkey JOIN lineitem l ON l.l_orderkey = o.o_orderkey GROUP BY 1")
@@ -479,7 +495,7 @@ def chain_mn_customer_supplier_lineitem(s, d):
 SQL["chain_mn_customer_supplier_lineitem"] = SQL["chain_mn_customer_supplier_lineitem"].replace("SELECT draw_id, rid1, rid2, rid3 FROM", "SELECT draw_id, rid1, rid2, rid3::VARCHAR AS rid3 FROM")
 
 
-@query()
+@query(stepwise_sql(LINE_CHAIN[:4], 200))
 def chain_stepwise(s, d):
     return jt.sample_stepwise(wl.fk_chain(s, d), 200)
 
@@ -704,7 +720,8 @@ def reservoir_numpy(s, d):
     return sq.reservoirs(table(s, d, "orders").select("o_orderkey", "o_totalprice"), 100, "o_totalprice")
 
 
-@query()
+# at the compared size a file is one block, and its rows stand in the order of their keys
+@query(f"WITH ix AS (SELECT o_orderkey, row_number() OVER (ORDER BY o_orderkey) - 1 AS pos FROM orders), d AS (SELECT i AS draw_id, floor({U('block', 'i')} * (SELECT count(*) FROM orders))::BIGINT AS pos FROM range(200) t(i)) SELECT draw_id, o_orderkey FROM d JOIN ix USING (pos)")
 def wr_blocks(s, d):
     from .sources.tables import with_row_position
 
@@ -723,9 +740,98 @@ def semi_join_positive_weight(s, d):
     return table(s, d, "customer").join(table(s, d, "orders"), F.col("c_custkey") == F.col("o_custkey"), "left_semi").select("c_custkey")
 
 
-@query("SELECT user_id, event_id FROM events WHERE user_id NOT IN (SELECT o_custkey FROM orders)")
+@query("SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders WHERE o_orderpriority = '1-URGENT' AND o_custkey IS NOT NULL)")
 def anti_join_dangling(s, d):
-    return table(s, d, "events").join(table(s, d, "orders"), F.col("user_id") == F.col("o_custkey"), "left_anti").select("user_id", "event_id")
+    urgent = table(s, d, "orders").where("o_orderpriority = '1-URGENT'")
+    return table(s, d, "customer").join(urgent, F.col("c_custkey") == F.col("o_custkey"), "left_anti").select("c_custkey")
+
+
+@query(two(0, 1) + "j AS (SELECT count(*) AS n FROM r1 JOIN r2 ON r1.a = r2.a) SELECT m AS method, n FROM j, (VALUES ('broadcast'), ('merge'), ('shuffle_hash')) t(m)")
+def join_methods_agree(s, d):
+    r1, r2 = wl.pair(s, d, 0, 1)
+    out = [st.left(r1).join(st.right(r2).hint(m), "a").agg(F.lit(m).alias("method"), F.count(F.lit(1)).alias("n")) for m in ("broadcast", "merge", "shuffle_hash")]
+    return out[0].unionByName(out[1]).unionByName(out[2])
+
+
+@query("WITH " + known_sql(500, "o_orderkey", "orders") + " SELECT o_orderpriority, count(*) FILTER (o_orderstatus = 'F') AS f, count(*) FILTER (o_orderstatus = 'O') AS o, count(*) FILTER (o_orderstatus = 'P') AS p FROM wr JOIN orders USING (o_orderkey) GROUP BY 1")
+def pivot_of_sample(s, d):
+    drawn = sq.wr_skip(table(s, d, "orders").select("o_orderkey", "o_orderpriority", "o_orderstatus"), 500, ["o_orderkey"])
+    wide = drawn.groupBy("o_orderpriority").pivot("o_orderstatus", ["F", "O", "P"]).agg(F.count(F.lit(1))).na.fill(0)
+    return wide.select("o_orderpriority", F.col("F").alias("f"), F.col("O").alias("o"), F.col("P").alias("p"))
+
+
+@query("WITH " + known_sql(300, "o_orderkey", "orders") + ", x AS (SELECT draw_id, o_orderkey, o_custkey % 10 AS g FROM wr JOIN orders USING (o_orderkey)) SELECT draw_id, g, lag(o_orderkey) OVER w AS before, lead(o_orderkey) OVER w AS after, ntile(4) OVER w AS quarter, round(percent_rank() OVER w, 9) AS place FROM x WINDOW w AS (PARTITION BY g ORDER BY draw_id)")
+def analytic_windows_of_sample(s, d):
+    drawn = sq.wr_skip(table(s, d, "orders").select("o_orderkey", "o_custkey"), 300, ["o_orderkey"]).withColumn("g", F.col("o_custkey") % 10)
+    w = Window.partitionBy("g").orderBy("draw_id")
+    return drawn.select("draw_id", "g", F.lag("o_orderkey").over(w).alias("before"), F.lead("o_orderkey").over(w).alias("after"), F.ntile(4).over(w).alias("quarter"), F.round(F.percent_rank().over(w), 9).alias("place"))
+
+
+@query("SELECT 'both' AS kind, count(*) AS keys FROM (SELECT c_custkey FROM customer INTERSECT SELECT o_custkey FROM orders) UNION ALL SELECT 'only customers', count(*) FROM (SELECT c_custkey FROM customer EXCEPT SELECT o_custkey FROM orders) UNION ALL SELECT 'rows left over', count(*) FROM (SELECT o_custkey FROM orders EXCEPT ALL SELECT c_custkey FROM customer)")
+def set_operations_on_keys(s, d):
+    c, o = table(s, d, "customer").select(F.col("c_custkey").alias("k")), table(s, d, "orders").select(F.col("o_custkey").alias("k"))
+    count = lambda df, kind: df.agg(F.lit(kind).alias("kind"), F.count(F.lit(1)).alias("keys"))
+    return count(c.intersect(o), "both").unionByName(count(c.subtract(o), "only customers")).unionByName(count(o.exceptAll(c), "rows left over"))
+
+
+@query("SELECT r_name, n_name AS nation, count(*) AS customers FROM region JOIN nation ON n_regionkey = r_regionkey JOIN customer ON c_nationkey = n_nationkey GROUP BY ALL")
+def frequencies_as_maps(s, d):
+    """A histogram per region held as one map and read back by key."""
+    rows = table(s, d, "customer").groupBy("c_nationkey").agg(F.count(F.lit(1)).alias("m")).join(table(s, d, "nation"), F.col("c_nationkey") == F.col("n_nationkey")).join(table(s, d, "region"), F.col("n_regionkey") == F.col("r_regionkey"))
+    maps = rows.groupBy("r_name").agg(F.map_from_entries(F.collect_list(F.struct("n_name", "m"))).alias("hist"))
+    return maps.select("r_name", F.explode("hist").alias("nation", "customers"))
+
+
+@query("WITH RECURSIVE z(k, total) AS (SELECT 1, 1000000::BIGINT UNION ALL SELECT k + 1, (total + 1000000 // (k + 1))::BIGINT FROM z WHERE k < 40) SELECT k, total FROM z")
+def zipf_sums_recursive(s, d):
+    return s.sql("WITH RECURSIVE z(k, total) AS (SELECT 1, CAST(1000000 AS BIGINT) UNION ALL SELECT k + 1, total + (1000000 div (k + 1)) FROM z WHERE k < 40) SELECT k, total FROM z")
+
+
+@query(two(2, 3) + M2 + ", " + draw_sql(200) + ", " + ords_sql() + ", x AS (" + STREAM + ") SELECT count(*) AS r, count(DISTINCT (rid1, rid2)) AS distinct_pairs, round((count(*) - count(DISTINCT (rid1, rid2))) / count(*)::DOUBLE, 9) AS collisions FROM x")
+def collision_rate(s, d):
+    from .plans.api import collision_rate as rate
+
+    return rate(st.weighted_stream(*wl.pair(s, d, 2, 3), 200)).select("r", "distinct_pairs", F.round("collisions", 9).alias("collisions"))
+
+
+@query(two(0, 2) + M2 + ", " + draw_sql(200) + ", " + ords_sql() + ", x AS (" + STREAM + ") SELECT round(count(DISTINCT rid1) / (SELECT count(*) FROM r1)::DOUBLE, 9) AS f1, round(count(DISTINCT rid2) / (SELECT count(*) FROM r2)::DOUBLE, 9) AS f2, round(count(*) / (SELECT n FROM s1_t)::DOUBLE, 12) AS f FROM x")
+def touched_fractions(s, d):
+    from .plans.api import touched
+
+    r1, r2 = wl.pair(s, d, 0, 2)
+    return touched(st.weighted_stream(r1, r2, 200), r1, r2).select(F.round("f1", 9).alias("f1"), F.round("f2", 9).alias("f2"), F.round("f", 12).alias("f"))
+
+
+@query("SELECT k AS value, lo, hi FROM (SELECT k, (sum(m) OVER (ORDER BY k) - m)::BIGINT AS lo, (sum(m) OVER (ORDER BY k))::BIGINT AS hi FROM (SELECT k, (1000000000000 // (k ** 2)::BIGINT)::BIGINT AS m FROM range(1, 51) t(k)))")
+def zipf_intervals_udtf(s, d):
+    from .functions.udtf import register
+
+    register(s)
+    return s.sql("SELECT value, lo, hi FROM zipf_intervals(2, 50)")
+
+
+@query(f"SELECT i AS draw_id, {U('draw', 'i')} AS u FROM range(500) t(i)")
+def draws_from_data_source(s, d):
+    from .sources.draws import KeyedDraws
+
+    s.dataSource.register(KeyedDraws)
+    return s.read.format("keyed_draws").option("rows", 500).option("seed", 7).option("tag", "draw").load()
+
+
+@query(EVENTS + M2 + ", " + draw_sql(150) + ", " + ords_sql() + ", x AS (" + STREAM + ") SELECT count(*) AS rows, count(DISTINCT a) AS keys, sum(o_totalprice)::BIGINT AS total FROM x JOIN (SELECT o_orderkey AS rid1, floor(o_totalprice) AS o_totalprice FROM orders) USING (rid1)")
+def payload_by_key_table(s, d):
+    """The sample's keys as a named table, and the payload fetched by it in SQL."""
+    r1 = table(s, d, "orders").select(F.col("o_orderkey").alias("rid"), F.col("o_custkey").alias("a"))
+    r2 = table(s, d, "events").select(F.col("event_id").alias("rid"), F.col("user_id").alias("a"))
+    st.weighted_stream(r1, r2, 150).createOrReplaceTempView("sampled_keys")
+    table(s, d, "orders").createOrReplaceTempView("orders_payload")
+    return s.sql("SELECT count(*) AS rows, count(DISTINCT a) AS keys, CAST(sum(floor(o_totalprice)) AS BIGINT) AS total FROM sampled_keys JOIN orders_payload ON o_orderkey = rid1")
+
+
+@query()
+def native_sample_for_comparison(s, d):
+    """What the engine's own Bernoulli sampling gives; it depends on the layout of files, so nothing is compared with it."""
+    return table(s, d, "orders").sample(0.05, seed=7).select("o_orderkey")
 
 
 @query("WITH x AS (SELECT DISTINCT lang, source FROM documents), s AS (SELECT lang, source, " + U("wor", "lang", "source") + " AS u FROM x ORDER BY u LIMIT 10) SELECT lang, source FROM s")

@@ -264,3 +264,100 @@ def test_streams(spark, tmp_path):
     last = max(int(p.name) for p in (tmp_path / "running").iterdir() if p.name.isdigit())
     got = sorted((r.draw_id, r.event_id) for r in spark.read.parquet(f"{target}/{last}").collect())
     assert got == sorted((r.draw_id, r.event_id) for r in sq.wr_reservoir_slots(events.select("event_id"), 5, ["event_id"]).collect())
+
+
+def test_sample_join_runs_its_choice(spark, sides):
+    """The chooser's strategy runs, operands swap when the other side is known, and counters come from the run."""
+    from joinsample.plans.api import SampleRequest, collision_rate, sample_join, touched
+
+    r1, r2 = sides
+    wr = SampleSpec("WR", size=60)
+    for info1, info2, names in (
+        (Info(), Info(), {"full_join", "count_matched"}), (Info(), Info("PARTIAL"), {"freq_partition", "hybrid_count", "count_matched", "full_join"}),
+        (Info(), Info("FULL", True), {"weighted_stream", "count_matched", "rejection"}), (Info("FULL", True), Info(), {"weighted_stream", "count_matched"}),
+    ):
+        made = sample_join(r1, r2, SampleRequest(wr, info1, info2, pct=30.0))
+        assert made.strategy in names and made.swapped == (info2 == Info() and info1 != Info())
+        law(made.rows)
+        assert made.rows.columns == st.COLUMNS and made.rows.count() == 60
+    for name in st.STRATEGIES:
+        made = sample_join(r1, r2, SampleRequest(wr, strategy=name, pct=30.0))
+        assert made.rows.count() == 60
+        seen = made.cost
+        assert seen.r == 60 and seen.n == 150
+        if name == "full_join":
+            assert seen.rows_intermediate == 150 and seen.notes["alpha_observed"] == 1
+        if name == "grouped":
+            assert abs(seen.rows_intermediate - made.expected.alpha_expected * 150) < 5 * math.sqrt(60) * 8
+        if name in ("freq_partition", "indexed_hi"):
+            assert seen.notes["n_lo"] == 30 and seen.notes["n_hi"] == 120 and seen.rows_intermediate >= 30
+        if name in ("weighted_stream", "indexed_hi"):
+            assert seen.lookups and seen.lookups <= 60
+    assert sample_join(r1, r2, SampleSpec("WOR", size=100)).rows.distinct().count() == 100
+    coins = [sample_join(r1, r2, SampleRequest(SampleSpec("CF", fraction=0.3, seed=s), strategy=name)).rows.count() for s in range(4) for name in ("weighted_stream", "count_matched")]
+    assert 25 < np.mean(coins) < 65
+    few = st.weighted_stream(r1, r2, 400)
+    row = collision_rate(few).first()
+    assert row.r == 400 and row.distinct_pairs <= 150 and row.collisions >= 0.6
+    t = touched(few, r1, r2).first()
+    assert 0.5 < t.f1 <= 18 / 31 + 1e-9 and 0.5 < t.f2 <= 25 / 27 + 1e-9 and t.f == pytest.approx(400 / 150)
+
+
+def test_partial_statistics_stay_partial(spark):
+    """No aggregation by the join key over rare values: only the histogram is taken by key, and the rare join is counted by outer row."""
+    r1, r2 = (spark.range(4000).select(F.col("id").alias("rid"), (F.pmod(F.xxhash64("id", F.lit(t)), F.lit(m))).cast("long").alias("a")) for t, m in (("x", 50), ("y", 300)))
+    r2 = r2.withColumn("a", F.when(F.col("rid") % 3 == 0, F.lit(7)).otherwise(F.col("a")).cast("long"))
+    hist = stx.end_biased(r2, "a", 10.0)
+    hist = spark.createDataFrame(hist.collect(), hist.schema)
+    for f in (st.freq_partition, st.indexed_hi, st.hybrid_count):
+        out = f(r1, r2, 50, 10.0, hist=hist)
+        plan = out._jdf.queryExecution().optimizedPlan().toString()
+        assert out.count() == 50 and not any(line.lstrip(" +-:").startswith("Aggregate [a#") for line in plan.splitlines())
+
+
+@pytest.mark.parametrize("name", list(st.STRATEGIES))
+def test_large_samples_use_no_single_task(spark, name):
+    """At 5 % of the join no plan gathers its rows in one task, with replacement or without."""
+    r1, r2 = (spark.range(4000).select(F.col("id").alias("rid"), (F.pmod(F.xxhash64("id", F.lit(t)), F.lit(30))).cast("long").alias("a")) for t in "xy")
+    r = 4000 * 4000 // 30 // 20
+    f = st.STRATEGIES[name]
+    plan = f(r1, r2, r)._jdf.queryExecution().executedPlan().toString()
+    assert r > 20_000 and "SinglePartition" not in plan and "TakeOrdered" not in plan
+    rows = sem.wr_to_wor(f(r1, r2, r), ["rid1", "rid2"], 6000)
+    assert "SinglePartition" not in rows._jdf.queryExecution().executedPlan().toString()
+    if name == "weighted_stream":
+        got = rows.agg(F.count(F.lit(1)), F.count_distinct("draw_id"), F.max("draw_id"), F.count_distinct("rid1", "rid2")).first()
+        assert tuple(got) == (6000, 6000, 5999, 6000)
+
+
+def test_huge_frequencies(spark):
+    """Join sizes with a billion rows of a key, and coins on a row with ten million partners."""
+    f1, f2 = (spark.createDataFrame([(1, m), (2, 3)], "key long, m long") for m in (2_000_000_000, 5_000_000_000))
+    assert stx.join_size(f1, f2) == 10**19 + 9 and stx.moments(f1, f2).first().nm2 == pytest.approx(5e28)
+    huge = spark.createDataFrame([(1, 4 * 10**18), (2, 3)], "key long, m long")
+    assert stx.join_size(huge, huge) == 16 * 10**36 + 9 and stx.moments(huge, huge).first().nm2 == pytest.approx(64e54)
+    rows = spark.createDataFrame([(1, 10_000_000), (2, 0), (3, 1)], "rid1 long, m2 long")
+    hits = sq.coins_with_skips(rows, "m2", 0.001, ["rid1"])
+    row = hits.where("rid1 = 1").agg(F.count(F.lit(1)).alias("n"), F.count_distinct("ord").alias("d"), F.min("ord").alias("a"), F.max("ord").alias("b")).first()
+    assert abs(row.n - 10_000) < 500 and row.n == row.d and 0 <= row.a < 10_000 and 9_990_000 < row.b < 10_000_000
+    mean = [sq.coins_with_skips(spark.createDataFrame([(i, 37) for i in range(400)], "rid1 long, m2 long"), "m2", 0.2, ["rid1"], seed).count() for seed in range(4)]
+    assert abs(np.mean(mean) - 400 * 37 * 0.2) < 150
+
+
+def test_size_law_of_coins(spark, sides):
+    """A coin sample's size is binomial: mean n f, variance n f (1 - f)."""
+    for f in (st.weighted_stream_cf, st.full_join_cf):
+        sizes = [f(*sides, 0.3, seed=s).count() for s in range(30)]
+        assert abs(np.mean(sizes) - 45) < 4.5 and 8 < np.var(sizes) < 90
+
+
+def test_skips_and_string_ids(spark, sides):
+    df = spark.range(500).select(F.format_string("k%05d", "id").alias("rid"), (F.col("id") % 3).alias("w"))
+    assert sq.wr_known_size(df, 50, ["rid"]).count() == 50
+    assert sorted(map(tuple, wt.wr_weighted_skip(df, F.col("w"), 80, ["rid"]).collect())) == sorted(map(tuple, wt.wr_weighted(df, F.col("w"), 80, ["rid"]).drop("off").collect()))
+    for r in (60, 400):
+        got = sq.wor_with_skips(df, r, ["rid"], 500)
+        assert got.count() == r == got.select("rid").distinct().count()
+    drawn = st.weighted_draw(*[sides[0], stx.full_frequencies(sides[1])], 2000, 3)
+    statistic, cells = law(st.matched_by_count(drawn, sides[1], 3, stream=True))
+    assert statistic < critical(cells)
