@@ -20,6 +20,11 @@ def stream_cf(sdf: DataFrame, f: float, rid: list[str], seed: int = SEED) -> Dat
     return sdf.where(u01(seed, "cf", *rid) < f)
 
 
+def observed(sdf: DataFrame, name: str) -> DataFrame:
+    """``sdf`` with its rows counted in each batch's progress, as the metric ``name``."""
+    return sdf.observe(name, F.count(F.lit(1)).alias("rows"))
+
+
 def deduplicated(sdf: DataFrame, rid: list[str], delay: str, time: str = "ts") -> DataFrame:
     """Replayed rows go before sampling."""
     return timed(sdf, time).withWatermark(time, delay).dropDuplicatesWithinWatermark(rid)

@@ -361,3 +361,50 @@ def test_skips_and_string_ids(spark, sides):
     drawn = st.weighted_draw(*[sides[0], stx.full_frequencies(sides[1])], 2000, 3)
     statistic, cells = law(st.matched_by_count(drawn, sides[1], 3, stream=True))
     assert statistic < critical(cells)
+
+
+def test_streams_with_late_rows(spark, tmp_path):
+    """On real streams: closed windows are final, late and repeated rows go, streams join tables and each other, metrics come with batches."""
+    from datetime import datetime, timedelta
+
+    from joinsample.streaming.samples import deduplicated, interval_join, observed, stream_join_sample
+
+    day = lambda n, h=0: datetime(2024, 1, 1) + timedelta(days=n, hours=h)
+    schema = "ts timestamp, event_id long, user_id long"
+    batches = [
+        [(day(0, h), h, h % 3) for h in range(20)],
+        [(day(3, h), 100 + h, h % 3) for h in range(20)] + [(day(3, 0), 100, 0)],
+        [(day(0, 5), 999, 1), (day(6), 200, 0)],  # the first is later than any watermark
+        [(day(9), 300, 1)],
+    ]
+    for i, rows in enumerate(batches):
+        spark.createDataFrame(rows, schema).coalesce(1).write.mode("append").parquet(str(tmp_path / f"b{i}"))
+
+    def run(build, name, mode="append"):
+        source = tmp_path / f"in-{name}"
+        source.mkdir()
+        stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(str(source))
+        q = build(stream).writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", str(tmp_path / f"cp-{name}")).start()
+        for i in range(len(batches)):
+            for f in sorted((tmp_path / f"b{i}").glob("part-*.parquet")):
+                (source / f"{i}-{f.name}").write_bytes(f.read_bytes())
+            q.processAllAvailable()
+        progress = [p for p in q.recentProgress if p.numInputRows]
+        q.stop()
+        return spark.table(name).collect(), progress
+
+    rows, _ = run(lambda s: window_sample(s, 4, ["event_id"], "1 day", delay="1 day"), "late")
+    whole = {(r.window_start, r.draw_id): r.event_id for r in window_sample(spark.createDataFrame(batches[0] + batches[1][:-1], schema), 4, ["event_id"], "1 day").collect()}
+    got = {(r.window_start, r.draw_id): r.event_id for r in rows}
+    assert 999 not in got.values() and {k: v for k, v in got.items() if k in whole} == whole and len(got) >= 8
+    rows, _ = run(lambda s: deduplicated(s, ["event_id"], "2 days"), "once")
+    assert sorted(r.event_id for r in rows).count(100) == 1
+    orders = spark.createDataFrame([(u, 1000 * u + i) for u in range(2) for i in range(5 + 5 * u)], "user_id long, rid2 long")
+    index = stx.ordinals(orders, "user_id", ["rid2"]).select("user_id", "ord", "rid2")
+    rows, _ = run(lambda s: stream_join_sample(s, stx.full_frequencies(orders, "user_id"), index, "user_id", 3, ["event_id"], "1 day", delay="1 day"), "static")
+    assert rows and all(r.rid2 // 1000 == r.user_id for r in rows) and {r.draw_id for r in rows} == {0, 1, 2} and 999 not in {r.event_id for r in rows}
+    rows, _ = run(lambda s: interval_join(s, s, "user_id", "2 HOURS", "1 day").select("id1", "id2"), "near")
+    pairs = {(r.id1, r.id2) for r in rows}
+    assert (0, 0) in pairs and all(abs(a - b) < 3 for a, b in pairs if max(a, b) < 20)
+    rows, progress = run(lambda s: observed(stream_cf(s, 0.5, ["event_id"]), "kept"), "metrics")
+    assert sum(p.observedMetrics["kept"]["rows"] for p in progress if "kept" in p.observedMetrics) == len(rows)
