@@ -8,7 +8,7 @@ draw for both choices, so with the same tag they return the same sample.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame, Row, Window
 from pyspark.sql import functions as F
 
 from ..functions.rng import DRIVER_DRAWS, SEED, binomial, bits52, u01, uint_below
@@ -47,13 +47,21 @@ def fetch(sample: DataFrame, r1: DataFrame, r2: DataFrame) -> DataFrame:
 
 def settled(drawn: DataFrame, r: int) -> DataFrame:
     """A few draws (at most r rows) as a table of their own, so that what follows does not make them again; many stay as they are."""
-    if r > DRIVER_DRAWS:
-        return drawn
-    few = drawn.sparkSession.createDataFrame(drawn.collect(), drawn.schema)
-    few._few = True
+    return few_rows(drawn, drawn.collect()) if r <= DRIVER_DRAWS else drawn
+
+
+def few_rows(drawn: DataFrame, rows: list) -> DataFrame:
+    """Collected rows of ``drawn`` as a table that knows that it is small, and its largest ``m2``."""
+    few = drawn.sparkSession.createDataFrame(rows, drawn.schema)
+    few._few, few._most = True, max((x["m2"] for x in rows), default=0) if "m2" in drawn.columns else None
     return few
 
 
+def largest(drawn: DataFrame) -> int | None:
+    """The largest number of partners of a draw, if that is known without a run."""
+    return drawn._most if is_local(drawn) else None
+
+
 def counted(r1: DataFrame, r2: DataFrame) -> DataFrame:
     """(a, rid1, m2): rows of the join streamed and counted by outer row."""
     return joined(r1, r2).groupBy("rid1").agg(F.any_value("a").alias("a"), F.count(F.lit(1)).alias("m2"))
@@ -106,8 +114,7 @@ def partners(drawn: DataFrame, r2: DataFrame, index: DataFrame | None = None, me
     asked = drawn.select("draw_id", "a", "rid1", F.col("off").alias("ord"))
     if index is None:
         local = is_local(drawn)
-        most = drawn.agg(F.max("m2")).first()[0] if local and "m2" in drawn.columns else None
-        index = numbered(r2, F.broadcast(drawn.select("a").distinct()) if local else drawn.select("a").distinct(), most)
+        index = numbered(r2, F.broadcast(drawn.select("a").distinct()) if local else drawn.select("a").distinct(), largest(drawn))
     if is_local(drawn):
         asked = F.broadcast(asked)
     out = index.select("a", "ord", "rid2").join(asked, ["a", "ord"]).select(*COLUMNS)
@@ -171,9 +178,8 @@ def matched_by_count(drawn: DataFrame, r2: DataFrame, seed: int, meter: Meter |
     asked = drawn.withColumn("i", F.row_number().over(Window.partitionBy("a").orderBy("draw_id")).cast("long") - 1)
     asked = asked.select("a", "i", "m2", uint_below(seed, "cnt", F.col("m2"), "a", "i").alias("ord"))
     local = is_local(drawn)
-    most = drawn.agg(F.max("m2")).first()[0] if local else None
     keys = drawn.select("a").distinct()
-    index = numbered(r2, F.broadcast(keys) if local else keys, most)
+    index = numbered(r2, F.broadcast(keys) if local else keys, largest(drawn))
     second = index.join(F.broadcast(asked) if local else asked, ["a", "ord"]).select("a", "i", "ord", "rid2")
     if meter is not None:
         second = meter.watch(second, "rows_intermediate")
@@ -206,16 +212,25 @@ def partitioned(r1: DataFrame, r2: DataFrame, r: int, pct: float, seed: int, his
         return none(r1, r2)
     coin = u01(seed, "coin", "draw_id") < F.lit(hi.total / (hi.total + lo.total))
     columns, parts = ["a", "rid1", "m2"], []
+    high = draw(hi, r, columns, seed, keep=coin if coins_first else None)
+    low = draw(lo, r, columns, seed, keep=~coin)
+    if r <= DRIVER_DRAWS:
+        # both parts' draws in one run
+        rows = high.withColumn("hi", F.lit(True)).unionByName(low.withColumn("hi", F.lit(False))).collect() if hi.total and lo.total else [*(high if hi.total else low).withColumn("hi", F.lit(bool(hi.total))).collect()]
+        high, low = (few_of(high, rows, side) for side in (True, False))
     if hi.total:
-        drawn = settled(draw(hi, r, columns, seed, keep=coin if coins_first else None), r)
-        parts.append(high_part(drawn, right(r2).withColumnRenamed("rid2", "rid")).where(coin))
+        parts.append(high_part(high, right(r2).withColumnRenamed("rid2", "rid")).where(coin))
     if lo.total:
-        drawn = settled(draw(lo, r, columns, seed, keep=~coin), r)
-        parts.append(partners(drawn, rare.withColumnRenamed("rid2", "rid")))
+        parts.append(partners(low, rare.withColumnRenamed("rid2", "rid")))
     out = parts[0].select(*COLUMNS)
     return out if len(parts) == 1 else out.unionByName(parts[1].select(*COLUMNS))
 
 
+def few_of(drawn: DataFrame, rows: list, side: bool) -> DataFrame:
+    """The collected draws of one part."""
+    return few_rows(drawn, [Row(**{c: x[c] for c in drawn.columns}) for x in rows if x["hi"] == side])
+
+
 def freq_partition(r1: DataFrame, r2: DataFrame, r: int, pct: float = 2.0, seed: int = SEED, hist: DataFrame | None = None, fast: bool = False, meter: Meter | None = None) -> DataFrame:
     """Full join on the rare values, grouped sampling on the frequent ones, mixed by coins: a small histogram is all it needs."""
     return partitioned(r1, r2, r, pct, seed, hist, lambda drawn, two: pick_of(drawn, two, r, seed, fast, meter), True, meter)

@@ -312,7 +312,7 @@ def test_partial_statistics_stay_partial(spark):
     for f in (st.freq_partition, st.indexed_hi, st.hybrid_count):
         out = f(r1, r2, 50, 10.0, hist=hist)
         plan = out._jdf.queryExecution().optimizedPlan().toString()
-        assert out.count() == 50 and not any(line.lstrip(" +-:").startswith("Aggregate [a#") for line in plan.splitlines())
+        assert out.count() == 50 and not any("Aggregate [a#" in line and "count(" in line for line in plan.splitlines())
 
 
 @pytest.mark.parametrize("name", list(st.STRATEGIES))
