@@ -42,7 +42,7 @@ ANCHORS = tuple(
 )
 
 #: Counters of the signatures' sketch: its size does not depend on the corpus.
-SKETCH = 1 << 16
+SKETCH = 1 << 17
 
 
 def hashed(column: Column) -> Column:
@@ -137,8 +137,8 @@ class SpotSigs:
             cuts.append(n)
         return cuts
 
-    def postings(self, sets: DataFrame) -> DataFrame:
-        """(key, s, at) of ``sets`` (s, sigs): a prefix signature in a partition of lengths, and length and place as one number.
+    def postings(self, sets: DataFrame) -> tuple[DataFrame, DataFrame]:
+        """(key, s, at) of ``sets`` (s, sigs): a prefix signature in a partition of lengths, and length and place as one number; and (s, prefix).
 
         ``sigs`` are distinct and not empty. Keys of one set only are left out.
         """
@@ -155,16 +155,18 @@ class SpotSigs:
         least = lambda size: F.floor((size * t + 99) / 100).cast("int")
         ranked = F.array_sort(F.transform("sigs", lambda v: F.element_at(sketch, (v.bitwiseAND(F.lit(SKETCH - 1)) + 1).cast("int")) * F.lit(1 << 32) + v + F.lit(1 << 31)))
         part = F.size(F.filter(cuts, lambda c: c <= n))
-        rows = sets.select("s", n.alias("n"), part.alias("part"), F.element_at(cuts, part).alias("low"), F.slice(ranked, F.lit(1), n - least(n) + 1).alias("prefix"))
+        rows = sets.select("s", n.alias("n"), part.alias("part"), F.element_at(cuts, part).alias("low"), F.transform(F.slice(ranked, F.lit(1), n - least(n) + 1), lambda v: (v % F.lit(1 << 32) - F.lit(1 << 31)).cast("int")).alias("prefix"))
+        rows = saved(rows)
+        prefixes = rows.select("s", "prefix")
         # partners in the partition below are shorter than this one's first length
         parts = F.when(least(F.col("n")) < F.col("low"), F.array(F.col("part"), F.col("part") - 1)).otherwise(F.array("part"))
         rows = rows.select("s", "n", F.explode(parts).alias("part"), "prefix").select("s", "n", "part", F.posexplode("prefix").alias("pos", "v"))
-        rows = rows.select((F.col("v") % F.lit(1 << 32) * F.lit(1 << 16) + F.col("part")).alias("key"), "s", (F.col("n").cast("long") * F.lit(1 << 32) + F.col("pos")).alias("at"))
-        return rows.withColumn("m", F.count(F.lit(1)).over(Window.partitionBy("key"))).where("m > 1").drop("m")
+        rows = rows.select(((F.col("v") + F.lit(1 << 31)) * F.lit(1 << 16) + F.col("part")).alias("key"), "s", (F.col("n").cast("long") * F.lit(1 << 32) + F.col("pos")).alias("at"))
+        return rows.withColumn("m", F.count(F.lit(1)).over(Window.partitionBy("key"))).where("m > 1").drop("m"), prefixes
 
     def fits(self, a: str, b: str) -> Column:
         """Whether the lengths of two places can belong to a link."""
-        x, y = (F.floor(F.col(c) / F.lit(1 << 32)) for c in (a, b))
+        x, y = (F.shiftright(c, 32) for c in (a, b))
         return F.least(x, y) * 100 >= F.greatest(x, y) * self.percent
 
     def verified(self, pairs: DataFrame, sets: DataFrame) -> DataFrame:
@@ -183,7 +185,8 @@ class SpotSigs:
         looked at, so a large group of near copies costs as many pairs as it
         has sets, and nothing is left out.
         """
-        held, every = saved(self.postings(sets)), Window.partitionBy("key")
+        held, prefixes = self.postings(sets)
+        held, every = saved(held), Window.partitionBy("key")
         links = None
         for turn in range(3):
             if links is None:
@@ -196,17 +199,19 @@ class SpotSigs:
                 rows = rows.withColumn("head", head).where("head.c <> c").withColumn("at_a", F.col("head.at"))
                 pairs = rows.where(self.fits("at_a", "at")).select(F.least("s", "head.s").alias("a"), F.greatest("s", "head.s").alias("b")).distinct()
             else:
-                rows = saved(rows.withColumn("minor", F.col("c") != F.mode("c").over(every)))
-                # of two sets in different components, one is not in the key's commonest
-                x, y = (rows.select("key", *[F.col(c).alias(f"{c}_{k}") for c in ("s", "at", "c", "minor")]) for k in "ab")
-                met = x.where("minor_a").join(y, "key").where((F.col("c_a") != F.col("c_b")) & (~F.col("minor_b") | (F.col("s_a") < F.col("s_b"))) & self.fits("at_a", "at_b"))
-                low = F.col("s_a") < F.col("s_b")
-                met = met.select(F.least("s_a", "s_b").alias("a"), F.greatest("s_a", "s_b").alias("b"), F.when(low, F.col("at_a")).otherwise(F.col("at_b")).alias("at_a"), F.when(low, F.col("at_b")).otherwise(F.col("at_a")).alias("at_b"))
-                met = met.groupBy("a", "b").agg(F.count(F.lit(1)).alias("m"), F.max("at_a").alias("at_a"), F.max("at_b").alias("at_b"))
-                size, place = (lambda c: F.floor(F.col(c) / F.lit(1 << 32))), (lambda c: F.col(c) % F.lit(1 << 32))
-                # behind the last shared place no more can be shared than the shorter rest
-                most = F.col("m") + F.least(size("at_a") - place("at_a") - 1, size("at_b") - place("at_b") - 1)
-                pairs = met.where(most * (100 + self.percent) >= (size("at_a") + size("at_b")) * self.percent).select("a", "b")
+                # of two sets in different components, one is not in the key's commonest; keys of one component are done
+                rows = rows.withColumn("minor", F.col("c") != F.mode("c").over(every)).withColumn("any", F.max("minor").over(every)).where("any").drop("any")
+                rows = saved(rows)
+                rows = rows.join(prefixes.join(small(rows.select("s").distinct()), "s", "left_semi"), "s")
+                x, y = (rows.select("key", *[F.col(c).alias(f"{c}_{k}") for c in ("s", "at", "c", "minor", "prefix")]) for k in "ab")
+                size, place = (lambda c: F.shiftright(c, 32)), (lambda c: F.col(c).bitwiseAND(F.lit(0xFFFFFFFF)).cast("int"))
+                # a pair is met at the first place that it shares: behind it no more can be shared than the shorter rest
+                before = lambda k: F.slice(f"prefix_{k}", F.lit(1), place(f"at_{k}"))
+                most = 1 + F.least(size("at_a") - place("at_a") - 1, size("at_b") - place("at_b") - 1)
+                enough = most * (100 + self.percent) >= (size("at_a") + size("at_b")) * self.percent
+                new = (F.col("c_a") != F.col("c_b")) & (~F.col("minor_b") | (F.col("s_a") < F.col("s_b")))
+                met = x.where("minor_a").join(y, (x["key"] == y["key"]) & new & self.fits("at_a", "at_b") & enough & ~F.arrays_overlap(before("a"), before("b")))
+                pairs = met.select(F.least("s_a", "s_b").alias("a"), F.greatest("s_a", "s_b").alias("b")).distinct()
             found = self.verified(pairs, sets)
             links = found if links is None else links.unionByName(found)
         return links
