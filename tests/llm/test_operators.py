@@ -528,3 +528,68 @@ def test_ngram_filters_are_intersected():
     assert set(zip(x.tolist(), y.tolist(), strict=True)) == want and len(want) > 100
     none = [np.array([k], np.uint64) for k in range(60)]
     assert not len(module.linked_pairs(sets, none, 0, False, 80)[0])
+
+
+def test_surrogates_against_brute_force(spark):
+    """E-mail addresses, phones, cards, security numbers and addresses, rewritten in Python from the same key."""
+    from joinsample.llm.pii import SYLLABLES
+
+    key, rounds = "surrogate-key", 8
+    number = lambda bits, *parts: int(hashlib.sha256("|".join(map(str, parts)).encode()).hexdigest()[:13], 16) % (1 << bits)
+
+    def feistel(tag, left, right, mod_left, mod_right):
+        for i in range(rounds):
+            add = number(52, key, tag, mod_left, mod_right, i, right if i % 2 == 0 else left)
+            left, right = ((left + add) % mod_left, right) if i % 2 == 0 else (left, (right + add) % mod_right)
+        return left, right
+
+    def digits(tag, text):
+        a = len(text) // 2
+        b = len(text) - a
+        left, right = feistel(tag, int(text[:a]), int(text[a:]), 10**a, 10**b)
+        return f"{left:0{a}d}{right:0{b}d}"
+
+    def into(template, new):
+        it = iter(new)
+        return "".join(next(it) if c.isdigit() else c for c in template)
+
+    def luhn(body):
+        total = 0
+        for i, c in enumerate(reversed(body)):
+            d = int(c) * (2 - i % 2)
+            total += d - 9 if d > 9 else d
+        return (10 - total % 10) % 10
+
+    def email(v):
+        low = v.lower()
+        n = lambda tag, bits: number(bits, key, "email", tag, 0, low)
+        made = "".join(SYLLABLES["l"][n(t, 40) % len(SYLLABLES["l"])] for t in "abcd") + f".{n('e', 50) % 1_000_000_000:09d}@mail{n('f', 40) % 10}.example.org"
+        return made.upper() if v.upper() == v else made
+
+    def card(v):
+        plain = re.sub("[^0-9]", "", v)
+        off = (int(plain[-1]) - luhn(plain[:-1]) + 10) % 10
+        body = digits("number", plain[:-1])
+        return into(v, body + str((luhn(body) + off) % 10))
+
+    def phone(v):
+        plain = re.sub("[^0-9]", "", v)
+        return into(v, plain[0] + digits("phone", plain[1:]))
+
+    def address(v):
+        p = [int(x) for x in v.split(".")]
+        left, right = feistel("ip", p[0] * 256 + p[1], p[2] * 256 + p[3], 65536, 65536)
+        return f"{left // 256}.{left % 256}.{right // 256}.{right % 256}"
+
+    rng, rows, want = np.random.default_rng(17), [], {}
+    for i in range(40):
+        d = lambda n: "".join(map(str, rng.integers(0, 10, n)))
+        parts = {
+            f"u{d(3)}.x@host{d(1)}.example.com": email, f"+1 ({d(3)}) {d(3)}-{d(4)}": phone, f"4{d(3)} {d(4)} {d(4)} {d(4)}": card, f"5{d(15)}": card,
+            f"{d(3)}-{d(2)}-{d(4)}": lambda v: into(v, digits("ssn", v.replace("-", ""))), ".".join(str(x) for x in rng.integers(0, 256, 4)): address,
+        }
+        rows.append((i, " ; ".join(f"see {v} now" for v in parts)))
+        want[i] = " ; ".join(f"see {f(v)} now" for v, f in parts.items())
+    got = {r.doc_id: r for r in Surrogates().apply(documents(spark, rows)).collect()}
+    assert {i: r.text for i, r in got.items()} == want
+    assert all(tuple(r.pii_counts[k] for k in ("n_email", "n_phone", "n_number", "n_ssn", "n_ip")) == (1, 1, 2, 1, 1) for r in got.values())
