@@ -14,8 +14,8 @@ import pyarrow as pa
 from .textcore import U64, mix, powers, string_buffers
 
 LETTER, DIGIT, SPACE_, OTHER = 1, 2, 3, 4
-#: Distinct words kept for the next chunk, at most.
-KEPT_WORDS = 200_000
+#: Distinct words kept for the next chunk, at most (about 100 bytes each).
+KEPT_WORDS = 600_000
 
 
 def byte_letters() -> list[str]:
@@ -80,29 +80,33 @@ class Bpe:
         from tokenizers import Tokenizer
 
         self.model = Tokenizer.from_file(path).model
-        self.kind, self.letters = classes(), byte_letters()
+        self.kind, self.letters = classes(), dict(enumerate(byte_letters()))
+        self._forget()
+
+    def _forget(self) -> None:
+        # number of a word by its hash; its ids are ids[start[number]:start[number + 1]]; number 0 is no word
         self.known: dict[int, int] = {}
-        self.ids = np.zeros(1 << 16, np.int32)
-        self.size, self.spans = 0, [(0, 0)]
-
-    def _learn(self, word: str) -> tuple[int, int]:
-        tokens = self.model.tokenize("".join([self.letters[b] for b in word.encode()]))
-        if self.size + len(tokens) > len(self.ids):
-            self.ids = np.concatenate([self.ids, np.zeros(max(len(self.ids), len(tokens)), np.int32)])
-        for t in tokens:
-            self.ids[self.size] = t.id
-            self.size += 1
-        return self.size - len(tokens), len(tokens)
+        self.ids, self.start = np.zeros(0, np.int32), np.zeros(2, np.int64)
+
+    def _learn(self, words: list[str]) -> None:
+        """Adds the ids of new words."""
+        tokenize, letters, ids, ends = self.model.tokenize, self.letters, [], []
+        for word in words:
+            ids += [t.id for t in tokenize(word.encode().decode("latin-1").translate(letters))]
+            ends.append(len(ids))
+        self.start = np.concatenate([self.start, len(self.ids) + np.array(ends, np.int64)])
+        self.ids = np.concatenate([self.ids, np.array(ids, np.int32)])
 
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts one after another, and each text's first index (and the end)."""
         if len(self.known) > KEPT_WORDS:
-            self.known, self.size, self.spans = {}, 0, [(0, 0)]
+            self._forget()
         raw, offsets = string_buffers(texts)
         n_rows = len(offsets) - 1
         if not len(raw):
             return np.zeros(0, np.int32), np.zeros(n_rows + 1, np.int64)
-        code = np.frombuffer(raw.tobytes().decode("utf-8").encode("utf-32-le"), np.uint32)
+        whole = raw.tobytes().decode("utf-8")
+        code = np.frombuffer(whole.encode("utf-32-le"), np.uint32)
         lead = (raw & 0xC0) != 0x80
         chars = np.r_[0, np.cumsum(lead)]
         first = chars[offsets]
@@ -116,14 +120,17 @@ class Bpe:
         np.cumsum((code.astype(U64) + U64(1)) * power, out=total[1:])
         h = mix((total[end] - total[start]) * inverse[start] + (end - start).astype(U64) * U64(0x632BE59BD9B4E019))
         distinct, sample, back = np.unique(h, return_index=True, return_inverse=True)
-        known, spans = self.known, self.spans
+        known = self.known
         number = np.array([known.get(x, 0) for x in distinct.tolist()], np.int64)
-        for i in np.flatnonzero(number == 0).tolist():
-            s = sample[i]
-            spans.append(self._learn(code[start[s] : end[s]].tobytes().decode("utf-32-le")))
-            number[i] = known[int(distinct[i])] = len(spans) - 1
-        span = np.array([spans[x] for x in number.tolist()], np.int64).reshape(-1, 2)[back]
-        size = span[:, 1]
+        new = np.flatnonzero(number == 0)
+        if len(new):
+            at = sample[new]
+            number[new] = np.arange(len(new)) + len(self.start) - 1
+            self._learn([whole[a:b] for a, b in zip(start[at].tolist(), end[at].tolist(), strict=True)])
+            known.update(zip(distinct[new].tolist(), number[new].tolist(), strict=True))
+        number = number[back]
+        first_id = self.start[number]
+        size = self.start[number + 1] - first_id
         stop = np.cumsum(size)
-        ids = self.ids[np.arange(int(stop[-1])) + np.repeat(span[:, 0] - (stop - size), size)]
+        ids = self.ids[np.arange(int(stop[-1])) + np.repeat(first_id - (stop - size), size)]
         return ids, np.r_[0, stop][np.searchsorted(start, first)]
