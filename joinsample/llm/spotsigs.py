@@ -162,7 +162,11 @@ class SpotSigs:
         parts = F.when(least(F.col("n")) < F.col("low"), F.array(F.col("part"), F.col("part") - 1)).otherwise(F.array("part"))
         rows = rows.select("s", "n", F.explode(parts).alias("part"), "prefix").select("s", "n", "part", F.posexplode("prefix").alias("pos", "v"))
         rows = rows.select(((F.col("v") + F.lit(1 << 31)) * F.lit(1 << 16) + F.col("part")).alias("key"), "s", (F.col("n").cast("long") * F.lit(1 << 32) + F.col("pos")).alias("at"))
-        return rows.withColumn("m", F.count(F.lit(1)).over(Window.partitionBy("key"))).where("m > 1").drop("m"), prefixes
+        # of a linked pair, the shorter shares its first place within n - ceil(2t / (1 + t) * n) + 1: a key without such a set is of no use
+        n, place, every = F.shiftright("at", 32), F.col("at").bitwiseAND(F.lit(0xFFFFFFFF)), Window.partitionBy("key")
+        early = place <= n - F.floor((n * 2 * t + 99 + t) / (100 + t))
+        rows = rows.withColumn("m", F.count(F.lit(1)).over(every)).withColumn("early", F.max(early).over(every))
+        return rows.where("m > 1 and early").drop("m", "early"), prefixes
 
     def fits(self, a: str, b: str) -> Column:
         """Whether the lengths of two places can belong to a link."""
@@ -180,7 +184,7 @@ class SpotSigs:
     def linked(self, sets: DataFrame) -> DataFrame:
         """Links (a, b, id_a, id_b) that join whatever all links of ``sets`` join.
 
-        Twice, a key's sets meet one of them; what that joins is one component.
+        Twice, each set meets one of those that stand for its keys; what that joins is one component.
         Then every pair that shares a key and is not yet in one component is
         looked at, so a large group of near copies costs as many pairs as it
         has sets, and nothing is left out.
@@ -197,7 +201,10 @@ class SpotSigs:
             if turn < 2:
                 head = F.min(F.struct(F.xxhash64("s", F.lit(turn)), F.col("s"), F.col("at"), F.col("c"))).over(every)
                 rows = rows.withColumn("head", head).where("head.c <> c").withColumn("at_a", F.col("head.at"))
-                pairs = rows.where(self.fits("at_a", "at")).select(F.least("s", "head.s").alias("a"), F.greatest("s", "head.s").alias("b")).distinct()
+                # each set with the one that it meets most often
+                met = rows.where(self.fits("at_a", "at")).groupBy("s", F.col("head.s").alias("h")).agg(F.count(F.lit(1)).alias("m"))
+                met = met.groupBy("s").agg(F.max_by("h", F.struct("m", F.xxhash64("h", F.lit(turn)))).alias("h"))
+                pairs = met.select(F.least("s", "h").alias("a"), F.greatest("s", "h").alias("b")).distinct()
             else:
                 # of two sets in different components, one is not in the key's commonest; keys of one component are done
                 rows = rows.withColumn("minor", F.col("c") != F.mode("c").over(every)).withColumn("any", F.max("minor").over(every)).where("any").drop("any")
