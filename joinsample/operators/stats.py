@@ -37,7 +37,9 @@ def end_biased(df: DataFrame, key: str = "a", pct: float = 2.0, strict: bool = F
     rows = df.select(key)
     if sketch and pct >= 0.01:
         found = rows.freqItems([key], support=min(1.0, max(1e-4, pct / 100))).first()[0] or []
-        rows = rows.where(F.col(key).isin(list(found)))
+        # a semi-join and not a filter, which would be pushed through the view that makes the key
+        wanted = df.sparkSession.createDataFrame([(x,) for x in found], rows.schema)
+        rows = rows.join(F.broadcast(wanted), key, "left_semi")
     m = full_frequencies(rows, key)
     return m.where(F.col("m") > t if strict else F.col("m") >= t)
 
