@@ -12,6 +12,7 @@ from .prefix import locate, prefix_sums, with_range
 from .semantics import wr_to_wor
 from .sequential import wr_known_size
 from .stats import full_frequencies, small
+from .strategies import is_local, settled
 
 
 @dataclass(frozen=True)
@@ -50,7 +51,8 @@ def descend(drawn: DataFrame, rows: DataFrame, name: str, cuts_from: DataFrame)
     rid, so a common key's running sums are taken by many tasks; ``cuts_from``
     is the plain table, for the quantiles.
     """
-    asked = small(drawn.select(F.col("ahead").alias("back")).distinct())
+    asked = drawn.select(F.col("ahead").alias("back")).distinct()
+    asked = F.broadcast(asked) if is_local(drawn) else asked
     own = with_range(rows.join(asked, "back", "left_semi"), "part", "rid", cuts_from)
     sums = own.groupBy("back", "part").agg(F.sum("w").alias("s"))
     before = F.coalesce(F.sum("s").over(Window.partitionBy("back").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
@@ -84,9 +86,10 @@ def sample_chain(chain: list[Link], r: int, seed: int = SEED, mode: str = "WR")
         if asked.count() >= min(r, prefix.total):
             break
         more += r
-    drawn = locate(prefix, asked, ["rid", "ahead"]).select("draw_id", F.col("rid").alias("rid1"), "ahead", "off")
+    # a few draws are settled table by table, so that no table is read again for those behind it
+    drawn = settled(locate(prefix, asked, ["rid", "ahead"]).select("draw_id", F.col("rid").alias("rid1"), "ahead", "off"), r)
     for rows, name, link in zip(tables[1:], names[1:], chain[1:], strict=True):
-        drawn = descend(drawn, rows, name, plain(link))
+        drawn = settled(descend(drawn, rows, name, plain(link)), r)
     return drawn.select("draw_id", *names)
 
 
@@ -95,10 +98,11 @@ def sample_stepwise(chain: list[Link], r: int, seed: int = SEED) -> DataFrame:
     tables = weigh(chain)
     prefix = prefix_sums(tables[0], ["rid"], F.col("w"), plain(chain[0]))
     asked = draws(chain[0].rows.sparkSession, r).withColumn("pos", uint_below(seed, "draw", prefix.total, "draw_id"))
-    drawn = locate(prefix, asked, ["rid", "ahead", "w"]).select("draw_id", F.col("rid").alias("rid1"), "ahead", "w")
+    drawn = settled(locate(prefix, asked, ["rid", "ahead", "w"]).select("draw_id", F.col("rid").alias("rid1"), "ahead", "w"), r)
     for i, rows in enumerate(tables[1:], 2):
-        drawn = drawn.withColumn("off", uint_below(seed, f"step{i}", F.col("w"), "draw_id")).drop("w")
-        drawn = descend(drawn, rows, f"rid{i}", plain(chain[i - 1])).drop("off").join(rows.select(F.col("rid").alias(f"rid{i}"), "w"), f"rid{i}")
+        drawn = settled(drawn.withColumn("off", uint_below(seed, f"step{i}", F.col("w"), "draw_id")).drop("w"), r)
+        drawn = settled(descend(drawn, rows, f"rid{i}", plain(chain[i - 1])).drop("off"), r)
+        drawn = settled(drawn.join(rows.select(F.col("rid").alias(f"rid{i}"), "w"), f"rid{i}"), r)
     return drawn.select("draw_id", *[f"rid{i + 1}" for i in range(len(chain))])
 
 
@@ -121,7 +125,7 @@ def sample_star(fact: DataFrame, rid: list[str], dimensions: list[tuple[DataFram
     prefix = prefix_sums(rows, rid, weight)
     asked = draws(fact.sparkSession, r).withColumn("pos", uint_below(seed, "draw", max(1, prefix.total), "draw_id"))
     keep = list(dict.fromkeys([*rid, *[own for _, own, _ in dimensions], *[f"__m{i}" for i in range(len(dimensions))]]))
-    drawn = locate(prefix, asked, keep)
+    drawn = settled(locate(prefix, asked, keep), r)
     from .stats import ordinals
 
     for i, (dim, own, key) in enumerate(dimensions):
@@ -129,7 +133,7 @@ def sample_star(fact: DataFrame, rid: list[str], dimensions: list[tuple[DataFram
         drawn = drawn.withColumn(f"__o{i}", F.pmod("off", F.col(f"__m{i}"))).withColumn("off", F.floor(F.col("off") / F.col(f"__m{i}")))
         index = ordinals(dim.join(small(drawn.select(F.col(own).alias(key)).distinct()), key, "left_semi"), key, [dim.columns[0]])
         named = index.select(F.col(key).alias("__k"), F.col("ord").alias("__o"), F.col(dim.columns[0]).alias(f"dim{i + 1}"))
-        drawn = drawn.join(named, (F.col(own) == F.col("__k")) & (F.col(f"__o{i}") == F.col("__o"))).drop("__k", "__o")
+        drawn = settled(drawn.join(named, (F.col(own) == F.col("__k")) & (F.col(f"__o{i}") == F.col("__o"))).drop("__k", "__o"), r)
     return drawn.select("draw_id", *rid, *[f"dim{i + 1}" for i in range(len(dimensions))])
 
 
