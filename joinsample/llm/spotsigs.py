@@ -43,6 +43,8 @@ ANCHORS = tuple(
 
 #: Counters of the signatures' sketch: its size does not depend on the corpus.
 SKETCH = 1 << 17
+#: Turns in which each set meets one other, before what is left is met pair by pair.
+STARS = 3
 
 
 def hashed(column: Column) -> Column:
@@ -184,7 +186,7 @@ class SpotSigs:
     def linked(self, sets: DataFrame) -> DataFrame:
         """Links (a, b, id_a, id_b) that join whatever all links of ``sets`` join.
 
-        Twice, each set meets one of those that stand for its keys; what that joins is one component.
+        Some times, each set meets one of those that stand for its keys; what that joins is one component.
         Then every pair that shares a key and is not yet in one component is
         looked at, so a large group of near copies costs as many pairs as it
         has sets, and nothing is left out.
@@ -192,18 +194,19 @@ class SpotSigs:
         held, prefixes = self.postings(sets)
         held, every = saved(held), Window.partitionBy("key")
         links = None
-        for turn in range(3):
+        for turn in range(STARS + 1):
             if links is None:
                 rows = held.withColumn("c", F.col("s"))
             else:
                 roots = components(links.select("a", "b")).select(F.col("id").alias("s"), "root")
                 rows = held.join(small(roots), "s", "left").select("key", "s", "at", F.coalesce("root", "s").alias("c"))
-            if turn < 2:
+            if turn < STARS:
                 head = F.min(F.struct(F.xxhash64("s", F.lit(turn)), F.col("s"), F.col("at"), F.col("c"))).over(every)
                 rows = rows.withColumn("head", head).where("head.c <> c").withColumn("at_a", F.col("head.at"))
                 # each set with the one that it meets most often
                 met = rows.where(self.fits("at_a", "at")).groupBy("s", F.col("head.s").alias("h")).agg(F.count(F.lit(1)).alias("m"))
-                met = met.groupBy("s").agg(F.max_by("h", F.struct("m", F.xxhash64("h", F.lit(turn)))).alias("h"))
+                # what shares one signature only is left to the last turn, which looks at all that is not joined by then
+                met = met.where("m > 1").groupBy("s").agg(F.max_by("h", F.struct("m", F.xxhash64("h", F.lit(turn)))).alias("h"))
                 pairs = met.select(F.least("s", "h").alias("a"), F.greatest("s", "h").alias("b")).distinct()
             else:
                 # of two sets in different components, one is not in the key's commonest; keys of one component are done
@@ -216,6 +219,9 @@ class SpotSigs:
                 before = lambda k: F.slice(f"prefix_{k}", F.lit(1), place(f"at_{k}"))
                 most = 1 + F.least(size("at_a") - place("at_a") - 1, size("at_b") - place("at_b") - 1)
                 enough = most * (100 + self.percent) >= (size("at_a") + size("at_b")) * self.percent
+                # nor can what both prefixes share and the longer rest
+                rest = F.greatest(size("at_a") - F.size("prefix_a"), size("at_b") - F.size("prefix_b"))
+                enough &= (F.size(F.array_intersect("prefix_a", "prefix_b")) + rest) * (100 + self.percent) >= (size("at_a") + size("at_b")) * self.percent
                 new = (F.col("c_a") != F.col("c_b")) & (~F.col("minor_b") | (F.col("s_a") < F.col("s_b")))
                 met = x.where("minor_a").join(y, (x["key"] == y["key"]) & new & self.fits("at_a", "at_b") & enough & ~F.arrays_overlap(before("a"), before("b")))
                 pairs = met.select(F.least("s_a", "s_b").alias("a"), F.greatest("s_a", "s_b").alias("b")).distinct()
