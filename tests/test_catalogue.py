@@ -70,6 +70,17 @@ def groups(rows):
     return by.items()
 
 
+@pytest.mark.parametrize(("name", "source"), [("bounds_table", "orders")])
+def test_results_follow_a_given_table(spark, tmp_path, name, source):
+    """Another table, another result: the query reads it."""
+    for p in Path(SF001).glob("*.parquet"):
+        if p.stem != source:
+            (tmp_path / p.name).symlink_to(p)
+    spark.read.parquet(f"{SF001}/{source}.parquet").where("o_orderkey % 3 <> 0").write.parquet(f"{tmp_path}/{source}.parquet")
+    whole, part = (canonical(catalogue.queries()[name](spark, d).toPandas()) for d in (SF001, str(tmp_path)))
+    assert not whole.equals(part)
+
+
 def test_entry(spark):
     assert entry.entry(spark).count() == 100
     assert set(entry.oracle_sql()) <= set(entry.queries())
