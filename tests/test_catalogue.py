@@ -70,7 +70,7 @@ def groups(rows):
     return by.items()
 
 
-@pytest.mark.parametrize(("name", "source"), [("bounds_table", "orders"), ("draws_from_data_source", "orders"), ("draws_ks_distance", "orders"), ("zipf_intervals_udtf", "orders")])
+@pytest.mark.parametrize(("name", "source"), [("bounds_table", "orders"), ("draws_from_data_source", "orders"), ("draws_ks_distance", "orders"), ("zipf_intervals_udtf", "orders"), ("zipf_sums_recursive", "orders")])
 def test_results_follow_a_given_table(spark, tmp_path, name, source):
     """Another table, another result: the query reads it."""
     for p in Path(SF001).glob("*.parquet"):
