@@ -408,3 +408,18 @@ def test_streams_with_late_rows(spark, tmp_path):
     assert (0, 0) in pairs and all(abs(a - b) < 3 for a, b in pairs if max(a, b) < 20)
     rows, progress = run(lambda s: observed(stream_cf(s, 0.5, ["event_id"]), "kept"), "metrics")
     assert sum(p.observedMetrics["kept"]["rows"] for p in progress if "kept" in p.observedMetrics) == len(rows)
+
+
+def test_coins_of_stretches_are_tossed_once(spark):
+    """Coins by digits equal coins by numbers; they are generated code, in one branch of the plan."""
+    from joinsample.functions.rng import coin, u01
+
+    for f in (0.0, 1e-9, 0.02, 0.25, 0.7, 1.0):
+        assert spark.range(3000).where(coin(7, "x", f, "id") != (u01(7, "x", "id") < f)).count() == 0
+    rows = spark.range(3000).select((F.col("id") % 7).alias("a"), F.col("id").alias("rid"))
+    out = st.weighted_stream_cf(rows.where("rid < 300"), rows, 0.02)
+    plan = out._jdf.queryExecution().optimizedPlan().toString()
+    assert "lambda" not in plan and plan.count("cfo-copy") == 1
+    # copies of a table that one task scans are tossed by many
+    tossed = sq.coins_with_skips(rows.coalesce(1).withColumn("m2", F.lit(500)), "m2", 0.02, ["rid"])
+    assert tossed.rdd.getNumPartitions() > 1
