@@ -62,7 +62,8 @@ def ranked(*columns: np.ndarray) -> np.ndarray:
     """Dense ranks of rows in lexicographic order of the columns."""
     if not len(columns[0]):
         return np.zeros(0, np.int64)
-    order = np.lexsort(columns[::-1]) if len(columns) > 1 else np.argsort(columns[0], kind="stable")
+    # ranks do not tell ties apart, so the sort need not be stable
+    order = np.lexsort(columns[::-1]) if len(columns) > 1 else np.argsort(columns[0])
     new = np.zeros(len(order), bool)
     for c in columns:
         v = c[order]
@@ -115,7 +116,8 @@ def corpus_order(text: np.ndarray, bounds: np.ndarray, length: int) -> tuple[np.
         # only the suffix's own bytes count; no byte is zero, so a shorter suffix comes first
         w = np.where(room == 0, U64(0), w & ~np.where(room < 8, ~U64(0) >> (8 * np.minimum(room, 7)).astype(U64), U64(0)))
         group = rank[open_]
-        order = np.lexsort((w, group))
+        # by (group, w): in the first round all are of one group, later w is ranked to fit a word with it
+        order = np.argsort(w) if shift == 0 else np.argsort(group.astype(U64) << U64(32) | ranked(w).astype(U64))
         group, w = group[order], w[order]
         new = np.r_[True, (group[1:] != group[:-1]) | (w[1:] != w[:-1])] if len(order) else np.zeros(0, bool)
         a = np.flatnonzero(new)
@@ -153,7 +155,7 @@ def settle_bytes(length: int):
         owner = np.repeat(np.arange(len(doc)), size)
         step = np.arange(len(owner)) - np.repeat(np.cumsum(size) - size, size)
         position = bounds[:-1][owner] + step
-        order = np.argsort(first[position].astype(U64) << U64(32) | second[position].astype(U64), kind="stable")
+        order = np.argsort(first[position].astype(U64) << U64(32) | second[position].astype(U64))
         p = position[order]
         words = eight_bytes(text)
         differs = np.zeros(max(0, len(p) - 1), bool)
@@ -192,7 +194,7 @@ class SuffixDedup:
         copies = exact_copies(texts)
         spans = self.spans(texts, copies)
         whole = small(copies.where("id <> rep").select("id", F.lit(True).alias("copy")).distinct())
-        marked = texts.join(whole, "id", "left").join(small(spans, blob="blob"), "id", "left").select("id", "text", "copy", "blob")
+        marked = texts.join(whole, "id", "left").join(small(spans, blob="blob", hashed=True), "id", "left").select("id", "text", "copy", "blob")
 
         def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
